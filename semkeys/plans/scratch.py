@@ -6,6 +6,7 @@ from ``spark.checkpoint.dir``; only where the session names none (tests, a lapto
 
 from __future__ import annotations
 
+import gc
 import tempfile
 import uuid
 
@@ -64,3 +65,9 @@ def save(df: DataFrame, path: str) -> DataFrame:
 def cut(df: DataFrame, tag: str = "cut") -> DataFrame:
     """``df`` with its lineage replaced by a table in the shared folder."""
     return save(df, new_path(df.sparkSession, tag))
+
+
+def free_shuffles(spark: SparkSession) -> None:
+    """Let Spark drop the shuffle files of frames that nothing refers to any more."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
