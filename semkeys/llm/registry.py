@@ -10,6 +10,7 @@ QUERIES = {
     "op6_mix_sources": "mixing",
     "op7_url_filter": "urls",
     "op8_quality": "quality",
+    "op9_ngram_join": "ngramjoin",
 }
 
 
