@@ -14,6 +14,8 @@ from __future__ import annotations
 
 import json
 import os
+import re
+import unicodedata
 import uuid
 import zlib
 from array import array
@@ -31,37 +33,47 @@ from semkeys.plans.scratch import new_path, save
 
 SEQ_LEN = 2048
 BATCH_SEQUENCES = 64
-CACHE_WORDS = 400_000
+CACHE_PIECES = 1_000_000
+
+
+def _piece_pattern(marks: list[str]) -> re.Pattern:
+    """Lower-cased text to the tokenizer's pieces, for texts below U+0180: contractions, runs of letters, single numbers, runs of the rest."""
+    below = [chr(i) for i in range(0x180)]
+    letters = "".join(c for c in below if unicodedata.category(c)[0] == "L")
+    numbers = "".join(c for c in below if unicodedata.category(c)[0] == "N")
+    blanks = "\t\n\x0b\x0c\r \x85\xa0"
+    return re.compile("|".join([*map(re.escape, marks), f"[{letters}]+", f"[{numbers}]", f"[^{letters}{numbers}{blanks}]+"]))
+
+
+_BEYOND = re.compile("[^\\x00-\u017f]")
+CONTRACTIONS = ["'s", "'t", "'re", "'ve", "'m", "'ll", "'d"]  # fixed values of the tokenizer's pre-tokenizer
 
 
 class WordEncoder:
-    """Whole texts to id bytes with a tokenizer whose pieces never cross a blank.
+    """Whole texts to id bytes with a tokenizer that splits a text into pieces before merging.
 
-    ``word_bpe_49k`` drops white space, splits words into pieces before merging and normalizes within
-    words, so a text's ids are its words' ids in a row, and a word's are its pieces'. Each new piece is
-    encoded by the tokenizers library once (many in one call, told apart by the ids that end a piece)
-    and kept; words with characters beyond Latin Extended-A or unprintable ones are encoded as they
-    are. Both caches are emptied at ``limit`` entries.
+    ``word_bpe_49k`` lower-cases, drops white space and merges within pieces only, so a text's ids are
+    its pieces' ids in a row. Each new piece is encoded by the tokenizers library once (many in one
+    call, told apart by the ids that end a piece) and kept in a cache that is emptied at ``limit``
+    entries. Texts with a character from U+0180 on, or with the start of a control string, are given to
+    the library whole.
     """
 
-    def __init__(self, path: str, limit: int = CACHE_WORDS):
+    def __init__(self, path: str, limit: int = CACHE_PIECES):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        import regex
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
         self.limit = limit
         self.code = "H" if self.tokenizer.get_vocab_size() <= 1 << 16 else "I"
         self.dtype = np.dtype("<u2" if self.code == "H" else "<u4")
-        self.words: dict[str, bytes] = {"": b""}
         self.pieces: dict[str, bytes] = {}
-        spec = json.loads(self.tokenizer.to_str())
-        self.suffix = spec["model"].get("end_of_word_suffix")
-        self.piece = regex.compile(spec["pre_tokenizer"]["pretokenizers"][0]["pattern"]["Regex"]) if self.suffix else None
+        suffix = json.loads(self.tokenizer.to_str())["model"].get("end_of_word_suffix")
         vocabulary = self.tokenizer.get_vocab()
         self.ends = np.zeros(max(vocabulary.values()) + 1, bool)
-        if self.suffix:
-            self.ends[[i for t, i in vocabulary.items() if t.endswith(self.suffix)]] = True
+        if suffix:
+            self.ends[[i for t, i in vocabulary.items() if t.endswith(suffix)]] = True
+        self.find = _piece_pattern(CONTRACTIONS).findall if suffix else None
 
     def _encode_each(self, texts: list[str]) -> list[bytes]:
         return [array(self.code, e.ids).tobytes() for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
@@ -79,29 +91,27 @@ class WordEncoder:
                 self.pieces[name] = raw[at:stop]
                 at = stop
 
-    def _learn_words(self, fresh: list[str]) -> None:
-        plain, odd = {}, []
-        find = self.piece.findall if self.piece else None
-        for w in fresh:
-            if find and (w.isascii() or max(w) < "\u0180") and w.isprintable() and "<|" not in w:
-                plain[w] = find(w.lower())
-            else:
-                odd.append(w)
-        self._learn_pieces(list(set(chain.from_iterable(plain.values())).difference(self.pieces)))
-        get = self.pieces.__getitem__
-        for w, found in plain.items():
-            self.words[w] = b"".join(map(get, found))
-        self.words.update(zip(odd, self._encode_each(odd), strict=True))
+    def _plain(self, text: str) -> bool:
+        return self.find is not None and (text.isascii() or not _BEYOND.search(text)) and "<|" not in text
 
     def encode(self, texts: list[str]) -> list[bytes]:
-        words = [t.replace("\n", " ").split(" ") for t in texts]
-        if len(self.words) > self.limit:
-            self.words = {"": b""}
         if len(self.pieces) > self.limit:
             self.pieces = {}
-        self._learn_words(list(set(chain.from_iterable(words)).difference(self.words)))
-        get = self.words.__getitem__
-        return [b"".join(map(get, w)) for w in words]
+        split = [self.find(t.lower()) if self._plain(t) else None for t in texts]
+        self._learn_pieces(list(set(chain.from_iterable(filter(None, split))).difference(self.pieces)))
+        get = self.pieces.__getitem__
+        whole = iter(self._encode_each([t for t, p in zip(texts, split, strict=True) if p is None]))
+        return [next(whole) if p is None else b"".join(map(get, p)) for p in split]
+
+
+_encoders: dict[str, WordEncoder] = {}
+
+
+def encoder_of(path: str) -> WordEncoder:
+    """One encoder per worker process, whose cache outlives a task."""
+    if path not in _encoders:
+        _encoders[path] = WordEncoder(path)
+    return _encoders[path]
 
 
 class ShardWriter:
@@ -193,7 +203,7 @@ def write_tokens(docs: DataFrame, out: str, tokenizer_path: str, end_id: int = 1
             if not batch.num_rows:
                 continue
             if writer is None:
-                encoder = WordEncoder(tokenizer_path)
+                encoder = encoder_of(tokenizer_path)
                 end = array(encoder.code, [end_id]).tobytes()
                 writer = ShardWriter(f"{name}.arrow", encoder.dtype, seq_len)
                 fs, path = open_fs(f"{name}.docs.arrow")
