@@ -22,6 +22,7 @@ import re
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
+from itertools import repeat
 
 import numpy as np
 import pandas as pd
@@ -29,9 +30,10 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-INDEX_WORDS = 2_000_000
+INDEX_WORDS = 200_000
+TABLE_CELLS = 16_000_000
 K1, B = 1.2, 0.75
-BLOCK = 16
+BLOCK = 4
 SHINGLE = 5
 _WORD = re.compile(r"\w+")
 
@@ -65,7 +67,8 @@ class BlockMaxIndex:
 
     items: list[Item]
     postings: dict[str, tuple[np.ndarray, np.ndarray, np.ndarray]]
-    bounds: dict[str, float]
+    number: dict[str, int]
+    table: np.ndarray  # by term and group of neighbouring items: the greatest impact; a row of zeros ends it
     length: int
 
     @classmethod
@@ -81,7 +84,12 @@ class BlockMaxIndex:
         for t, rows in found.items():
             ids, impacts = np.array([r[0] for r in rows]), np.array([r[1] for r in rows])
             postings[t] = ids, impacts, np.maximum.reduceat(impacts, np.arange(0, len(ids), BLOCK))
-        return cls(items, postings, {t: float(p[2].max()) for t, p in postings.items()}, length)
+        width = max(BLOCK, -(-len(items) * (len(postings) + 1) // TABLE_CELLS))
+        table = np.zeros((len(postings) + 1, -(-len(items) // width)), np.float32)
+        number = {t: k for k, t in enumerate(postings)}
+        for t, (ids, impacts, _) in postings.items():
+            np.maximum.at(table[number[t]], ids // width, np.nextafter(impacts.astype(np.float32), np.float32(np.inf)))
+        return cls(items, postings, number, table, length)
 
     def retrieve(self, terms: list[str], threshold: float) -> list[tuple[int, float]]:
         """All items whose share of BM25 over the distinct ``terms`` reaches ``threshold``, by document-at-a-time block-max WAND."""
@@ -139,34 +147,31 @@ class BlockMaxIndex:
         words = words_of(text)
         if not words or not self.items:
             return []
-        bound = np.fromiter(map(self.bounds.get, words, _zeros(len(words))), float, len(words))
-        sums = np.concatenate([[0.0], np.cumsum(bound)])
+        n = len(words)
+        ids = np.fromiter(map(self.number.get, words, repeat(len(self.postings))), np.int64, n)
+        order = np.argsort(ids, kind="stable")
+        before, same = np.full(n, -1), ids[order][1:] == ids[order][:-1]
+        before[order[1:][same]] = order[:-1][same]
         step = self.length
-        starts = np.arange(0, max(1, len(words) - step), step)
-        ends = np.minimum(starts + 2 * step, len(words))
         found: dict[int, tuple] = {}
-        for a, b in zip(starts.tolist(), ends.tolist(), strict=True):
-            if sums[b] - sums[a] < threshold - 1e-9:
+        for a in range(0, max(1, n - step), step):
+            b = min(a + 2 * step, n)
+            # distinct terms of the passage; no item of a group can score more than the group's sum
+            if self.table[ids[a:b][before[a:b] < a]].sum(0).max() < threshold - 1e-5:
                 continue
             passage = words[a:b]
             terms = sorted(set(passage).intersection(self.postings))
-            for n, score in self.retrieve(terms, threshold):
-                item, have = self.items[n], set(passage)
+            for at, score in self.retrieve(terms, threshold):
+                item, have = self.items[at], set(passage)
                 asked, answered = len(item.question & have) / len(item.question), len(item.answer & have) / len(item.answer)
                 if asked < overlap or answered < overlap:
                     continue
                 size = min(SHINGLE, len(item.words))
                 own = {tuple(passage[i : i + size]) for i in range(len(passage) - size + 1)}
                 share = len(item.grams & own) / len(item.grams)
-                if share >= grams and (n not in found or share > found[n][6]):
-                    found[n] = (n, score, a, b, asked, answered, share)
-        return [found[n] for n in sorted(found)]
-
-
-def _zeros(n: int) -> Iterator[float]:
-    from itertools import repeat
-
-    return repeat(0.0, n)
+                if share >= grams and (at not in found or share > found[at][6]):
+                    found[at] = (at, score, a, b, asked, answered, share)
+        return [found[at] for at in sorted(found)]
 
 
 def build_indexes(benchmark: DataFrame, limit: int = INDEX_WORDS) -> Iterator[BlockMaxIndex]:
