@@ -20,6 +20,8 @@ class Scope:
     """Where keys hold: graph, ontology, and the parameters of matching.
 
     ``edge_labels``: ``equal`` (an edge of the pattern with a relation needs it) or ``ignore``.
+    ``require_match``: a node that no key of an entity matches has no eid of it, so it cannot fill a
+    variable node; with False it counts as an entity of its own, at the cost of its label's distance.
     """
 
     graph: PropertyGraph
@@ -29,6 +31,7 @@ class Scope:
     alpha_unit: str = "weight"
     beta: float = 0.9
     edge_labels: str = "equal"
+    require_match: bool = True
 
     def near(self, label: str) -> dict[str, float]:
         return self.ontology.relevant(label, self.alpha, self.alpha_unit)
@@ -139,7 +142,7 @@ def find_matches(sc: Scope, key: SemanticKey, costs: dict[str, DataFrame] | None
 
     def check(df: DataFrame, u: str) -> DataFrame:
         if key.node(u).role == VARIABLE and key.node(u).entity in costs:
-            df = df.join(costs[key.node(u).entity].select(F.col("node_id").alias(f"n_{u}"), F.col("cost").alias(f"k_{u}")), f"n_{u}", "left")
+            df = df.join(costs[key.node(u).entity].select(F.col("node_id").alias(f"n_{u}"), F.col("cost").alias(f"k_{u}")), f"n_{u}", "inner" if sc.require_match else "left")
         if injective:
             for w in bound:
                 if w != u and set(sc.near(key.node(w).label)) & set(sc.near(key.node(u).label)):
