@@ -231,18 +231,20 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, threshold: float = 0.6, ov
 
 def remove_leaked(docs: DataFrame, benchmark: DataFrame, threshold: float = 0.6, overlap: float = 0.8, grams: float = 0.5) -> DataFrame:
     """``docs`` without the rows that hold an item, in the same columns; texts are not shuffled."""
-    spark = docs.sparkSession
     for index in build_indexes(benchmark):
-        shared = spark.sparkContext.broadcast(index)
-
-        @F.pandas_udf("boolean")
-        def leaked(texts: pd.Series, shared=shared) -> pd.Series:
-            return pd.Series([bool(shared.value.search(t, threshold, overlap, grams)) for t in texts])
-
+        leaked = _leak_test(docs.sparkSession.sparkContext.broadcast(index), threshold, overlap, grams)
         docs = docs.where(~leaked(F.coalesce(F.col("text").cast("string"), F.lit(""))))
     return docs
 
 
+def _leak_test(shared, threshold: float, overlap: float, grams: float):
+    @F.pandas_udf("boolean")
+    def leaked(texts: pd.Series) -> pd.Series:
+        return pd.Series([bool(shared.value.search(t, threshold, overlap, grams)) for t in texts], dtype=bool)
+
+    return leaked
+
+
 def op2_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All ``documents`` against all items of ``benchmark``."""
     return find_leaks(spark.read.parquet(f"{sf_dir}/documents.parquet"), spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
