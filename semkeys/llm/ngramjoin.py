@@ -221,9 +221,10 @@ def _may_link(per_100: int):
     return sizes & block & follows
 
 
-def _sketches_allow(per_100: int):
-    apart = sum((F.bit_count(F.col("x")[i].bitwiseXOR(F.col("y")[i])) for i in range(SKETCH_BITS // 64)), F.lit(0))
-    return apart <= F.col("n") + F.col("m") - 2 * F.ceil((F.col("n") + F.col("m")) * per_100 / F.lit(100.0 + per_100) - 1e-9)
+def _sketches_allow(per_100: int, x: str = "x", y: str = "y", n: str = "n", m: str = "m"):
+    apart = sum((F.bit_count(F.col(x)[i].bitwiseXOR(F.col(y)[i])) for i in range(SKETCH_BITS // 64)), F.lit(0))
+    both = F.col(n) + F.col(m)
+    return apart <= both - 2 * F.ceil(both * per_100 / F.lit(100.0 + per_100) - 1e-9)
 
 
 def similar_groups(docs: DataFrame, k: int = 5, per_100: int = 80) -> DataFrame:
@@ -273,10 +274,10 @@ def similar_groups(docs: DataFrame, k: int = 5, per_100: int = 80) -> DataFrame:
     parts = components(links)
     placed = cut(lists.join(parts.withColumnRenamed("id", "doc"), "doc", "left").withColumn("part", F.coalesce("root", "doc")).select("key", "doc", "n", "pos", "short", "part"), "join-placed")
     mixed = placed.groupBy("key").agg(F.min("part").alias("l"), F.max("part").alias("h")).where("l < h").select("key")
-    open_lists = placed.join(mixed, "key", "left_semi")
-    other = open_lists.alias("p").join(open_lists.alias("q"), (F.col("p.key") == F.col("q.key")) & (F.col("p.doc") < F.col("q.doc")) & (F.col("p.part") != F.col("q.part")) & _may_link(per_100))
+    open_lists = cut(placed.join(mixed, "key", "left_semi").join(sketches.select("doc", "sketch"), "doc"), "join-open")
+    other = open_lists.alias("p").join(open_lists.alias("q"), (F.col("p.key") == F.col("q.key")) & (F.col("p.doc") < F.col("q.doc")) & (F.col("p.part") != F.col("q.part")) & _may_link(per_100) & _sketches_allow(per_100, "p.sketch", "q.sketch", "p.n", "q.n"))
     rest = other.select(F.col("p.doc").alias("a"), F.col("q.doc").alias("b")).distinct().join(first, ["a", "b"], "left_anti")
-    more = cut(sketched(rest), "join-rest")
+    more = cut(rest, "join-rest")
     if not more.isEmpty():
         links = links.unionByName(checked(more, "again"))
         parts = components(links)
