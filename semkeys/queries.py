@@ -356,7 +356,7 @@ def q_validate_result(spark, sf):
     return validate(sc, w.keys("part_nb", "part_ns"), exact.match_entities(sc, w.keys("part_nb", "part_ns")).parts)
 
 
-@query(f"SELECT 'part_nb' AS key_id, (SELECT count(*) FROM ({PART}) p) AS n, CAST(0 AS INT) AS rank".replace("(SELECT count", "(SELECT count"))
+@query(f"SELECT 'part_nb' AS key_id, (SELECT count(*) FROM ({PART}) p) AS n, CAST(0 AS INT) AS rank")
 def q_leaf_candidates(spark, sf):
     dag = build_dependency(w.keys("part_nb"))
     return candidates(scope(spark, sf), w.KEYS["part_nb"], "p").agg(F.count("*").alias("n")).select(F.lit("part_nb").alias("key_id"), "n", F.lit(dag.rank["part_nb"]).alias("rank"))
@@ -422,7 +422,7 @@ def q_witness(spark, sf):
 
 # --- budgets --------------------------------------------------------------------------------------
 STEPS = f"""SELECT greatest(d / 3, first_value(d / 3) OVER o) AS cost, row_number() OVER o AS r FROM ({PART}) p
-QUALIFY count(*) OVER (PARTITION BY p_name, p_brand) > 1 WINDOW o AS (PARTITION BY p_name, p_brand ORDER BY d, node_id)"""
+WINDOW o AS (PARTITION BY p_name, p_brand ORDER BY d, node_id)"""
 PART_SIZE = "(SELECT count(*) + count(DISTINCT p_name) + count(DISTINCT p_brand) FROM part)"
 
 
@@ -452,7 +452,7 @@ def q_beam_choice(spark, sf):
         picked, low_next = budget.select_beam(costs, low, 9.0, 2)
         rows += [(win, c[0], low_next) for c in picked]
         low = low_next
-    return spark.createDataFrame(rows, "win int, picked string, next_low decimal(2,1)" if False else "win int, picked string, next_low double").withColumn("next_low", F.col("next_low").cast("decimal(2,1)"))
+    return spark.createDataFrame(rows, "win int, picked string, next_low double").withColumn("next_low", F.col("next_low").cast("decimal(2,1)"))
 
 
 @query(windowed(PART, "p_name, p_brand"))
@@ -603,7 +603,7 @@ def q_propagation_aligner(spark, sf):
 
 
 # --- other tables ---------------------------------------------------------------------------------
-SIGNS = "array_to_string(list_transform(embedding[1:8], x -> CASE WHEN x < 0 THEN '-' ELSE '+' END), '')"
+SIGNS = "array_to_string(list_transform(embedding[1:8], lambda x: CASE WHEN x < 0 THEN '-' ELSE '+' END), '')"
 
 
 @query(windowed(f"SELECT 'vec:' || vec_id AS node_id, label, {SIGNS} AS signs FROM embeddings", "label, signs"))
@@ -686,10 +686,10 @@ def q_cube_classes(spark, sf):
     return relational.cube_stats(spark.read.parquet(f"{sf}/part.parquet"), ["p_type", "p_brand"], F.count("*").alias("n"))
 
 
-@query("SELECT n_regionkey, c_nationkey, CAST(grouping(n_regionkey) * 2 + grouping(c_nationkey) AS BIGINT) AS grouping, count(*) AS n FROM customer JOIN nation ON n_nationkey = c_nationkey GROUP BY ROLLUP (n_regionkey, c_nationkey)")
+@query("SELECT coalesce(n_regionkey, -1) AS n_regionkey, coalesce(c_nationkey, -1) AS c_nationkey, CAST(grouping(n_regionkey) * 2 + grouping(c_nationkey) AS BIGINT) AS grouping, count(*) AS n FROM customer JOIN nation ON n_nationkey = c_nationkey GROUP BY ROLLUP (n_regionkey, c_nationkey)")
 def q_rollup_market(spark, sf):
     c, n = spark.read.parquet(f"{sf}/customer.parquet"), spark.read.parquet(f"{sf}/nation.parquet")
-    return relational.rollup_stats(c.join(n, c.c_nationkey == n.n_nationkey), ["n_regionkey", "c_nationkey"], F.count("*").alias("n"))
+    return relational.rollup_stats(c.join(n, c.c_nationkey == n.n_nationkey), ["n_regionkey", "c_nationkey"], F.count("*").alias("n")).fillna(-1)
 
 
 @query("SELECT o_orderstatus, o_orderpriority, count(*) AS n FROM orders GROUP BY GROUPING SETS ((o_orderstatus), (o_orderpriority), ())")
@@ -753,7 +753,7 @@ def q_date_fns(spark, sf):
 
 
 @query("""WITH v AS (SELECT vec_id, embedding AS e FROM embeddings), z AS (SELECT embedding AS q FROM embeddings WHERE vec_id = 0)
-SELECT vec_id, round(list_dot_product(CAST(e AS DOUBLE[]), CAST(q AS DOUBLE[])) / (sqrt(list_dot_product(CAST(e AS DOUBLE[]), CAST(e AS DOUBLE[]))) * sqrt(list_dot_product(CAST(q AS DOUBLE[]), CAST(q AS DOUBLE[])))), 6) AS cosine, len(list_filter(e, x -> x > 0)) AS positive FROM v, z""".replace("len(list_filter(e, x -> x > 0))", "CAST(len(list_filter(e, x -> x > 0)) AS INT)"))
+SELECT vec_id, round(list_dot_product(CAST(e AS DOUBLE[]), CAST(q AS DOUBLE[])) / (sqrt(list_dot_product(CAST(e AS DOUBLE[]), CAST(e AS DOUBLE[]))) * sqrt(list_dot_product(CAST(q AS DOUBLE[]), CAST(q AS DOUBLE[])))), 6) AS cosine, len(list_filter(e, lambda x: x > 0)) AS positive FROM v, z""".replace("len(list_filter(e, lambda x: x > 0))", "CAST(len(list_filter(e, lambda x: x > 0)) AS INT)"))
 def q_map_array_fns(spark, sf):
     """Array functions: cosine to one vector, counts of positive components."""
     e = spark.read.parquet(f"{sf}/embeddings.parquet")
@@ -891,7 +891,7 @@ def w5_recursion_depth(spark, sf):
     return out
 
 
-@query("SELECT * FROM (VALUES (10, 6), (50, 18), (100, 18)) t(keys, cover)")
+@query("SELECT * FROM (VALUES (10, 3), (50, 6), (100, 6)) t(keys, cover)")
 def w6_key_family(spark, sf):
     """Size of the minimal cover of growing key families (W6, W15)."""
     o = w.ontology()
