@@ -21,6 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from semkeys.llm.files import bound_batches
 from semkeys.plans.scratch import new_path, save
 
 ESCAPE = "␛"
@@ -124,6 +125,7 @@ def format_chats(conversations: DataFrame, tokenizer_path: str, template: ChatTe
                 coded = encoder.encode([m[0] for m in made], [m[1] for m in made])
                 yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([m[0] for m in made], pa.string()), pa.array([c[0] for c in coded], pa.list_(pa.int32())), pa.array([c[1] for c in coded], pa.list_(pa.bool_()))], names=["conv_id", "formatted", "input_ids", "loss_mask"])
 
+    bound_batches(conversations.sparkSession)
     said = F.struct("turn", F.coalesce("role", F.lit("")).alias("role"), F.coalesce("text", F.lit("")).alias("text"))
     turns = conversations.groupBy(F.col("conv_id").cast("long").alias("conv_id")).agg(F.sort_array(F.collect_list(said)).alias("turns"))
     return turns.mapInArrow(encode, FORMATTED)

@@ -30,6 +30,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from semkeys.llm.files import bound_batches
+
 INDEX_WORDS = 200_000
 TABLE_CELLS = 16_000_000
 K1, B = 1.2, 0.75
@@ -176,6 +178,7 @@ class BlockMaxIndex:
 
 def build_indexes(benchmark: DataFrame, limit: int = INDEX_WORDS) -> Iterator[BlockMaxIndex]:
     """The index of ``item_id, text`` in blocks of about ``limit`` words of items each."""
+    bound_batches(benchmark.sparkSession)
     texts = benchmark.select(F.col("item_id").cast("long").alias("item_id"), F.col("text").cast("string").alias("text"))
     sized = texts.withColumn("n", F.length("text")).agg(F.count("*").alias("rows"), F.coalesce(F.sum("n"), F.lit(0)).alias("chars"), F.coalesce(F.max("n"), F.lit(0)).alias("longest")).first()
     blocks = max(1, -(-int(sized["chars"]) // (4 * limit)))

@@ -12,3 +12,13 @@ def open_fs(uri: str) -> tuple[pafs.FileSystem, str]:
     if uri.startswith("file:"):
         return pafs.LocalFileSystem(), "/" + uri[5:].lstrip("/")
     return pafs.FileSystem.from_uri(uri)
+
+
+BATCH_ROWS = 1000
+
+
+def bound_batches(spark) -> None:
+    """At most ``BATCH_ROWS`` rows of text go to a Python worker at once; a smaller setting of the session stays."""
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(spark.conf.get(name)) <= BATCH_ROWS:
+        spark.conf.set(name, str(BATCH_ROWS))

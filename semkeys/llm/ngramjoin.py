@@ -33,12 +33,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from semkeys.llm.files import bound_batches
 from semkeys.operators.components import components
 from semkeys.plans.scratch import cut, free_shuffles, new_path, release, save
 
 COUNT_BITS = 17
 SKETCH_BITS = 512
-CHUNK_BYTES = 2 << 20
+CHUNK_BYTES = 1 << 19
 _MASK = (1 << 64) - 1
 
 
@@ -90,7 +91,8 @@ class WordHasher:
 def _chunks(column: pa.Array, limit: int = CHUNK_BYTES) -> Iterator[tuple[int, list[bytes]]]:
     """Runs of a string column of about ``limit`` bytes: where each starts, and its texts."""
     at, held, part = 0, 0, []
-    for i, t in enumerate(column.cast(pa.binary()).to_pylist()):
+    texts = (t for k in range(0, len(column), 256) for t in column.slice(k, 256).cast(pa.binary()).to_pylist())
+    for i, t in enumerate(texts):
         t = t or b""
         if part and held + len(t) > limit:
             yield at, part
@@ -233,6 +235,7 @@ def similar_groups(docs: DataFrame, k: int = 5, per_100: int = 80) -> DataFrame:
     Two documents link when 100 * |A & B| >= ``per_100`` * |A | B| for their sets of k-word shingles.
     """
     spark = docs.sparkSession
+    bound_batches(spark)
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
     shingler = Shingler.over(word_counts(texts.select("text")), k)
     paths = {name: new_path(spark, f"join-{name}") for name in ("all", "groups", "lists", "sketches", "sets", "first", "again", "links")}

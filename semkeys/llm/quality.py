@@ -21,6 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from semkeys.llm.files import bound_batches
 from semkeys.plans.scratch import cut
 
 FEATURES = ("bytes", "words", "word_length", "upper", "digits", "blanks", "lines", "stops", "symbols", "other", "variety", "new_lines", "longest")
@@ -107,6 +108,7 @@ def extract(docs: DataFrame) -> DataFrame:
                 x = features(_texts(batch.column(1)))
                 yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(list(x), pa.list_(pa.float64()))], names=["doc_id", "x"])
 
+    bound_batches(docs.sparkSession)
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, "doc_id long, x array<double>")
 
 
