@@ -14,6 +14,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 from dataclasses import dataclass
+from operator import eq
 
 import numpy as np
 import pandas as pd
@@ -24,7 +25,7 @@ from pyspark.sql import functions as F
 from semkeys.llm.files import bound_batches
 from semkeys.plans.scratch import cut
 
-FEATURES = ("bytes", "words", "word_length", "upper", "digits", "blanks", "lines", "stops", "symbols", "other", "variety", "new_lines", "longest")
+FEATURES = ("bytes", "words", "word_length", "upper", "digits", "blanks", "lines", "stops", "symbols", "other", "variety", "new_lines", "longest", "repeats")
 STOPS = b".,;:!?"
 SHRINK_POOLED, SHRINK_IDENTITY = 0.1, 0.02
 
@@ -42,6 +43,10 @@ def _kinds() -> np.ndarray:
 
 
 _KINDS = np.eye(8)[_kinds()]
+# fixed values: shares of ordinary prose by kind, and the bytes and words of it that every text is mixed with, so that
+# a short text does not look odd by chance
+PROSE = np.array([0.76, 0.025, 0.003, 0.16, 0.005, 0.027, 0.001, 0.019])
+PRIOR_BYTES, PRIOR_WORDS = 60, 10
 
 
 def features(texts: list[bytes]) -> np.ndarray:
@@ -49,12 +54,13 @@ def features(texts: list[bytes]) -> np.ndarray:
     out = np.zeros((len(texts), len(FEATURES)))
     for i, t in enumerate(texts):
         n = len(t)
-        share = (np.bincount(np.frombuffer(t, np.uint8), minlength=256) @ _KINDS) / max(n, 1)
+        share = (np.bincount(np.frombuffer(t, np.uint8), minlength=256) @ _KINDS + PRIOR_BYTES * PROSE) / (n + PRIOR_BYTES)
         words, lines = t.split(), t.split(b"\n")
-        w = max(len(words), 1)
+        w = len(words) + PRIOR_WORDS
+        twice = sum(map(eq, words, words[1:]))
         out[i] = (
-            np.log1p(n), np.log1p(len(words)), np.log1p(n / w), np.log(share[1] + 1e-2), np.log(share[2] + 1e-2), np.log(share[3] + 1e-2), np.log(share[4] + 1e-2), np.log(share[5] + 1e-2),
-            np.log(share[6] + 1e-3), np.log(share[7] + 1e-2), np.log1p(len(set(words))) / np.log1p(w), len(set(lines)) / len(lines), np.log1p(max(map(len, words), default=0)),
+            np.log1p(n), np.log1p(len(words)), np.log1p((n + PRIOR_BYTES) / w), np.log(share[1] + 1e-2), np.log(share[2] + 1e-2), np.log(share[3] + 1e-2), np.log(share[4] + 1e-2), np.log(share[5] + 1e-2),
+            np.log(share[6] + 1e-3), np.log(share[7] + 1e-2), np.log1p(len(set(words)) + PRIOR_WORDS) / np.log1p(w), (len(set(lines)) + 3) / (len(lines) + 3), np.log1p(max(map(len, words), default=0)), np.log((twice + 1) / (len(words) + 60) + 1e-2),
         )
     return out
 
