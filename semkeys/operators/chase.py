@@ -7,7 +7,7 @@ from collections.abc import Iterable
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from semkeys.operators.entities import EntityGraph, changed, close, freeze
+from semkeys.operators.entities import EntityGraph, changed, close
 from semkeys.operators.match import Scope, find_matches, recursive_costs, signature_columns, signatures, star_edges
 from semkeys.plans.keys import KeySet, SemanticKey
 from semkeys.plans.scratch import cut
@@ -23,7 +23,7 @@ def key_matches(sc: Scope, keys: KeySet, costs: dict[str, DataFrame] | None = No
 def merge(part: DataFrame | None, edges: DataFrame) -> DataFrame:
     """A partition closed under further equalities of nodes."""
     old = part.where("node_id <> eid").select(F.col("node_id").alias("a"), F.col("eid").alias("b")) if part is not None else None
-    return freeze(close(edges if old is None else old.unionByName(edges)))
+    return close(edges if old is None else old.unionByName(edges))
 
 
 def chase_step(eg: EntityGraph, key: SemanticKey, matches: DataFrame) -> tuple[EntityGraph, int]:

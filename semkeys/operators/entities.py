@@ -49,7 +49,7 @@ def close(edges: DataFrame, mode: str = "auto", limit: int = DRIVER_EDGES) -> Da
 
             table = pa.table({"node_id": pa.array([r[0] for r in rows], pa.string()), "eid": pa.array([r[1] for r in rows], pa.string())})
             return spark.createDataFrame(table)
-    return components(edges.select("a", "b")).select(F.col("id").alias("node_id"), F.col("root").alias("eid"))
+    return freeze(components(edges.select("a", "b")).select(F.col("id").alias("node_id"), F.col("root").alias("eid")))
 
 
 @dataclass

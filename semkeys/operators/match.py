@@ -269,6 +269,8 @@ def best_costs(sc: Scope, keys: list[SemanticKey], costs: dict[str, DataFrame] |
     for k in keys:
         one = find_matches(sc, k, costs).select(F.col(f"n_{k.center.id}").alias("node_id"), "cost")
         out = one if out is None else out.unionByName(one)
+    if len(keys) == 1 and is_functional(sc, keys[0]):
+        return out  # one match a centre: nothing to aggregate
     return out.groupBy("node_id").agg(F.min("cost").alias("cost"))
 
 

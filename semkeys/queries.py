@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from semkeys import workloads as w
 from semkeys.engine import Engine, key_to_sql
 from semkeys.functions import udfs, values
-from semkeys.operators import baselines, budget, exact, learning, metrics, relational
+from semkeys.operators import backtrack, baselines, budget, exact, learning, metrics, relational
 from semkeys.operators.chase import chase, chase_sequence, validate
 from semkeys.operators.entities import EntityGraph, close, quotient_edges
 from semkeys.operators.match import Scope, agreeing, best_costs, bisimilar_pairs, candidates, find_matches, match_subgraph, recursive_costs, signature_columns, signatures, star_edges, upper_bound
@@ -19,6 +19,7 @@ from semkeys.plans import reason
 from semkeys.plans.depgraph import build_dependency
 from semkeys.plans.keys import KeySet, Literal, LiteralClosure, parse_key
 from semkeys.plans.ontology import build_label_index, distances_df
+from semkeys.plans.scratch import new_path
 from semkeys.plans.trees import decompose
 from semkeys.sources.graph import from_tables
 from semkeys.streaming import events as stream
@@ -825,7 +826,7 @@ def q_stream_incremental(spark, sf):
         v = NodeView(base.kind, batch, base.node_id, base.label, base.value, base.outs, base.attrs, {}, base.labels)
         return Scope(PropertyGraph({"event": v}, None, frozenset(("user", "props"))), w.ontology())
 
-    run = stream.read_events(spark, sf).writeStream.foreachBatch(stream.merge_batch(of, [k], eg)).trigger(availableNow=True).start()
+    run = stream.read_events(spark, sf).writeStream.foreachBatch(stream.merge_batch(of, [k], eg)).option("checkpointLocation", new_path(spark, "stream-state")).trigger(availableNow=True).start()
     run.awaitTermination()
     return eg.parts["event"].agg(F.count("*").alias("rows_in_classes"))
 
@@ -935,6 +936,60 @@ def w1_methods(spark, sf):
     return out
 
 
+@query(windowed(PART, "p_name, p_brand"))
+def q_backtrack_part(spark, sf):
+    """Pairs verified by backtracking inside blocks (grouped map): the same classes."""
+    return close(backtrack.verify_blocks(scope(spark, sf), w.KEYS["part_nb"]))
+
+
+@query(windowed("SELECT 'ev:' || event_id AS node_id, user_id, props FROM events WHERE event_type = 'click'", "user_id, props"))
+def q_type_equality_event(spark, sf):
+    """The two-phase matcher with relevant sets switched off."""
+    return exact.match_entities(scope(spark, sf, alpha=0.0), w.keys("event_up")).parts["event"]
+
+
+@query()
+def q_tune_scope(spark, sf):
+    """Bounds ranked by F1 on duplicates with equal labels."""
+    base = scope(spark, sf)
+    graph, ex = learning.injected_graph(spark, base.graph, w.ontology(), {"part": "part"}, alpha=0)
+    ex = ex.cache()
+
+    def judge(sc: Scope, keys: KeySet) -> float:
+        return metrics.pair_metrics(ex, exact.match_entities(sc.with_(graph=graph), keys).parts["part"]).first().f1 or 0.0
+
+    found = learning.tune_scope(base, w.keys("part_nb"), judge, alphas=(0.0, 0.3), thetas=(0.05, 1.0))
+    return spark.createDataFrame([(float(a), float(t), float(f)) for a, t, f in found], "alpha double, theta double, f1 double")
+
+
+@query("SELECT n AS percent, (SELECT count(*) FROM part) + (SELECT count(*) FROM part WHERE (p_partkey * 2654435761) % 100 < n) AS parts FROM (VALUES (0), (20), (100)) t(n)")
+def w7_graph_sizes(spark, sf):
+    """Parts in graphs enlarged by the injector (W7); the bench times the matcher on growing scales."""
+    g, o, out = from_tables(spark, sf), w.ontology(), None
+    for n in (0, 20, 100):
+        bigger = learning.injected_graph(spark, g, o, {"part": "part"}, percent=n)[0]
+        one = bigger.views["part"].rows.agg(F.count("*").alias("parts")).select(F.lit(n).alias("percent"), "parts")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query()
+def w11_accuracy_budget(spark, sf):
+    """Recall and F1 of the budgeted matchers by budget on injected duplicates (W11)."""
+    base = scope(spark, sf, alpha=2, alpha_unit="hops", theta=0.8)
+    o = w.ontology(normalize="max")
+    graph, ex = learning.injected_graph(spark, base.graph, o, {"part": "part"})
+    sc, ks, out = base.with_(graph=graph, ontology=o), w.keys("part_nb", "part_ns"), None
+    for b in (0.0, 10.0, 1000.0):
+        for name, run in (("budget", budget.match_within), ("budget-strict", baselines.budget_strict)):
+            part = run(sc, ks, b).entities.parts.get("part")
+            if part is None:
+                part = spark.createDataFrame([], "node_id string, eid string")
+            one = metrics.pair_metrics(ex, part).select(F.lit(b).alias("budget"), F.lit(name).alias("method"), "tp", "fp", "recall", "f1")
+            out = one if out is None else out.unionByName(one)
+    return out
+
+
 @query()
 def w1_ks10(spark, sf):
     """All ten keys at once: classes and nodes by entity (W1, W2)."""

@@ -83,6 +83,6 @@ def merge_batch(sc_of: Callable[[DataFrame], Scope], keys: list[SemanticKey], en
 
 def run_to_memory(stream: DataFrame, name: str, mode: str = "append") -> DataFrame:
     """All available rows of a stream as a table of the session."""
-    query = stream.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).start()
+    query = stream.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", new_path(stream.sparkSession, "stream-state")).trigger(availableNow=True).start()
     query.awaitTermination()
     return stream.sparkSession.table(name)

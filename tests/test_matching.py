@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from semkeys import workloads as w
 from semkeys.operators import baselines, budget, exact, learning, metrics
+from semkeys.operators.backtrack import verify_pair
 from semkeys.operators.chase import chase, validate
 from semkeys.operators.entities import EntityGraph, close, members, quotient_edges, union_find
 from semkeys.operators.match import Scope, agreeing, bisimilar_pairs, find_matches, recursive_costs, signatures, star_edges
@@ -145,6 +146,12 @@ def test_all_matchers_agree_with_plain_python(spark, seed):
         plain = sorted(tuple(f[n.id] for n in k.nodes) for f in plain_matches(nodes, edges, k, sc))
         assert sorted(tuple(r[f"n_{n.id}"] for n in k.nodes) for r in find_matches(sc, k).collect()) == plain
     want = plain_chase(nodes, edges, ks, sc)
+    if seed == 1:  # the leaf key, pair by pair
+        table, k = {n: (lab, val) for n, lab, val in nodes}, ks["k2"]
+        pairs = {(a, b) for c in want["B"] for a, b in itertools.combinations(c, 2)}
+        inner = [n for n, lab, _ in nodes if lab in sc.near("b")]
+        found = {(a, b) for a, b in itertools.combinations(sorted(inner), 2) if verify_pair(table, set(edges), k, sc, a, b, lambda *_: False)}
+        assert found == pairs
     same = lambda eg: {e: classes(eg.parts[e]) if e in eg.parts else [] for e in ks.entities} == want
     assert same(exact.match_entities(sc, ks)) and same(exact.match_entities(sc, ks, prune=False)) and same(chase(sc, ks, order=[k.key_id for k in reversed(ks.keys)])) and same(baselines.pairwise(sc, ks))
 
