@@ -136,8 +136,14 @@ def _paragraph_words(text: Column) -> Column:
 
 
 def negatives_of(docs: DataFrame, count: int = NEGATIVES) -> list[str]:
-    """``count`` paragraphs by hash that do not speak of licences, to stand for the unknown class."""
-    one = docs.select(F.explode(F.slice(F.split("text", "\n"), 1, 4)).alias("p"))
+    """``count`` paragraphs by hash that do not speak of licences, to stand for the unknown class.
+
+    Documents are thinned by hash to about ``count`` first, so that no task sends more as the table grows.
+    """
+    thin = docs.select("doc_id", "text").where(F.col("text").isNotNull())
+    share = min(1.0, 2 * count / max(1, docs.count()))
+    some = thin.where(F.pmod(F.xxhash64("doc_id", "text"), F.lit(1_000_000_007)) < int(share * 1_000_000_007))
+    one = some.select(F.explode(F.slice(F.split("text", "\n"), 1, 4)).alias("p"))
     plain = one.where(~F.lower("p").contains("licen") & (F.length("p") > 0)).select(F.substring("p", 1, 2000).alias("p"))
     return [r["p"] for r in plain.orderBy(F.xxhash64("p"), "p").limit(count).collect()]
 
