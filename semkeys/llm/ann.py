@@ -146,12 +146,18 @@ def _k_means(x: np.ndarray, k: int, rounds: int = 12) -> np.ndarray:
     return centroids
 
 
+def _by_hash(rows: DataFrame, n: int, total: int, seed: int) -> DataFrame:
+    """About ``n`` rows by a hash of row: thinned first, so that what tasks send does not grow with their number."""
+    h = F.pmod(F.xxhash64("id", "v", F.lit(seed)), F.lit(1_000_000_007))
+    share = min(1.0, (2 * n + 100) / max(1, total))
+    return rows.withColumn("h", h).where(F.col("h") < int(share * 1_000_000_007) + 1).orderBy("h", "id").limit(n)
+
+
 def build_index(rows: DataFrame, top: int = 20, recall: float = 0.95, cells_per_half: int | None = None) -> tuple[MultiIndex, DataFrame]:
     """The index of ``id, v`` and the rows with their cell: id, v, i, j."""
     spark = rows.sparkSession
-    by_hash = rows.withColumn("h", F.xxhash64("id"))
-    sample = _stack(by_hash.orderBy("h", "id").limit(SAMPLE).select("v").toArrow()["v"])
     total = rows.count()
+    sample = _stack(_by_hash(rows, SAMPLE, total, 0).select("v").toArrow()["v"])
     k = cells_per_half or int(np.clip(2 ** round(np.log2(max(total, 2)) / 2 - 3), 4, 256))
     half = max(1, sample.shape[1] // 2)
     index = MultiIndex(_k_means(sample[:, :half], k), _k_means(sample[:, half:], k), np.zeros((0, 0), np.int64))
@@ -167,7 +173,7 @@ def build_index(rows: DataFrame, top: int = 20, recall: float = 0.95, cells_per_
     for r in placed.groupBy("i", "j").count().collect():
         index.counts[r["i"], r["j"]] = r["count"]
 
-    trial = placed.withColumn("h", F.xxhash64("id", F.lit(3))).orderBy("h", "id").limit(TRIALS).select("id", "v").toArrow()
+    trial = _by_hash(placed, TRIALS, total, 3).select("id", "v").toArrow()
     t_ids, t_v = trial["id"].to_numpy(), _stack(trial["v"])
     asked = spark.sparkContext.broadcast((t_ids, t_v))
 
