@@ -596,11 +596,12 @@ def q_personalized_pagerank(spark, sf):
 
 @query()
 def q_propagation_aligner(spark, sf):
-    """Pairs of customers reached from seed nations and accepted at 0.85; rows and uniqueness are tested."""
-    sc = scope(spark, sf)
-    edges = replace(sc.graph, views={k: sc.graph.views[k] for k in ("customer", "nation")}).all_edges()
+    """Injected copies of customers that the aligner finds from seed nations, accepted at 0.85."""
+    base = from_tables(spark, sf)
+    graph, _ = learning.injected_graph(spark, base, w.ontology(), {"customer": "customer"})
+    edges = replace(graph, views={k: graph.views[k] for k in ("customer", "nation")}).all_edges().where("rel <> 'has_bucket'")
     seeds = edges.where("rel = 'in_region'").select(F.col("src").alias("a"), F.col("src").alias("b"))
-    return baselines.align(edges, seeds, replace(sc.graph, views={"customer": sc.graph.views["customer"]}).nodes())
+    return baselines.align(edges, seeds, replace(graph, views={"customer": graph.views["customer"]}).nodes())
 
 
 # --- other tables ---------------------------------------------------------------------------------
