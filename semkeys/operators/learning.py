@@ -84,6 +84,16 @@ def hybrid_ontology(first: Ontology, second: Ontology, pairs: DataFrame, limit:
     return Ontology(tuple(dict.fromkeys([*first.edges, *second.edges, *((a, b, "hyponym") for a, b in links)])), first.weights, first.normalize)
 
 
+def mining_labels(ontology: Ontology) -> dict[str, list[str]]:
+    """Which labels a miner puts at centres, and which at their other nodes.
+
+    Hyponym edges choose entity types: the labels that others are kinds of, with the kinds below them.
+    Equivalence and descriptive edges choose what stands for a label inside a pattern.
+    """
+    tops = sorted({b for _, b, k in ontology.edges if k == "hyponym"})
+    return {t: sorted({x for x in ontology.labels if ontology.is_below(x, t)} | {y for a, b, k in ontology.edges if k != "hyponym" for x, y in ((a, b), (b, a)) if x == t}) for t in tops}
+
+
 def agreement_facts(view: NodeView, examples: DataFrame) -> DataFrame:
     """Per example the relations whose values agree: a, b, is_match, agreed (array)."""
     facts = view.rows.select(view.node_id().alias("node_id"), F.array(*[F.when(o.target().isNotNull(), F.struct(F.lit(o.rel).alias("rel"), o.target().alias("to"))) for o in view.outs]).alias("facts"))
