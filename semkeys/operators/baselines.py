@@ -118,12 +118,19 @@ def mine_conditional_keys(df: DataFrame, attrs: list[str], support: float = 0.02
 
 
 def link_by_keys(left: DataFrame, right: DataFrame, keys: list, id_col: str, label: str) -> DataFrame:
-    """Pairs of rows of two sources that agree on the label and on a mined key: a, b."""
-    out = None
+    """Pairs of rows of two sources that agree on the label and on a mined key: a, b.
+
+    Conditions over one attribute with one key are one join: both rows then hold the same listed value.
+    """
+    values: dict[tuple, list[str]] = {}
     for cond, key in keys:
-        p, q = (left, right) if cond is None else (left.where(F.col(cond[0]).cast("string") == cond[1]), right.where(F.col(cond[0]).cast("string") == cond[1]))
-        cols = list(dict.fromkeys([label, *key]))
-        one = p.select(F.col(id_col).alias("a"), *cols).join(q.select(F.col(id_col).alias("b"), *cols), cols).select("a", "b")
+        values.setdefault((cond[0] if cond else None, tuple(key)), []).extend([cond[1]] if cond else [])
+    out = None
+    for (attr, key), listed in values.items():
+        holds = F.lit(True) if attr is None else F.col(attr).cast("string").isin(listed)
+        cols = list(dict.fromkeys([label, *([attr] if attr else []), *key]))
+        side = lambda df, name, holds=holds, cols=cols: df.where(holds).select(F.col(id_col).alias(name), *cols)
+        one = side(left, "a").join(side(right, "b"), cols).select("a", "b")
         out = one if out is None else out.unionByName(one)
     return out.where("a <> b").distinct() if out is not None else left.sparkSession.createDataFrame([], "a string, b string")
 

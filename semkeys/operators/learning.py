@@ -26,6 +26,8 @@ SHAPES = {
     "customer": ("c_custkey", "c_mktsegment", (), ("c_acctbal",)),
     "supplier": ("s_suppkey", None, (), ("s_acctbal",)),
     "orders": ("o_orderkey", None, ("o_totalprice",), ("o_orderpriority",)),
+    "events": ("event_id", "event_type", ("value",), ("props",)),
+    "documents": ("doc_id", None, ("n_chars",), ("text",)),
 }
 
 

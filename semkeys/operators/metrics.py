@@ -23,13 +23,24 @@ def joined(examples: DataFrame, part: DataFrame) -> DataFrame:
     return examples.join(a, "a", "left").join(b, "b", "left").withColumn("same", F.coalesce(F.col("ea") == F.col("eb"), F.lit(False)))
 
 
-def pair_metrics(examples: DataFrame, part: DataFrame) -> DataFrame:
-    """Precision, recall, F1 and false-positive rate over labelled pairs: one row."""
-    j = joined(examples, part)
+def _rates(judged: DataFrame, *by: str) -> DataFrame:
+    """Counts and rates of pairs with ``is_match`` and ``same``: one row, or one per group of ``by``."""
     count = lambda c: F.sum(c.cast("long"))
-    s = j.agg(count(F.col("same") & F.col("is_match")).alias("tp"), count(F.col("same") & ~F.col("is_match")).alias("fp"), count(F.col("is_match")).alias("pos"), count(~F.col("is_match")).alias("neg"))
+    s = judged.groupBy(*by).agg(count(F.col("same") & F.col("is_match")).alias("tp"), count(F.col("same") & ~F.col("is_match")).alias("fp"), count(F.col("is_match")).alias("pos"), count(~F.col("is_match")).alias("neg"))
     p, r = F.try_divide(F.col("tp"), F.col("tp") + F.col("fp")), F.try_divide(F.col("tp"), F.col("pos"))
-    return s.select("tp", "fp", "pos", "neg", p.alias("precision"), r.alias("recall")).withColumn("f1", F.try_divide(2 * F.col("precision") * F.col("recall"), F.col("precision") + F.col("recall"))).withColumn("fpr", F.try_divide(F.col("fp"), F.col("neg")))
+    return s.select(*by, "tp", "fp", "pos", "neg", p.alias("precision"), r.alias("recall")).withColumn("f1", F.try_divide(2 * F.col("precision") * F.col("recall"), F.col("precision") + F.col("recall"))).withColumn("fpr", F.try_divide(F.col("fp"), F.col("neg")))
+
+
+def pair_metrics(examples: DataFrame, part: DataFrame, *by: str) -> DataFrame:
+    """Precision, recall, F1 and false-positive rate over labelled pairs: one row, or one per group of ``by``."""
+    return _rates(joined(examples, part), *by)
+
+
+def pair_list_metrics(examples: DataFrame, pairs: DataFrame, *by: str) -> DataFrame:
+    """The measures of :func:`pair_metrics` for a method that lists pairs ``a, b`` instead of classes."""
+    ends = F.least("a", "b").alias("x"), F.greatest("a", "b").alias("y")
+    found = pairs.select(*ends).distinct().withColumn("same", F.lit(True))
+    return _rates(examples.select(*ends, *by, "is_match").join(found, ["x", "y"], "left").fillna(False, ["same"]), *by)
 
 
 def partition_metrics(found: DataFrame, truth: DataFrame) -> DataFrame:

@@ -650,13 +650,12 @@ def q_benchmark_passages(spark, sf):
 
 
 # --- time -----------------------------------------------------------------------------------------
-@query("""SELECT l_orderkey, l_linenumber, l_partkey, l_suppkey, last_order FROM (
-SELECT l_orderkey, l_linenumber, l_partkey, l_suppkey, l_extendedprice, (SELECT max(o2.o_orderdate) FROM orders o2 WHERE o2.o_custkey = o.o_custkey AND o2.o_orderdate <= l_shipdate) AS last_order
-FROM lineitem JOIN orders o ON o.o_orderkey = l_orderkey WHERE l_quantity >= 49)""")
+@query("""SELECT l.l_orderkey, l.l_linenumber, l.l_partkey, l.l_suppkey, o.o_orderdate AS last_order
+FROM (SELECT lineitem.*, o_custkey AS cust FROM lineitem JOIN orders ON o_orderkey = l_orderkey) l ASOF LEFT JOIN orders o ON o.o_custkey = l.cust AND l.l_shipdate >= o.o_orderdate""")
 def q_asof_order_ship(spark, sf):
     """The customer's last order date at or before each ship date."""
     o = spark.read.parquet(f"{sf}/orders.parquet").select("o_orderkey", "o_custkey", "o_orderdate")
-    li = spark.read.parquet(f"{sf}/lineitem.parquet").where("l_quantity >= 49").select("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_shipdate")
+    li = spark.read.parquet(f"{sf}/lineitem.parquet").select("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_shipdate")
     left = li.join(o, F.col("l_orderkey") == F.col("o_orderkey")).select("o_custkey", "l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_shipdate")
     right = o.select("o_custkey", "o_orderdate", F.col("o_orderdate").alias("last_order"))
     return relational.asof_join(left, right, ["o_custkey"], "l_shipdate", "o_orderdate", ["last_order"]).select("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "last_order")
@@ -902,11 +901,11 @@ def w5_recursion_depth(spark, sf):
     return out
 
 
-@query("SELECT * FROM (VALUES (10, 3), (50, 6), (100, 6)) t(keys, cover)")
+@query("SELECT * FROM (VALUES (10, 3), (50, 6), (100, 6), (150, 6), (200, 6), (250, 6)) t(keys, cover)")
 def w6_key_family(spark, sf):
     """Size of the minimal cover of growing key families (W6, W15)."""
     o = w.ontology()
-    return spark.createDataFrame([(n, len(reason.minimal_cover(w.key_family(n), o))) for n in (10, 50, 100)], "keys int, cover int")
+    return spark.createDataFrame([(n, len(reason.minimal_cover(w.key_family(n), o))) for n in (10, 50, 100, 150, 200, 250)], "keys int, cover int")
 
 
 @query()
@@ -1007,6 +1006,100 @@ def w1_ks10(spark, sf):
     return eg.long().groupBy("entity").agg(F.count_distinct("eid").alias("classes"), F.count("*").alias("nodes"))
 
 
+@query()
+def w2_default(spark, sf):
+    """All ten keys at the default bounds (two hops, 0.5) over the tables with injected duplicates (W2)."""
+    base, o = scope(spark, sf, alpha=2, alpha_unit="hops", theta=0.5), w.ontology(normalize="max")
+    graph, _ = learning.injected_graph(spark, base.graph, o)
+    eg = exact.match_entities(base.with_(graph=graph, ontology=o), w.keys(*w.KS10))
+    return eg.long().groupBy("entity").agg(F.count_distinct("eid").alias("classes"), F.count("*").alias("nodes"))
+
+
+@query()
+def w3_more_variables(spark, sf):
+    """Nodes in classes of lines with three and four variable nodes (W3)."""
+    sc, rows = scope(spark, sf), None
+    for n in (3, 4):
+        eg = exact.match_entities(sc, w.keys("market", "customer_mb", "order_cmp", "part_nb", "supplier_mb", f"line_v{n}"))
+        one = eg.parts["line"].agg(F.count("*").alias("nodes")).select(F.lit(n).alias("variables"), "nodes")
+        rows = one if rows is None else rows.unionByName(one)
+    return rows
+
+
+# per entity: table, key column, label, attributes of the linker, relation along which the aligner starts
+TYPES = {
+    "part": ("part", "p_type", ("p_name", "p_brand", "p_size"), "has_brand"),
+    "customer": ("customer", "c_mktsegment", ("c_nationkey", "c_acctbal"), "in_nation"),
+    "supplier": ("supplier", None, ("s_nationkey", "s_acctbal"), "in_nation"),
+    "order": ("orders", None, ("o_custkey", "o_orderpriority", "o_totalprice"), "placed_by"),
+    "event": ("events", "event_type", ("user_id", "props", "value"), "has_user"),
+    "document": ("documents", "lang", ("source", "n_chars", "text"), "has_source"),
+}
+
+
+def _typed_graph(spark, sf):
+    base, o = scope(spark, sf, alpha=2, alpha_unit="hops", theta=0.8), w.ontology(normalize="max")
+    graph, ex = learning.injected_graph(spark, base.graph, o, {kind: t[0] for kind, t in TYPES.items()})
+    return base.with_(graph=graph, ontology=o), ex
+
+
+def _together(frames) -> DataFrame:
+    out = None
+    for one in frames:
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query()
+def w12_types(spark, sf):
+    """Precision, recall and F1 per entity type of the two-phase and the strict matcher on injected duplicates (W12)."""
+    sc, ex = _typed_graph(spark, sf)
+    ks = w.keys("market", "part_nb", "part_ns", "customer_mb", "supplier_mb", "order_cmp", "event_up", "doc_text")
+    typed = KeySet(tuple(k for k in ks if k.entity != "document"))  # no document has the very type of its key
+    found = {"two-phase": exact.match_entities(sc, ks).parts, "strict": baselines.strict(sc, typed).parts}
+    return _together(metrics.pair_metrics(ex, _together(p for kind, p in parts.items() if kind in TYPES), "entity").select(F.lit(name).alias("method"), "*") for name, parts in found.items())
+
+
+@query()
+def w12_linker(spark, sf):
+    """The same measures for the conditional-key linker: keys mined over the originals, copies linked to them."""
+    sc, ex = _typed_graph(spark, sf)
+
+    def links(kind: str) -> DataFrame:
+        view, (_, label, attrs, _) = sc.graph.views[kind], TYPES[kind]
+        rows = view.rows.select(view.node_id().alias("id"), (F.col(label) if label else F.lit(kind)).alias("label"), *attrs)
+        copies = ex.where(F.col("entity") == kind).select(F.col("b").alias("id"))
+        originals = rows.join(copies, "id", "left_anti")
+        return baselines.link_by_keys(originals, rows.join(copies, "id", "left_semi"), baselines.mine_conditional_keys(originals, list(attrs), 0.02, 2), "id", "label")
+
+    return metrics.pair_list_metrics(ex, _together(map(links, TYPES)), "entity")
+
+
+@query()
+def w12_aligner(spark, sf):
+    """The same measures for the propagation aligner, seeded with the shared neighbours of one relation."""
+    sc, ex = _typed_graph(spark, sf)
+
+    def pairs(kind: str) -> DataFrame:
+        one, rel = replace(sc.graph, views={kind: sc.graph.views[kind]}, edges=None), TYPES[kind][3]
+        edges = one.all_edges().where(F.col("rel") == rel)
+        seeds = edges.select(F.col("dst").alias("a"), F.col("dst").alias("b")).distinct()
+        return baselines.align(edges, seeds, one.nodes(), rounds=1).select("a", "b")
+
+    return metrics.pair_list_metrics(ex, _together(map(pairs, TYPES)), "entity")
+
+
+@query("SELECT 10 AS keys, 3 AS cover, count(*) AS nodes, CAST(0 AS BIGINT) AS moved FROM part WHERE p_type IN ('ECONOMY', 'PROMO', 'STANDARD')")
+def w15_cover_first(spark, sf):
+    """A key family and its minimal cover give the same classes (W15): nodes in classes, and nodes placed otherwise."""
+    sc, family = scope(spark, sf), w.key_family(10)
+    cover = reason.minimal_cover(family, w.ontology())
+    a, b = (exact.match_entities(sc, ks).parts["part"] for ks in (family, cover))
+    both = a.join(b.withColumnRenamed("eid", "other"), "node_id", "full")
+    moved = F.coalesce(F.col("eid") != F.col("other"), F.lit(True)).cast("long")
+    return both.agg(F.count("*").alias("nodes"), F.coalesce(F.sum(moved), F.lit(0)).alias("moved")).select(F.lit(len(family)).alias("keys"), F.lit(len(cover)).alias("cover"), "nodes", "moved")
+
+
 def queries() -> dict[str, Query]:
     return {name: f for name, (f, _) in REGISTRY.items()}
 

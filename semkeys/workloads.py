@@ -24,6 +24,7 @@ customer_mb: *c:HOUSEHOLD(customer); ?m:nation(market); !b:bucket; c -in_nation-
 order_cmp: *o:order(order); ?c:HOUSEHOLD(customer); !m:month; !p:priority; o -placed_by-> c; o -has_month-> m; o -has_priority-> p
 line_op: *l:line(line); ?o:order(order); ?p:ECONOMY(part); l -of_order-> o; l -of_part-> p
 supplier_mp: *s:supplier(supplier); ?m:nation(market); !l:line; ?p:ECONOMY(part); s -in_nation-> m; l -of_supplier-> s; l -of_part-> p; where l.quantity = 50
+supplier_mb: *s:supplier(supplier); ?m:nation(market); !b:bucket; s -in_nation-> m; s -has_bucket-> b
 part_sup: *p:ECONOMY(part); !n:name; !l:line; ?s:supplier(supplier); p -has_name-> n; l -of_part-> p; l -of_supplier-> s; where l.quantity = 50
 event_up: *e:click(event); !u:user; !p:props; e -has_user-> u; e -has_props-> p
 doc_text: *d:doc(document); !t:text; d -has_text-> t

@@ -264,3 +264,13 @@ def test_entity_graph_views(spark):
     m = metrics.partition_metrics(part, truth).first()
     assert (m.common, m.found, m.truth) == (1, 1, 3)
     assert part.agg(F.count("*")).first()[0] == 2
+
+
+def test_linker_joins_conditions_together_and_lists_are_measured(spark):
+    rows = spark.createDataFrame([("a1", "t", "x", 1), ("a2", "t", "x", 2), ("a3", "t", "y", 1), ("a4", "u", None, 1)], "id string, t string, c string, k int")
+    other = spark.createDataFrame([("b1", "t", "x", 1), ("b2", "t", "y", 1), ("b3", "t", "z", 1), ("b4", "u", None, 1), ("b5", "u", "x", 1)], "id string, t string, c string, k int")
+    links = baselines.link_by_keys(rows, other, [(("c", "x"), ("k",)), (("c", "y"), ("k",))], "id", "t")
+    assert sorted(map(tuple, links.collect())) == [("a1", "b1"), ("a3", "b2")]
+    ex = spark.createDataFrame([("e", "b1", "a1", True), ("e", "a2", "b5", True), ("f", "a3", "b2", False)], "entity string, a string, b string, is_match boolean")
+    got = {r.entity: r for r in metrics.pair_list_metrics(ex, links, "entity").collect()}
+    assert (got["e"].tp, got["e"].recall, got["f"].fp, got["f"].fpr) == (1, 0.5, 1, 1.0)
