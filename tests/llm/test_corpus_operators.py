@@ -145,6 +145,29 @@ def test_licences(spark, rng):
     assert twice.count() == 2 and licences.scan(docs.limit(0), model).count() == 0
 
 
+def test_wrapped_licences(spark, rng):
+    plain = [words(rng, 20) + " the of this work is a use" for _ in range(300)]
+    notices = [
+        ("mit", "", "Permission is hereby granted, free of charge, to any person obtaining a copy\nof this software and associated documentation files (the \"Software\"), to deal"),
+        ("gpl", " * ", "This program is free software: you can redistribute it and/or modify\nit under the terms of the GNU General Public License as published by\nthe Free Software Foundation, either version 3 of the License, or"),
+        ("bsd", "// ", "Redistribution and use in source and binary forms, with or without\nmodification, are permitted provided that the following conditions\nare met:"),
+        ("agpl", "dnl ", "This program is free software: you can redistribute it and/or modify\nit under the terms of the GNU Affero General Public License as published\nby the Free Software Foundation, either version 3"),
+        ("isc", "# ", "Permission to use, copy, modify, and/or distribute this software for any\npurpose with or without fee is hereby granted, provided that the above\ncopyright notice and this permission notice appear in all copies."),
+        ("epl", "", "This program and the accompanying materials\nare made available under the terms of the Eclipse Public License 2.0\nwhich is available at https://www.eclipse.org/legal/epl-2.0/"),
+        ("cc0", "", "To the extent possible under law, the author has waived all\ncopyright and related or neighboring rights to this\nwork."),
+        ("unlicense", "; ", "This is free and unencumbered software\nreleased into the public domain."),
+        ("mit", "", "\n".join("Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files".split())),
+    ]
+    texts = ["\n".join([plain[2 * i], "", *(mark + p for p in n.split("\n")), plain[2 * i + 1]]) for i, (_, mark, n) in enumerate(notices)]
+    twice = notices[0][2] + "\n\n" + notices[0][2]
+    docs = docs_of(spark, [*texts, twice, "Permission is hereby granted, free of charge, to any person obtaining a copy\nof a book", *plain])
+    model = licences.fit(licences.negatives_of(docs.where("doc_id > 10"), 200))
+    got = sorted((r.doc_id, r.paragraph, r.family) for r in licences.scan(docs, model).where("confirmed").collect())
+    assert got == [*((i, 2, f) for i, (f, _, _) in enumerate(notices)), (9, 0, "mit"), (9, 3, "mit")]
+    same = licences.scan(docs_of(spark, [texts[0]] * 2, [1, 1]), model).where("confirmed")
+    assert same.count() == 2
+
+
 # 6 -------------------------------------------------------------------------------------------------
 def fill(sizes, weights, total, cap):
     target, free = dict.fromkeys(sizes, 0.0), set(sizes)
