@@ -135,27 +135,49 @@ def link_by_keys(left: DataFrame, right: DataFrame, keys: list, id_col: str, lab
     return out.where("a <> b").distinct() if out is not None else left.sparkSession.createDataFrame([], "a string, b string")
 
 
-def pair_graph(edges: DataFrame, seeds: DataFrame, cap: int = 1000) -> DataFrame:
+def _both_ways(edges: DataFrame) -> DataFrame:
+    return edges.select("src", "dst", "rel").unionByName(edges.select(F.col("dst").alias("src"), F.col("src").alias("dst"), F.concat(F.lit("~"), "rel").alias("rel"))).distinct()
+
+
+def pair_graph(edges: DataFrame, seeds: DataFrame) -> DataFrame:
     """Edges between pair nodes: from a pair (a, b) to the pairs that the same relation leads to.
 
-    Only pairs next to a seed are made. A node with more than ``cap`` neighbours by one relation says
-    nothing about identity and is passed over; that is part of the method.
+    Only pairs next to a seed are made, but of those all: the square of a node's neighbours.
     """
-    both = edges.select("src", "dst", "rel").unionByName(edges.select(F.col("dst").alias("src"), F.col("src").alias("dst"), F.concat(F.lit("~"), "rel").alias("rel")))
-    degree = both.groupBy("src", "rel").agg(F.count("*").alias("n")).where(F.col("n") <= cap).select("src", "rel")
-    usable = both.join(degree, ["src", "rel"], "left_semi")
-    a = usable.select(F.col("src").alias("a"), F.col("dst").alias("a2"), "rel")
-    b = usable.select(F.col("src").alias("b"), F.col("dst").alias("b2"), "rel")
+    both = _both_ways(edges)
+    a = both.select(F.col("src").alias("a"), F.col("dst").alias("a2"), "rel")
+    b = both.select(F.col("src").alias("b"), F.col("dst").alias("b2"), "rel")
     return seeds.select("a", "b").join(a, "a").join(b, ["b", "rel"]).where("a2 <= b2").select(F.concat_ws("~", "a", "b").alias("src"), F.concat_ws("~", "a2", "b2").alias("dst"), "a2", "b2").distinct()
 
 
-def personalized_pagerank(edges: DataFrame, seeds: DataFrame, damping: float = 0.85, rounds: int = 10, eps: float | None = None) -> DataFrame:
+def pair_counts(near: DataFrame, seeds: DataFrame) -> DataFrame:
+    """Outgoing edges of every seed in the pair graph, counted without making its pairs: src, out.
+
+    ``near`` has ``src, dst, rel`` in both directions. Neighbours of a node with the same set of relations are one group; pairs of groups that share a
+    relation are counted, by a formula where both nodes of the seed are one, else by a running count.
+    """
+    near = cut(near.groupBy("src", "dst").agg(F.array_sort(F.collect_set("rel")).alias("rels")), "near")
+    sizes = near.groupBy("src", "rels").agg(F.count("*").alias("n"))
+    side = lambda df, s: df.select(F.col("src").alias(s), *[F.col(c).alias(f"{c}_{s}") for c in df.columns if c != "src"])
+    shared, key = F.arrays_overlap("rels_a", "rels_b"), F.concat_ws("~", "a", "b").alias("src")
+    pair = seeds.select("a", "b").distinct()
+    ways = pair.join(side(sizes, "a"), "a").join(side(sizes, "b"), "b").where(shared)
+    one = ways.where("a = b").select(key, F.expr("CASE WHEN rels_a = rels_b THEN n_a * (n_a + 1) ELSE n_a * n_b END").alias("twice"))
+    other = ways.where("a <> b").select("a", "b", "rels_a", "rels_b")
+    first = other.join(side(near, "a"), ["a", "rels_a"]).select("a", "b", "rels_a", "rels_b", F.col("dst_a").alias("x"), F.lit(0).alias("second"))
+    second = other.join(side(near, "b"), ["b", "rels_b"]).select("a", "b", "rels_a", "rels_b", F.col("dst_b").alias("x"), F.lit(1).alias("second"))
+    before = F.sum(1 - F.col("second")).over(Window.partitionBy("a", "b", "rels_a", "rels_b").orderBy("x", "second").rowsBetween(Window.unboundedPreceding, Window.currentRow))
+    run = first.unionByName(second).withColumn("before", before).where("second = 1").select(key, (2 * F.col("before")).alias("twice"))
+    return one.unionByName(run).groupBy("src").agg((F.sum("twice") / 2).alias("out")).where("out > 0")
+
+
+def personalized_pagerank(edges: DataFrame, seeds: DataFrame, damping: float = 0.85, rounds: int = 10, eps: float | None = None, out: DataFrame | None = None) -> DataFrame:
     """Rank of every node of ``src, dst`` with restarts at ``node_id`` seeds: node_id, rank.
 
     A node without outgoing edges passes nothing on. Every round is a join and a sum; its result is a
-    written table.
+    written table. ``out`` gives the outgoing edges of nodes (src, out) where ``edges`` are a part of them.
     """
-    out = edges.groupBy("src").agg(F.count("*").alias("out"))
+    out = out if out is not None else edges.groupBy("src").agg(F.count("*").alias("out"))
     links = cut(edges.join(out, "src").select("src", "dst", "out"), "links")
     total = seeds.count()
     restart = cut(seeds.select("node_id", F.lit(1.0 / max(total, 1)).alias("r")), "restart")
@@ -169,17 +191,47 @@ def personalized_pagerank(edges: DataFrame, seeds: DataFrame, damping: float = 0
     return rank
 
 
-def align(edges: DataFrame, seeds: DataFrame, values: DataFrame, similarity: float = 0.85, rounds: int = 5) -> DataFrame:
+def align(edges: DataFrame, seeds: DataFrame, values: DataFrame, similarity: float = 0.85, rounds: int = 5, damping: float = 0.85) -> DataFrame:
     """Propagation aligner: pairs reached from seeds, ranked, blended with equality of values, mutual best kept.
 
-    ``values`` has ``node_id, label, val``. Returns a, b, score.
+    ``values`` has ``node_id, label, val``. Returns a, b, score. Only seeds pass rank on, so ranks of all
+    pairs follow from those of seeds. A pair of unequal values scores one half at most: for ``similarity``
+    above that it is neither accepted nor ahead of an accepted one, and only pairs of one label and value
+    are made, by a join on both. Other pairs count through ``pair_counts`` and, for the greatest rank of a
+    label, as groups of nodes with the same label and neighbours.
     """
-    graph = cut(pair_graph(edges, seeds), "pair-graph")
-    ranks = personalized_pagerank(graph.select("src", "dst"), seeds.select(F.concat_ws("~", "a", "b").alias("node_id")), rounds=rounds)
-    pairs = graph.where("a2 < b2").select("dst", "a2", "b2").distinct().join(ranks, F.col("dst") == F.col("node_id"))
-    v = lambda s: values.select(F.col("node_id").alias(f"{s}2"), F.col("label").alias(f"l_{s}"), F.col("val").alias(f"v_{s}"))
-    known = pairs.join(v("a"), "a2").join(v("b"), "b2").where("l_a = l_b")
-    top = known.groupBy("l_a").agg(F.max("rank").alias("top"))
-    scored = known.join(top, "l_a").select(F.col("a2").alias("a"), F.col("b2").alias("b"), (0.5 * F.col("rank") / F.col("top") + 0.5 * (F.col("v_a") == F.col("v_b")).cast("double")).alias("score"))
+    if similarity <= 0.5:
+        raise ValueError("pairs of unequal values could be accepted")
+    pair = lambda a, b: F.concat_ws("~", a, b)
+    start = cut(seeds.select("a", "b").distinct(), "seeds")
+    ends = start.select(F.col("a").alias("src")).unionByName(start.select(F.col("b").alias("src"))).distinct()
+    near = cut(_both_ways(edges).join(ends, "src", "left_semi"), "near")
+    out = cut(pair_counts(near, start), "out")
+    side = lambda s, df=near: df.select(F.col("src").alias(s), F.col("dst").alias(f"{s}2"), "rel", *[F.col(c).alias(f"{c}_{s}") for c in df.columns if c not in ("src", "dst", "rel")])
+    again = start.select(F.col("a").alias("a2"), F.col("b").alias("b2"))
+    inner = start.join(side("a"), "a").join(again, "a2").join(side("b"), ["b", "rel", "b2"]).where("a2 <= b2").select(pair("a", "b").alias("src"), pair("a2", "b2").alias("dst")).distinct()
+    nodes = start.select(pair("a", "b").alias("node_id"))
+    ranks = personalized_pagerank(inner, nodes, damping, rounds - 1, out=out)
+    share = cut(ranks.join(out, F.col("node_id") == F.col("src")).select("src", (damping * F.col("rank") / F.col("out")).alias("flow")), "flow")
+    restart = nodes.select("node_id", F.lit((1 - damping) / max(nodes.count(), 1)).alias("r"))
+
+    def ranked(reached: DataFrame, *keys: str) -> DataFrame:
+        """Last round over ``src, a2, b2``: rank of every pair."""
+        flow = reached.join(share, "src").groupBy("a2", "b2", *keys).agg(F.sum("flow").alias("in"))
+        return flow.join(restart, pair("a2", "b2") == F.col("node_id"), "left").select("a2", "b2", *keys, (F.col("in") + F.coalesce("r", F.lit(0.0))).alias("rank"))
+
+    valued = cut(near.join(values.select(F.col("node_id").alias("dst"), "label", "val"), "dst").where("label is not null"), "valued")
+    left, right = side("a", valued).withColumnRenamed("label_a", "label").withColumnRenamed("val_a", "val"), side("b", valued).withColumnRenamed("label_b", "label").withColumnRenamed("val_b", "val")
+    same = start.join(left, "a").join(right, ["b", "rel", "label", "val"]).where("a2 < b2").select(pair("a", "b").alias("src"), "a2", "b2", "label").distinct()
+    known = ranked(same, "label")
+    restarts = start.select(F.col("a").alias("dst")).unionByName(start.select(F.col("b").alias("dst"))).distinct().withColumn("own", F.col("dst"))  # a seed's rank is its own
+    alike = valued.groupBy("dst", "label").agg(F.array_sort(F.collect_set(F.struct("src", "rel"))).alias("by")).join(restarts, "dst", "left")
+    groups = cut(alike.groupBy("label", "by", "own").agg(F.min("dst").alias("low"), F.max("dst").alias("high")), "alike")
+    member = groups.select("label", "low", "high", F.explode("by").alias("e")).select(F.col("e.src").alias("src"), F.col("low").alias("dst"), F.col("e.rel").alias("rel"), "label", "high")
+    first = side("a", member).withColumnRenamed("label_a", "label").drop("high_a")
+    second = side("b", member).withColumnRenamed("label_b", "label")
+    most = start.join(first, "a").join(second, ["b", "rel", "label"]).where("a2 < high_b").select(pair("a", "b").alias("src"), "a2", "b2", "label").distinct()
+    top = ranked(most, "label").groupBy("label").agg(F.max("rank").alias("top"))
+    scored = known.join(top, "label").select(F.col("a2").alias("a"), F.col("b2").alias("b"), (0.5 * F.col("rank") / F.col("top") + 0.5).alias("score"))
     best = lambda s: F.row_number().over(Window.partitionBy(s).orderBy(F.desc("score"), "a", "b"))
     return scored.withColumn("ra", best("a")).withColumn("rb", best("b")).where((F.col("ra") == 1) & (F.col("rb") == 1) & (F.col("score") >= similarity)).select("a", "b", "score")

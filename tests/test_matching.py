@@ -238,6 +238,43 @@ def test_pair_guard_and_pagerank(spark):
     assert rank["a"] == pytest.approx(0.15 / (1 - 0.85**2), abs=1e-3) and rank["b"] == pytest.approx(0.85 * rank["a"], abs=1e-3)
 
 
+def _align_brute(edges, seeds, values, similarity, rounds):
+    near = {(s, d, r) for s, d, r in edges} | {(d, s, "~" + r) for s, d, r in edges}
+    graph = {(s, (x, y)) for s in seeds for a, x, r in near if a == s[0] for b, y, q in near if b == s[1] and r == q and x <= y}
+    out = {s: sum(1 for t, _ in graph if t == s) for s in seeds}
+    restart = dict.fromkeys(seeds, 1 / len(seeds))
+    rank = dict(restart)
+    for _ in range(rounds):
+        new = {s: 0.15 * v for s, v in restart.items()}
+        for s, d in graph:
+            new[d] = new.get(d, 0) + 0.85 * rank.get(s, 0) / out[s]
+        rank = new
+    pairs = {d for _, d in graph if d[0] < d[1] and all(x in values for x in d) and values[d[0]][0] == values[d[1]][0]}
+    top = {}
+    for d in pairs:
+        top[values[d[0]][0]] = max(top.get(values[d[0]][0], 0), rank[d])
+    score = {d: 0.5 * rank[d] / top[values[d[0]][0]] + 0.5 * (values[d[0]][1] == values[d[1]][1]) for d in pairs if None not in (values[d[0]][1], values[d[1]][1])}
+    best = lambda k, x: min((-round(v, 9), d) for d, v in score.items() if d[k] == x)[1]
+    return {(d, round(v, 6)) for d, v in score.items() if v >= similarity and best(0, d[0]) == d and best(1, d[1]) == d}
+
+
+def test_aligner_is_whole(spark):
+    def run(edges, seeds, values, rounds):
+        e, s = spark.createDataFrame(edges, "src string, dst string, rel string"), spark.createDataFrame(seeds, "a string, b string")
+        v = spark.createDataFrame([(k, *lv) for k, lv in values.items()], "node_id string, label string, val string")
+        return {((r.a, r.b), round(r.score, 6)) for r in baselines.align(e, s, v, 0.7, rounds=rounds).collect()}
+
+    rng = random.Random(4)
+    edges = sorted({(f"x{rng.randrange(14)}", f"h{rng.randrange(4)}", rng.choice("pq")) for _ in range(30)} | {("h0", "h1", "p"), ("h1", "h2", "p")})
+    seeds = [("h0", "h0"), ("h1", "h1"), ("h0", "h1"), ("h2", "h2")]
+    values = {f"x{i}": (rng.choice("LM"), rng.choice(["u", "v", "w", None])) for i in range(14)}
+    want = _align_brute(edges, seeds, values, 0.7, 3)
+    assert want and run(edges, seeds, values, 3) == want
+    hub = [(f"y{i:04d}", "h", "p") for i in range(4000)]
+    got = run(hub, [("h", "h")], {s: ("L", f"v{i % 3999}") for i, (s, _, _) in enumerate(hub)}, 1)
+    assert got == {(("y0000", "y3999"), 1.0)}
+
+
 def test_injection_mining_and_measures(spark):
     sc = Scope(from_tables(spark, SF2), w.ontology(normalize="max"), alpha=3, alpha_unit="hops")
     g, ex = learning.injected_graph(spark, sc.graph, sc.ontology, {"part": "part", "customer": "customer"})
