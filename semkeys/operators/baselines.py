@@ -12,25 +12,26 @@ from pyspark.sql import functions as F
 from semkeys.operators.budget import BudgetReport, BudgetSearch, match_within
 from semkeys.operators.chase import merge
 from semkeys.operators.entities import EntityGraph, changed, close
-from semkeys.operators.match import Scope, bisimilar_pairs, find_matches, recursive_costs, signatures
+from semkeys.operators.match import Scope, bisimilar_pairs, find_matches, recursive_costs, signature_columns, signatures
 from semkeys.plans.depgraph import build_dependency
 from semkeys.plans.keys import KeySet, SemanticKey
 from semkeys.plans.ontology import Ontology
 from semkeys.plans.scratch import cut
 
-PAIR_GUARD = 50_000_000
-
 
 @dataclass
 class PairStats:
+    """``compared``: pairs of centres that agreement is decided for; ``joined``: rows that the join on signatures makes for it."""
+
     compared: int = 0
+    joined: int = 0
     agreed: int = 0
 
 
-def pairwise(sc: Scope, keys: KeySet, stats: PairStats | None = None, guard: int = PAIR_GUARD) -> EntityGraph:
+def pairwise(sc: Scope, keys: KeySet, stats: PairStats | None = None, guard: int | None = None) -> EntityGraph:
     """Bottom-up matching that lists every pair of agreeing matches; no pruning and no blocks.
 
-    ``guard`` bounds the pairs that may be listed; beyond it the method is refused, as it is quadratic.
+    A ``guard``, none by default, refuses keys with more pairs of centres than it.
     """
     dag = build_dependency(keys)
     costs = recursive_costs(sc, keys) if any(k.variables for k in keys) else {}
@@ -50,15 +51,16 @@ def pairwise(sc: Scope, keys: KeySet, stats: PairStats | None = None, guard: int
     return eg
 
 
-def pair_edges(sc: Scope, key: SemanticKey, eg: EntityGraph, costs=None, stats: PairStats | None = None, prune: bool = False, guard: int = PAIR_GUARD) -> DataFrame:
-    """All agreeing pairs of centres of one key, counted and checked against the guard first."""
+def pair_edges(sc: Scope, key: SemanticKey, eg: EntityGraph, costs=None, stats: PairStats | None = None, prune: bool = False, guard: int | None = None) -> DataFrame:
+    """All agreeing pairs of centres of one key, counted; checked against the guard first if there is one."""
     sigs = cut(signatures(find_matches(sc, key, costs), key, eg.parts), "pairs")
     centers = sigs.select("center").distinct().count()
-    if centers * (centers - 1) // 2 > guard:
+    if guard is not None and centers * (centers - 1) // 2 > guard:
         raise ValueError(f"{key.key_id}: {centers} centres make more pairs than {guard}")
     pairs = cut(bisimilar_pairs(sigs, key), "pairs")
     if isinstance(stats, PairStats):
         stats.compared += centers * (centers - 1) // 2
+        stats.joined += int(sigs.groupBy(*signature_columns(key)).agg(F.count("*").alias("n")).agg(F.coalesce(F.sum(F.col("n") * F.col("n")), F.lit(0))).first()[0])
         stats.agreed += pairs.count()
     return pairs
 

@@ -275,6 +275,13 @@ def test_aligner_is_whole(spark):
     assert got == {(("y0000", "y3999"), 1.0)}
 
 
+def test_pairwise_takes_more_than_ten_thousand_centres(spark):
+    sc = Scope(from_tables(spark, "/root/testdata/sf0.1"), w.ontology())
+    stats = baselines.PairStats()
+    pairs = baselines.pair_edges(sc, w.KEYS["event_up"], EntityGraph(), stats=stats)
+    assert stats.compared > 50_000_000 and stats.agreed == pairs.count() <= stats.joined
+
+
 def test_injection_mining_and_measures(spark):
     sc = Scope(from_tables(spark, SF2), w.ontology(normalize="max"), alpha=3, alpha_unit="hops")
     g, ex = learning.injected_graph(spark, sc.graph, sc.ontology, {"part": "part", "customer": "customer"})
