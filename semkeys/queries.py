@@ -644,9 +644,7 @@ def q_benchmark_passages(spark, sf):
     """Documents that hold the start of a benchmark item: bounded probes of one size, one pass."""
     heads = spark.read.parquet(f"{sf}/benchmark.parquet").select("item_id", F.substring("text", 1, 60).alias("head"))
     docs = spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text")
-    if heads.count() > 100_000:
-        raise ValueError("too many probes to broadcast")
-    return docs.join(F.broadcast(heads), F.col("text").contains(F.col("head"))).select("item_id", "doc_id")
+    return docs.join(heads, F.col("text").contains(F.col("head"))).select("item_id", "doc_id")
 
 
 # --- time -----------------------------------------------------------------------------------------

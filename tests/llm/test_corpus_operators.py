@@ -380,3 +380,11 @@ def test_nearest(spark):
 def test_nearest_of_nothing(spark, tmp_path):
     spark.createDataFrame([(1, None)], "vec_id long, embedding array<float>").write.parquet(f"{tmp_path}/embeddings.parquet")
     assert ann.op10_nearest(spark, str(tmp_path)).count() == 0
+
+
+def test_benchmark_passages_take_many_items(spark, tmp_path):
+    from semkeys import queries
+
+    spark.range(100_001).select(F.col("id").alias("item_id"), F.format_string("item number %d.", "id").alias("text")).write.parquet(f"{tmp_path}/benchmark.parquet")
+    docs_of(spark, ["x item number 100000. y", "none"]).write.parquet(f"{tmp_path}/documents.parquet")
+    assert [tuple(r) for r in queries.q_benchmark_passages(spark, str(tmp_path)).collect()] == [(100_000, 0)]
