@@ -1,7 +1,8 @@
 """Scratch tables in the folder that driver and executors share.
 
 Iterative plans cut their lineage by writing a Parquet table and reading it back. The folder comes
-from ``spark.checkpoint.dir``; only where the session names none (tests, a laptop) is a local one made.
+from ``spark.checkpoint.dir``; only where the session names none and runs on one machine (tests, a laptop)
+is a local one made.
 """
 
 from __future__ import annotations
@@ -9,10 +10,14 @@ from __future__ import annotations
 import gc
 import tempfile
 import uuid
+from collections.abc import Iterator
+from contextlib import contextmanager
+from contextvars import ContextVar
 
 from pyspark.sql import DataFrame, SparkSession
 
 _own: dict[str, str] = {}
+_inside: ContextVar[list[str] | None] = ContextVar("_inside", default=None)
 
 
 def shared_root(spark: SparkSession) -> str:
@@ -23,6 +28,8 @@ def shared_root(spark: SparkSession) -> str:
     set_at_runtime = spark.sparkContext._jsc.sc().getCheckpointDir()
     if set_at_runtime.isDefined():
         return set_at_runtime.get().rstrip("/")
+    if not spark.sparkContext.master.startswith("local[") and spark.sparkContext.master != "local":
+        raise RuntimeError("name a folder that all executors share in spark.checkpoint.dir")
     app = spark.sparkContext.applicationId
     if app not in _own:
         _own[app] = "file://" + tempfile.mkdtemp(prefix="semkeys-")
@@ -34,9 +41,23 @@ def new_path(spark: SparkSession, tag: str) -> str:
     """A fresh folder URI below the shared root, deleted when the driver's JVM ends."""
     path = f"{shared_root(spark)}/semkeys-{tag}-{uuid.uuid4().hex}"
     delete_on_exit(spark, path)
+    if (made := _inside.get()) is not None:
+        made.append(path)
     return path
 
 
+@contextmanager
+def released(spark: SparkSession) -> Iterator[None]:
+    """Delete at the end all scratch folders that are made inside; what is to stay gets its path before."""
+    made: list[str] = []
+    token = _inside.set(made)
+    try:
+        yield
+    finally:
+        _inside.reset(token)
+        release(spark, *made)
+
+
 def _fs(spark: SparkSession, path: str):
     jvm = spark.sparkContext._jvm
     p = jvm.org.apache.hadoop.fs.Path(path)
@@ -68,6 +89,7 @@ def cut(df: DataFrame, tag: str = "cut") -> DataFrame:
 
 
 def free_shuffles(spark: SparkSession) -> None:
-    """Let Spark drop the shuffle files of frames that nothing refers to any more."""
+    """Let Spark drop the shuffle files of frames that nothing refers to any more: it does so when the driver collects garbage,
+    which a driver with little to do may leave until the disks of the executors are full."""
     gc.collect()
     spark.sparkContext._jvm.System.gc()
