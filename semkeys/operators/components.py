@@ -16,10 +16,10 @@ def _large_star(edges: DataFrame, total: int) -> DataFrame:
     return spread_join(edges, least, "b", "a", total).select("a", F.col("m").alias("b")).distinct()
 
 
-def _small_star(edges: DataFrame, total: int) -> DataFrame:
+def _small_star(edges: DataFrame) -> DataFrame:
     """Hang a node and its smaller neighbours on the least of them."""
     least = edges.groupBy("a").agg(F.min("b").alias("m"))
-    moved = spread_join(edges, least, "a", "b", total).select(F.col("b").alias("a"), F.col("m").alias("b")).where("a <> b")
+    moved = edges.join(least, "a").select(F.col("b").alias("a"), F.col("m").alias("b")).where("a <> b")
     return moved.unionByName(least.select("a", F.col("m").alias("b"))).distinct()
 
 
@@ -29,7 +29,7 @@ def components(edges: DataFrame, max_rounds: int = 100) -> DataFrame:
     ``edges`` has columns ``a`` and ``b`` of one orderable type; direction, repeats, self loops and
     nulls do not matter (a row with a null end is ignored). Returns ``id, root`` for every node that
     appears in an edge between different nodes. Each round is two joins whose sides are pre-aggregated
-    before the shuffle and whose hubs are salted; a round's edges are written to the shared folder, so
+    before the shuffle; the neighbours of a hub are salted, and all that have met at it by then are one edge. A round's edges are written to the shared folder, so
     nothing grows with the number of rounds and a lost executor costs one round at most. Only a row
     count and a checksum come to the driver.
     """
@@ -42,9 +42,9 @@ def components(edges: DataFrame, max_rounds: int = 100) -> DataFrame:
         if mark == seen or not mark["n"]:
             break
         seen = mark
-        half, then = new_path(spark, "components"), new_path(spark, "components")
-        new = save(_small_star(save(_large_star(now, mark["n"]), half), mark["n"]), then)
-        release(spark, path, half)
+        then = new_path(spark, "components")
+        new = save(_small_star(_large_star(now, mark["n"])), then)
+        release(spark, path)
         path, now = then, new
     else:
         raise RuntimeError("components did not settle")

@@ -16,6 +16,9 @@ from contextvars import ContextVar
 
 from pyspark.sql import DataFrame, SparkSession
 
+#: Scratch tables have no success mark, and on a mounted folder no checksum files: for each Hadoop would start a process.
+PLAIN = {"mapreduce.fileoutputcommitter.marksuccessfuljobs": "false", "fs.file.impl": "org.apache.hadoop.fs.RawLocalFileSystem", "fs.file.impl.disable.cache": "true"}
+
 _own: dict[str, str] = {}
 _inside: ContextVar[list[str] | None] = ContextVar("_inside", default=None)
 
@@ -79,7 +82,7 @@ def release(spark: SparkSession, *paths: str) -> None:
 
 def save(df: DataFrame, path: str) -> DataFrame:
     """Write ``df`` as Parquet to ``path`` and return a frame that reads it back."""
-    df.write.mode("overwrite").parquet(path)
+    df.write.mode("overwrite").options(**PLAIN).parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
