@@ -2,7 +2,12 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable, Iterator
+from contextlib import contextmanager
+
+import pyarrow as pa
 from pyarrow import fs as pafs
+from pyspark.sql import DataFrame, SparkSession
 
 
 def open_fs(uri: str) -> tuple[pafs.FileSystem, str]:
@@ -14,11 +19,37 @@ def open_fs(uri: str) -> tuple[pafs.FileSystem, str]:
     return pafs.FileSystem.from_uri(uri)
 
 
-BATCH_ROWS = 1000
+BATCH = {"spark.sql.execution.arrow.maxRecordsPerBatch": 1000, "spark.sql.execution.arrow.maxBytesPerBatch": 8 << 20}
+
+
+@contextmanager
+def small_batches(spark: SparkSession) -> Iterator[None]:
+    """While jobs run inside, at most 1,000 rows and about 8 MB of text go to a Python worker at once; the session's settings come back after."""
+    before = {name: spark.conf.get(name) for name in BATCH}
+    for name, most in BATCH.items():
+        spark.conf.set(name, str(most))
+    try:
+        yield
+    finally:
+        for name, value in before.items():
+            spark.conf.set(name, value)
+
+
+def keep_rows(docs: DataFrame, test: Callable[[list[str | None]], list[bool]], column: str = "text", at_once: int = 256) -> DataFrame:
+    """The rows of ``docs`` whose ``column`` passes, in the same columns. Batches go through Arrow; ``test`` sees ``at_once`` texts."""
+    at = docs.columns.index(column)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for whole in batches:
+            for i in range(0, whole.num_rows, at_once):
+                part = whole.slice(i, at_once)
+                good = pa.array(test(part.column(at).cast(pa.string()).to_pylist()), pa.bool_())
+                if good.true_count:
+                    yield part.filter(good)
+
+    return docs.mapInArrow(run, docs.schema)
 
 
-def bound_batches(spark) -> None:
-    """At most ``BATCH_ROWS`` rows of text go to a Python worker at once; a smaller setting of the session stays."""
-    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
-    if not 0 < int(spark.conf.get(name)) <= BATCH_ROWS:
-        spark.conf.set(name, str(BATCH_ROWS))
+def bound_batches(spark: SparkSession) -> None:
+    """At most 1,000 rows of text go to a Python worker at once."""
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "1000")

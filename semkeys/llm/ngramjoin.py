@@ -1,46 +1,55 @@
 """Exact Jaccard self-join of documents on word n-grams, with skipping by set relations.
 
-Every document is the set of its distinct k-word shingles. Three relations between sets save work and
-lose nothing:
+Every document is the set of its distinct k-word shingles. Relations between sets save work and lose
+nothing:
 
 * *Equal sets* (copies) are one set: documents are grouped by a 128-bit fingerprint first.
-* *Position blocks.* All shingles follow one global order, rarest first: a shingle's rank is bounded by
-  the count of its rarest word, over a fixed-size table of counts of all words. Two sets can only link
-  if they share a shingle in the leading block of each, so only leading blocks enter the inverted
-  lists, lists of one set are dropped, and inside a list entries are skipped by size, by position (what
-  follows a position must still suffice) and by a 512-bit parity sketch whose distance bounds the
-  difference from below.
-* *Answers from a similar set.* In each list every set is first compared with the list's first and
-  last member only. Sets that link to one of these take over its component, and pairs inside one
-  component need no comparison; only pairs of a list that are still in different components are
-  compared. So a group of n near copies costs about n comparisons a list, not n squared.
-
-Links are verified on whole sets. Results are exact for every pair that decides a component.
+* *Leading blocks.* All shingles follow one global order, rarest first: a shingle's rank is bounded by the
+  count of its rarest word and by its own count, over two fixed-size tables of counts of the whole
+  corpus. Two sets can only link if they share a shingle in the leading block of each, so only leading
+  blocks enter the inverted lists. A passage that many documents share ranks last and enters few.
+* *Answers of a similar set.* In each list every set is first compared with the list's first and last
+  member. A set that links takes over that member's component, and pairs inside one component need no
+  comparison: a group of n near copies costs about n comparisons a list, not n squared. The set also hangs
+  on such a *leader* with its exact distance to it.
+* *Blocks by position.* Lists that still hold several components are joined block by block: the entries of one
+  band of sizes are a block for positions in the short leading block of their sets and another for those behind
+  it, and an entry visits only blocks whose sizes and positions (what follows must still suffice) leave room for a link. A 512-bit parity sketch, whose distance bounds the
+  difference from below, then drops most pairs. Long lists are cut into cells of ``CELL`` by ``CELL``
+  entries, each its own task's work.
+* *Derived answers.* What is left is first decided between leaders: two sets differ by the distance of
+  their leaders, give or take their own two distances. Pairs that this links or rules out are never compared.
+
+Links are verified on whole sets. Results are exact: pairs of different components are decided by a bound
+that cannot err or by their sets.
 
 Nulls and ties: a null or empty text, or one without words, has an empty set and links with nothing; a
 text of fewer words than k is one shingle of all its words. A null ``doc_id`` is returned with a null
-component and links with nothing. Rows that share a ``doc_id`` count as one document. Extra columns of
-the input are ignored.
+component and links with nothing. Rows that share a ``doc_id`` count as one document, which links by any
+of its texts. Extra columns of the input are ignored.
 """
 
 from __future__ import annotations
 
+import zlib
 from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from semkeys.llm.files import bound_batches
+from semkeys.llm.files import small_batches
 from semkeys.operators.components import components
-from semkeys.plans.scratch import cut, free_shuffles, new_path, release, save
+from semkeys.plans.scratch import cut, free_shuffles, new_path, released, save
+from semkeys.plans.skew import spread_join
 
-COUNT_BITS = 17
+WORD_BITS, SHINGLE_BITS = 17, 23
 SKETCH_BITS = 512
-CHUNK_BYTES = 1 << 19
-_MASK = (1 << 64) - 1
+CHUNK_BYTES = 1 << 18
+RUN = 1 << 14
+CELL = 1000
 
 
 def _mix(x: np.ndarray) -> np.ndarray:
@@ -73,25 +82,50 @@ class WordHasher:
             size *= 2
         return out
 
-    def words(self, texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
-        """Hashes of all words in order, and for each text where its words begin (one more at the end)."""
-        flat = np.frombuffer(b"\n".join([b"", *texts, b""]), np.uint8)
-        if len(flat) > len(self.up):
-            self.up, self.down = self._powers(self.base, len(flat)), self._powers(self.back, len(flat))
+    def _run(self, flat: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Hashes and starts of the words of bytes that begin and end with a blank."""
+        up, down = self.up, self.down
+        if len(flat) > len(up):  # one very long word
+            up, down = self._powers(self.base, len(flat)), self._powers(self.back, len(flat))
         gap = self.blank[flat]
         edge = np.flatnonzero(gap[1:] != gap[:-1]) + 1
         start, end = edge[::2], edge[1::2]
-        sums = np.cumsum(self.values[flat] * self.up[: len(flat)])
-        h = _mix((sums[end - 1] - sums[start - 1]) * self.down[start] + (end - start).astype(np.uint64))
+        sums = np.cumsum(self.values[flat] * up[: len(flat)])
+        return _mix((sums[end - 1] - sums[start - 1]) * down[start] + (end - start).astype(np.uint64)), start
+
+    def _pieces(self, text: bytes) -> Iterator[bytes]:
+        """A long text in pieces of about a chunk that end at blanks."""
+        at = 0
+        while at < len(text):
+            size = CHUNK_BYTES
+            while True:
+                piece = text[at : at + size]
+                if at + size >= len(text):
+                    break
+                last = np.flatnonzero(self.blank[np.frombuffer(piece, np.uint8)])
+                if len(last):
+                    piece = piece[: int(last[-1]) + 1]
+                    break
+                size *= 2
+            yield piece
+            at += len(piece)
+
+    def words(self, texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+        """Hashes of all words in order, and for each text where its words begin (one more at the end)."""
+        if len(texts) == 1 and len(texts[0]) > CHUNK_BYTES:
+            found = [self._run(np.frombuffer(b"\n" + p + b"\n", np.uint8))[0] for p in self._pieces(texts[0])]
+            h = np.concatenate(found)
+            return h, np.array([0, len(h)])
+        h, start = self._run(np.frombuffer(b"\n".join([b"", *texts, b""]), np.uint8))
         sizes = np.fromiter(map(len, texts), np.int64, len(texts))
         first = 1 + np.cumsum(sizes + 1) - sizes - 1
         return h, np.append(np.searchsorted(start, first), len(start))
 
 
 def _chunks(column: pa.Array, limit: int = CHUNK_BYTES) -> Iterator[tuple[int, list[bytes]]]:
-    """Runs of a string column of about ``limit`` bytes: where each starts, and its texts."""
+    """Runs of a string column of about ``limit`` bytes (a longer text alone): where each starts, and its texts."""
     at, held, part = 0, 0, []
-    texts = (t for k in range(0, len(column), 256) for t in column.slice(k, 256).cast(pa.binary()).to_pylist())
+    texts = (t for k in range(0, len(column), 64) for t in column.slice(k, 64).cast(pa.binary()).to_pylist())
     for i, t in enumerate(texts):
         t = t or b""
         if part and held + len(t) > limit:
@@ -103,65 +137,120 @@ def _chunks(column: pa.Array, limit: int = CHUNK_BYTES) -> Iterator[tuple[int, l
         yield at, part
 
 
-def word_counts(texts: DataFrame) -> np.ndarray:
-    """Occurrences of all words of all texts, in a table of ``2 ** COUNT_BITS`` buckets."""
+def shingle_hashes(h: np.ndarray, k: int) -> np.ndarray:
+    """Hash of every run of ``k`` words, across the ends of texts too."""
+    whole = np.zeros(max(0, len(h) - k + 1), np.uint64)
+    for i in range(k):
+        whole += h[i : i + len(whole)] * np.uint64(pow(0xD6E8FEB86659FD93, i + 1, 1 << 64))
+    return _mix(whole)
+
+
+def _levels(counts: np.ndarray) -> np.ndarray:
+    """Ranks of counts, four to a doubling, in seven bits."""
+    return np.minimum(127, np.floor(4 * np.log2(np.maximum(counts, 1)))).astype(np.uint8)
+
+
+def count_ranks(texts: DataFrame, k: int) -> tuple[np.ndarray, np.ndarray]:
+    """Ranks by occurrences of all words and of all shingles of all texts, in tables of fixed size.
+
+    A task adds up its own tables and sends them in compressed runs; runs of one place are summed as a
+    stream, so memory does not depend on the number of tasks.
+    """
+    split = (1 << WORD_BITS) // RUN
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        hasher, total = WordHasher(), np.zeros(1 << COUNT_BITS, np.int64)
+        hasher, words, shingles = WordHasher(), np.zeros(1 << WORD_BITS, np.int32), np.zeros(1 << SHINGLE_BITS, np.int32)
+        waiting: list[np.ndarray] = []
+        any_text = False
+
+        def settle() -> None:
+            if waiting:
+                at, n = np.unique(np.concatenate(waiting), return_counts=True)
+                shingles[at] += n.astype(np.int32)
+                waiting.clear()
+
         for batch in batches:
             for _, part in _chunks(batch.column(0)):
-                h, _ = hasher.words(part)
-                total += np.bincount((h >> np.uint64(64 - COUNT_BITS)).astype(np.int64), minlength=1 << COUNT_BITS)
-        used = np.flatnonzero(total)
-        for i in range(0, len(used), 1 << 16):
-            yield pa.RecordBatch.from_arrays([pa.array(used[i : i + (1 << 16)]), pa.array(total[used[i : i + (1 << 16)]])], names=["bucket", "n"])
-
-    sums = texts.mapInArrow(count, "bucket long, n long").groupBy("bucket").agg(F.sum("n").alias("n")).toArrow()
-    table = np.zeros(1 << COUNT_BITS, np.int64)
-    table[sums["bucket"].to_numpy()] = sums["n"].to_numpy()
-    return table
+                h, at = hasher.words(part)
+                any_text = any_text or len(h) > 0
+                words += np.bincount((h >> np.uint64(64 - WORD_BITS)).astype(np.int64), minlength=len(words)).astype(np.int32)
+                inside = np.ones(max(0, len(h) - k + 1), bool)
+                for end in at[1:-1]:
+                    inside[max(0, end - k + 1) : end] = False
+                waiting.append((shingle_hashes(h, k)[inside] >> np.uint64(64 - SHINGLE_BITS)).astype(np.int32))
+                if sum(map(len, waiting)) > 1 << 20:
+                    settle()
+        settle()
+        if any_text:
+            for place, run in enumerate([*words.reshape(-1, RUN), *shingles.reshape(-1, RUN)]):
+                if run.any():
+                    yield pa.RecordBatch.from_arrays([pa.array([place], pa.int32()), pa.array([zlib.compress(run.tobytes(), 1)], pa.binary())], names=["place", "run"])
+
+    def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, total = None, None
+        ready = lambda: pa.RecordBatch.from_arrays([pa.array([now], pa.int32()), pa.array([_levels(total).tobytes()], pa.binary())], names=["place", "ranks"])
+        for batch in batches:
+            for place, run in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
+                if place != now:
+                    if now is not None:
+                        yield ready()
+                    now, total = place, np.zeros(RUN, np.int64)
+                total += np.frombuffer(zlib.decompress(run.as_py()), np.int32)
+        if now is not None:
+            yield ready()
+
+    runs = texts.mapInArrow(count, "place int, run binary").repartition("place").sortWithinPartitions("place")
+    ranks = np.zeros((1 << WORD_BITS) + (1 << SHINGLE_BITS), np.uint8)
+    for r in runs.mapInArrow(add, "place int, ranks binary").collect():
+        ranks[r["place"] * RUN : (r["place"] + 1) * RUN] = np.frombuffer(r["ranks"], np.uint8)
+    return ranks[: split * RUN], ranks[split * RUN :]
 
 
 @dataclass
 class Shingler:
-    """Sorted shingle keys of texts: seven leading bits grow with the count of the rarest word."""
+    """Sorted shingle keys of texts: seven leading bits grow with the lesser of the counts of the shingle and of its rarest word."""
 
     k: int
-    rank: np.ndarray  # rank of each bucket of words
+    words: np.ndarray  # rank of each bucket of words
+    shingles: np.ndarray  # rank of each bucket of shingles
 
-    @classmethod
-    def over(cls, counts: np.ndarray, k: int) -> Shingler:
-        return cls(k, np.minimum(127, np.floor(4 * np.log2(np.maximum(counts, 1)))).astype(np.uint64))
+    def keys(self, mixed: np.ndarray, word_rank: np.ndarray) -> np.ndarray:
+        rank = np.minimum(word_rank, self.shingles[(mixed >> np.uint64(64 - SHINGLE_BITS)).astype(np.int64)])
+        return (rank.astype(np.uint64) << np.uint64(56)) | (mixed >> np.uint64(8))
 
     def sets(self, hasher: WordHasher, texts: list[bytes]) -> Iterator[np.ndarray]:
         h, at = hasher.words(texts)
-        rank = self.rank[(h >> np.uint64(64 - COUNT_BITS)).astype(np.int64)] if len(h) else np.zeros(0, np.uint64)
-        odd = [np.uint64(pow(0xD6E8FEB86659FD93, i + 1, 1 << 64)) for i in range(self.k)]
-        n = max(0, len(h) - self.k + 1)
-        whole, least = np.zeros(n, np.uint64), np.full(n, 127, np.uint64)
+        rank = self.words[(h >> np.uint64(64 - WORD_BITS)).astype(np.int64)]
+        mixed = shingle_hashes(h, self.k)
+        least = np.full(len(mixed), 127, np.uint8)
         for i in range(self.k):
-            whole += h[i : i + n] * odd[i]
-            np.minimum(least, rank[i : i + n], out=least)
-        keys = (least << np.uint64(56)) | (_mix(whole) >> np.uint64(8))
+            np.minimum(least, rank[i : i + len(mixed)], out=least)
+        keys = self.keys(mixed, least)
         for a, b in zip(at[:-1].tolist(), at[1:].tolist(), strict=True):
             if b - a >= self.k:
                 part = np.sort(keys[a : b - self.k + 1])
                 yield part[np.concatenate([[True], part[1:] != part[:-1]])]
             elif b > a:
-                short = sum((h[a + i : a + i + 1] * odd[i] for i in range(b - a)), np.full(1, b - a, np.uint64))
-                yield (rank[a:b].min() << np.uint64(56)) | (_mix(short) >> np.uint64(8))
+                short = sum((h[a + i : a + i + 1] * np.uint64(pow(0xD6E8FEB86659FD93, i + 1, 1 << 64)) for i in range(b - a)), np.full(1, b - a, np.uint64))
+                yield (np.uint64(rank[a:b].min()) << np.uint64(56)) | (_mix(short) >> np.uint64(8))
             else:
                 yield np.zeros(0, np.uint64)
 
 
-def _leading(n: int, per_100: int) -> tuple[int, int]:
-    """Sizes of the leading blocks of a set of ``n``: as the larger, and as the smaller of a pair."""
-    return n - -(-n * per_100 // 100) + 1, n - -(-2 * n * per_100 // (100 + per_100)) + 1
+def _leading(n: int, per_100: int) -> int:
+    """Size of the leading block of a set of ``n``."""
+    return n - -(-n * per_100 // 100) + 1
+
+
+_WEIGHTS = (_mix(np.arange(1, 3, dtype=np.uint64)) | np.uint64(1)).tolist()
+
+
+def _fingerprint(s: np.ndarray) -> list[int]:
+    return [int((_mix(s * np.uint64(w))).sum(dtype=np.uint64)) - (1 << 63) for w in _WEIGHTS]
 
 
 def _summaries(docs: DataFrame, shingler: Shingler, per_100: int) -> DataFrame:
     shared = docs.sparkSession.sparkContext.broadcast(shingler)
-    weights = (_mix(np.arange(1, 3, dtype=np.uint64)) | np.uint64(1)).tolist()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hasher, own = WordHasher(), shared.value
@@ -171,8 +260,8 @@ def _summaries(docs: DataFrame, shingler: Shingler, per_100: int) -> DataFrame:
                 for s in own.sets(hasher, texts):
                     n = len(s)
                     size.append(n)
-                    fp.append([int((_mix(s * np.uint64(w))).sum(dtype=np.uint64)) - (1 << 63) for w in weights])
-                    block.append(s[: _leading(n, per_100)[0]].view(np.int64) if n else s.view(np.int64))
+                    fp.append(_fingerprint(s))
+                    block.append(s[: _leading(n, per_100)].view(np.int64) if n else s.view(np.int64))
                     bits = np.bincount((s & np.uint64(SKETCH_BITS - 1)).astype(np.int64), minlength=SKETCH_BITS) & 1
                     sketch.append(np.packbits(bits.astype(bool)).view(np.int64))
                 yield pa.RecordBatch.from_arrays(
@@ -183,50 +272,93 @@ def _summaries(docs: DataFrame, shingler: Shingler, per_100: int) -> DataFrame:
     return docs.mapInArrow(run, "doc_id long, n long, f1 long, f2 long, block array<long>, sketch array<long>")
 
 
-def _sets_of(docs: DataFrame, shingler: Shingler) -> DataFrame:
+def _whole_sets(docs: DataFrame, shingler: Shingler) -> DataFrame:
     shared = docs.sparkSession.sparkContext.broadcast(shingler)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hasher, own = WordHasher(), shared.value
         for batch in batches:
-            for at, texts in _chunks(batch.column(1)):
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(at, len(texts)), pa.array([s.tobytes() for s in own.sets(hasher, texts)], pa.binary())], names=["doc", "set"])
+            for _, texts in _chunks(batch.column(0)):
+                sets = list(own.sets(hasher, texts))
+                fp = [_fingerprint(s) for s in sets]
+                yield pa.RecordBatch.from_arrays([pa.array([f[0] for f in fp], pa.int64()), pa.array([f[1] for f in fp], pa.int64()), pa.array([s.view(np.int64) for s in sets], pa.list_(pa.int64()))], names=["f1", "f2", "set"])
 
-    return docs.mapInArrow(run, "doc long, set binary")
+    return docs.mapInArrow(run, "f1 long, f2 long, set array<long>")
 
 
-def _verified(pairs: DataFrame, sets: DataFrame, per_100: int) -> DataFrame:
-    """The rows of ``a, b`` whose whole sets link."""
+def _need(n: Column, m: Column, per_100: int) -> Column:
+    """The least number of shingles that two linked sets of these sizes share."""
+    return F.ceil((n + m) * per_100 / F.lit(100.0 + per_100) - 1e-9)
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            ok = []
-            for x, y in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True):
-                x, y = np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)
-                both = np.sort(np.concatenate([x, y]), kind="stable")
-                common = int((both[1:] == both[:-1]).sum())
-                ok.append(100 * common >= per_100 * (len(both) - common))
-            yield pa.RecordBatch.from_arrays([batch.column(0).filter(pa.array(ok, pa.bool_())), batch.column(1).filter(pa.array(ok, pa.bool_()))], names=["a", "b"])
-
-    left = sets.select(F.col("doc").alias("a"), F.col("set").alias("x"))
-    right = sets.select(F.col("doc").alias("b"), F.col("set").alias("y"))
-    return pairs.join(left, "a").join(right, "b").select("a", "b", "x", "y").mapInArrow(run, "a long, b long")
-
-
-def _may_link(per_100: int):
-    """Condition on two entries p and q of a list: sizes, blocks, positions and sketches allow a link."""
-    n, m = F.col("p.n"), F.col("q.n")
-    need = F.ceil((n + m) * per_100 / F.lit(100.0 + per_100) - 1e-9)
-    sizes = (F.least(n, m) * 100 >= F.greatest(n, m) * per_100)
-    block = ((n <= m) & (F.col("p.pos") < F.col("p.short"))) | ((m <= n) & (F.col("q.pos") < F.col("q.short")))
-    follows = F.least(n - F.col("p.pos"), m - F.col("q.pos")) >= need
-    return sizes & block & follows
-
-
-def _sketches_allow(per_100: int, x: str = "x", y: str = "y", n: str = "n", m: str = "m"):
-    apart = sum((F.bit_count(F.col(x)[i].bitwiseXOR(F.col(y)[i])) for i in range(SKETCH_BITS // 64)), F.lit(0))
+
+def _apart(x: str, y: str) -> Column:
+    """What two sketches say that their sets differ in at least."""
+    return sum((F.bit_count(F.col(x)[i].bitwiseXOR(F.col(y)[i])) for i in range(SKETCH_BITS // 64)), F.lit(0))
+
+
+def _sketches_allow(per_100: int, x: str, y: str, n: str, m: str) -> Column:
     both = F.col(n) + F.col(m)
-    return apart <= both - 2 * F.ceil(both * per_100 / F.lit(100.0 + per_100) - 1e-9)
+    return _apart(x, y) <= both - 2 * _need(F.col(n), F.col(m), per_100)
+
+
+def _block_pairs(entries: DataFrame, total: int, per_100: int) -> DataFrame:
+    """Pairs p, q of ``key, sid, n, pos, part, sketch`` rows of one key and different parts that can link; p is the smaller set.
+
+    Only the short leading block of the smaller set counts. A band of sizes is as wide as a link allows, so q lies in the band
+    of p or the next, and behind its own short block only if it is enough larger than p.
+    """
+    t, step = per_100 / 100, float(np.log(100 / per_100) * 1.0001)
+    band = lambda n: F.floor(F.log(n.cast("double")) / step).cast("int")
+    floor = max(CELL, total // CELL)
+    long = F.broadcast(entries.groupBy("key").agg(F.count("*").alias("k")).where(F.col("k") >= floor).select("key", F.ceil(F.col("k") / CELL).cast("int").alias("ways")))
+    dealt = entries.join(long, "key", "left").withColumn("ways", F.coalesce("ways", F.lit(1))).withColumn("own", F.pmod(F.xxhash64("sid"), F.col("ways")).cast("int"))
+    other = F.explode(F.sequence(F.lit(0), F.col("ways") - 1))
+    n, pos = F.col("n"), F.col("pos")
+    short = n - F.ceil(n * (2 * t / (1 + t)) - 1e-9) + 1
+    reach = F.least(n / t, (n - pos) * ((1 + t) / t) - n) + 1e-6  # sizes that q can have
+    p = dealt.where(pos < short).withColumn("reach", reach).where(F.col("reach") >= n)
+    p = p.withColumn("band", F.explode(F.sequence(band(n), F.least(band(n) + 1, band(F.col("reach"))))))
+    largest = F.least(F.col("reach"), F.exp((F.col("band") + 1) * step) + 1e-6)
+    behind = (largest - n) * (t / (1 + t)) >= 1 - 1e-6  # room for a position behind the short block of the largest q
+    p = p.withColumn("behind", F.explode(F.when(behind, F.array(F.lit(False), F.lit(True))).otherwise(F.array(F.lit(False)))))
+    p = p.withColumn("j", other).select("key", "band", "behind", F.col("own").alias("i"), "j", "sid", "n", "pos", "part", "sketch").alias("p")
+    q = dealt.withColumn("band", band(n)).withColumn("behind", pos >= short).withColumn("i", other)
+    q = q.select("key", "band", "behind", "i", F.col("own").alias("j"), "sid", "n", "pos", "part", "sketch").alias("q")
+    same = [F.col(f"p.{c}") == F.col(f"q.{c}") for c in ("key", "band", "behind", "i", "j")]
+    smaller = F.struct("p.n", "p.sid") < F.struct("q.n", "q.sid")
+    sizes = F.col("p.n") * 100 >= F.col("q.n") * per_100
+    follows = F.least(F.col("p.n") - F.col("p.pos"), F.col("q.n") - F.col("q.pos")) >= _need(F.col("p.n"), F.col("q.n"), per_100)
+    fits = smaller & sizes & follows & (F.col("p.part") != F.col("q.part")) & _sketches_allow(per_100, "p.sketch", "q.sketch", "p.n", "q.n")
+    for condition in same:
+        fits = condition & fits
+    return p.join(q, fits)
+
+
+class _Sets:
+    """Whole sets of the documents that pairs ask for; the overlaps of pairs are computed from them."""
+
+    def __init__(self, texts: DataFrame, groups: DataFrame, shingler: Shingler, total: int):
+        self.spark, self.texts, self.groups, self.shingler, self.total = texts.sparkSession, texts, groups, shingler, total
+        self.held: DataFrame | None = None
+
+    def compare(self, pairs: DataFrame) -> DataFrame:
+        """``a, b, n, m, common`` of every pair, from their whole sets; a table."""
+        pairs = cut(pairs, "join-pairs")
+        asked = pairs.select(F.explode(F.array("a", "b")).alias("sid")).distinct()
+        owners = cut(self.groups.join(asked, "sid", "left_semi").select("doc_id", "f1", "f2", "sid"), "join-owners")
+        new = owners if self.held is None else owners.join(self.held.select("sid"), "sid", "left_anti")
+        ids = cut(new.select("doc_id").distinct(), "join-ids")  # a table, so that its size is known: few ids are sent to the texts
+        some = self.texts.join(ids, "doc_id", "left_semi").select("text")
+        with small_batches(self.spark):
+            made = cut(_whole_sets(some, self.shingler).dropDuplicates(["f1", "f2"]).join(new, ["f1", "f2"]).select("sid", "set"), "join-sets")
+        free_shuffles(self.spark)
+        used = made if self.held is None else made.unionByName(self.held.join(owners.select("sid"), "sid", "left_semi"))
+        self.held = made if self.held is None else self.held.unionByName(made)
+        left = used.select(F.col("sid").alias("a"), F.col("set").alias("x"))
+        right = used.select(F.col("sid").alias("b"), F.col("set").alias("y"))
+        both = spread_join(spread_join(pairs, left, "a", "b", self.total), right, "b", "a", self.total)
+        common = both.select("a", "b", F.size("x").cast("long").alias("n"), F.size("y").cast("long").alias("m"), F.size(F.array_intersect("x", "y")).cast("long").alias("common"))
+        return cut(common, "join-common")
 
 
 def similar_groups(docs: DataFrame, k: int = 5, per_100: int = 80) -> DataFrame:
@@ -235,59 +367,97 @@ def similar_groups(docs: DataFrame, k: int = 5, per_100: int = 80) -> DataFrame:
     Two documents link when 100 * |A & B| >= ``per_100`` * |A | B| for their sets of k-word shingles.
     """
     spark = docs.sparkSession
-    bound_batches(spark)
+    path = new_path(spark, "join-groups")
+    with released(spark):
+        return save(_grouped(docs, k, per_100), path)
+
+
+def _grouped(docs: DataFrame, k: int, per_100: int) -> DataFrame:
+    spark = docs.sparkSession
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
-    shingler = Shingler.over(word_counts(texts.select("text")), k)
-    paths = {name: new_path(spark, f"join-{name}") for name in ("all", "groups", "lists", "sketches", "sets", "first", "again", "links")}
-    every = save(_summaries(texts, shingler, per_100), paths["all"])
-    named = every.where("n > 0 and doc_id is not null")
-    groups = save(named.groupBy("f1", "f2").agg(F.min("doc_id").alias("doc")), paths["groups"])
-    single = named.join(groups.withColumnRenamed("doc", "doc_id"), ["f1", "f2", "doc_id"], "left_semi").withColumnRenamed("doc_id", "doc")
-
-    entries = single.select("doc", "n", F.posexplode("block").alias("pos", "key"))
-    entries = entries.withColumn("short", F.col("n") - F.ceil(F.col("n") * (2.0 * per_100 / (100 + per_100)) - 1e-9) + 1)
-    shared = entries.groupBy("key").agg(F.count("*").alias("held"), F.min("doc").alias("low"), F.max("doc").alias("high")).where("low < high")
-    lists = save(entries.join(shared, "key").select("key", "doc", "n", "pos", "short", "low", "high"), paths["lists"])
-    used = lists.select("doc").distinct()
-    sketches = save(single.select("doc", "n", "sketch").join(used, "doc", "left_semi").dropDuplicates(["doc"]), paths["sketches"])
+    path = {name: new_path(spark, f"join-{name}") for name in ("rows", "groups", "lists", "sketches")}
+    with released(spark):
+        with small_batches(spark):
+            shingler = Shingler(k, *count_ranks(texts.select("text"), k))
+            every = cut(_summaries(texts, shingler, per_100).withColumn("row", F.monotonically_increasing_id()), "join-all")
+        rows = save(every.select("doc_id", "n", "f1", "f2", "row", F.size("block").alias("leading")), path["rows"])
+        named = rows.where("n > 0 and doc_id is not null")
+        groups = save(named.groupBy("f1", "f2").agg(F.min("doc_id").alias("doc_id"), F.min("row").alias("sid"), F.count("*").alias("held")), path["groups"])
+        total = int(named.agg(F.coalesce(F.sum("leading"), F.lit(0))).first()[0])
+        single = cut(every.select("row", "n", "block", "sketch").join(groups.select(F.col("sid").alias("row")), "row", "left_semi").withColumnRenamed("row", "sid"), "join-single")
+        free_shuffles(spark)
+        entries = single.select("sid", "n", F.posexplode("block").alias("pos", "key"))
+        shared = cut(entries.groupBy("key").agg(F.min("sid").alias("low"), F.max("sid").alias("high"), F.count("*").alias("held")).where("low < high"), "join-shared")
+        free_shuffles(spark)
+        lists = save(spread_join(entries, shared.drop("held"), "key", "sid", total, counted=shared), path["lists"])
+        sketches = save(single.select("sid", "n", "sketch").join(lists.select("sid").distinct(), "sid", "left_semi"), path["sketches"])
     free_shuffles(spark)
 
     def sketched(pairs: DataFrame) -> DataFrame:
-        left = sketches.select(F.col("doc").alias("a"), "n", F.col("sketch").alias("x"))
-        right = sketches.select(F.col("doc").alias("b"), F.col("n").alias("m"), F.col("sketch").alias("y"))
+        """Pairs ``a, b`` whose sizes and sketches allow a link."""
+        left = sketches.select(F.col("sid").alias("a"), "n", F.col("sketch").alias("x"))
+        right = sketches.select(F.col("sid").alias("b"), F.col("n").alias("m"), F.col("sketch").alias("y"))
+        both = spread_join(spread_join(pairs, left, "a", "b", total), right, "b", "a", total)
         sizes = F.least("n", "m") * 100 >= F.greatest("n", "m") * per_100
-        return pairs.join(left, "a").join(right, "b").where(sizes & _sketches_allow(per_100)).select("a", "b")
-
-    ends = lists.select("doc", F.explode(F.array("low", "high")).alias("end")).where("doc <> end")
-    stars = ends.select(F.least("doc", "end").alias("a"), F.greatest("doc", "end").alias("b")).distinct()
-    first = save(sketched(stars), paths["first"])
-
-    def checked(pairs: DataFrame, tag: str) -> DataFrame:
-        """Fetch the sets of the documents in ``pairs`` from their texts and compare them."""
-        ids = pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
-        owners = groups.join(ids.withColumnRenamed("doc_id", "doc"), "doc", "left_semi").select(F.col("doc").alias("doc_id"))
-        path = new_path(spark, "join-sets")
-        sets = save(_sets_of(texts.join(owners, "doc_id", "left_semi").select("doc_id", "text"), shingler).dropDuplicates(["doc"]), path)
-        found = save(_verified(pairs, sets, per_100), paths[tag])
-        release(spark, path)
-        free_shuffles(spark)
-        return found
-
-    links = checked(first, "links")
-    parts = components(links)
-    placed = cut(lists.join(parts.withColumnRenamed("id", "doc"), "doc", "left").withColumn("part", F.coalesce("root", "doc")).select("key", "doc", "n", "pos", "short", "part"), "join-placed")
-    mixed = placed.groupBy("key").agg(F.min("part").alias("l"), F.max("part").alias("h")).where("l < h").select("key")
-    open_lists = cut(placed.join(mixed, "key", "left_semi").join(sketches.select("doc", "sketch"), "doc"), "join-open")
-    other = open_lists.alias("p").join(open_lists.alias("q"), (F.col("p.key") == F.col("q.key")) & (F.col("p.doc") < F.col("q.doc")) & (F.col("p.part") != F.col("q.part")) & _may_link(per_100) & _sketches_allow(per_100, "p.sketch", "q.sketch", "p.n", "q.n"))
-    rest = other.select(F.col("p.doc").alias("a"), F.col("q.doc").alias("b")).distinct().join(first, ["a", "b"], "left_anti")
-    more = cut(rest, "join-rest")
+        return both.where(sizes & _sketches_allow(per_100, "x", "y", "n", "m")).select("a", "b")
+
+    linked = F.col("common") * 100 >= (F.col("n") + F.col("m") - F.col("common")) * per_100
+    sets = _Sets(texts, groups, shingler, total)
+    ends = lists.select("sid", F.explode(F.array("low", "high")).alias("end")).where("sid <> end")
+    known = sets.compare(sketched(ends.select(F.least("sid", "end").alias("a"), F.greatest("sid", "end").alias("b")).distinct()))
+    links = known.where(linked).select("a", "b")
+    owner = groups.select("sid", "doc_id")
+
+    def parts_of(links: DataFrame) -> DataFrame:
+        """``doc_id, root``: components over the first documents of sets, and over sets of one document."""
+        a, b = owner.select(F.col("sid").alias("a"), F.col("doc_id").alias("x")), owner.select(F.col("sid").alias("b"), F.col("doc_id").alias("y"))
+        edges = spread_join(spread_join(links, a, "a", "b", total), b, "b", "a", total).select(F.col("x").alias("a"), F.col("y").alias("b"))
+        return components(edges.unionByName(_several(named, groups))).withColumnsRenamed({"id": "doc_id"})
+
+    parts = parts_of(links)
+    more = _derived(lists, sketches, owner.join(parts, "doc_id", "left").select("sid", F.coalesce("root", "doc_id").alias("part")), known, sets, linked, per_100, total)
     if not more.isEmpty():
-        links = links.unionByName(checked(more, "again"))
-        parts = components(links)
-    roots = groups.join(parts.withColumnRenamed("id", "doc"), "doc", "left").select("f1", "f2", F.coalesce("root", "doc").alias("component"))
-    found = every.select("doc_id", "n", "f1", "f2").join(roots, ["f1", "f2"], "left")
-    linked = F.when(F.col("n") > 0, F.when(F.col("doc_id").isNotNull(), F.col("component"))).otherwise(F.col("doc_id"))
-    return found.select("doc_id", F.col("n").alias("n_shingles"), linked.alias("component_id"))
+        parts = parts_of(links.unionByName(more))
+    roots = groups.join(parts, "doc_id", "left").select("f1", "f2", F.coalesce("root", "doc_id").alias("component"))
+    found = spread_join(rows.drop("leading"), roots, ["f1", "f2"], "row", rows.count(), "left", counted=groups)
+    own = F.when(F.col("n") > 0, F.when(F.col("doc_id").isNotNull(), F.col("component"))).otherwise(F.col("doc_id"))
+    return found.select("doc_id", F.col("n").alias("n_shingles"), own.alias("component_id"))
+
+
+def _several(named: DataFrame, groups: DataFrame) -> DataFrame:
+    """Edges between the first documents of sets that one ``doc_id`` has."""
+    twice = named.groupBy("doc_id").agg(F.min(F.struct("f1", "f2")).alias("u"), F.max(F.struct("f1", "f2")).alias("v")).where("u <> v").select("doc_id")
+    sets = named.join(twice, "doc_id", "left_semi").select(F.col("doc_id").alias("own"), "f1", "f2").distinct()
+    return sets.join(groups, ["f1", "f2"]).select(F.col("own").alias("a"), F.col("doc_id").alias("b")).distinct()
+
+
+def _derived(lists: DataFrame, sketches: DataFrame, part: DataFrame, known: DataFrame, sets: _Sets, linked: Column, per_100: int, total: int) -> DataFrame:
+    """Links ``a, b`` between sets of different parts: derived from their leaders' overlaps, or compared where that leaves it open."""
+    distance = F.col("n") + F.col("m") - 2 * F.col("common")
+    leaders = known.where(linked).groupBy(F.col("b").alias("sid")).agg(F.min(F.struct("a", distance.alias("d"))).alias("to"))
+    place = sketches.join(part, "sid").join(leaders, "sid", "left").select("sid", "part", "sketch", F.coalesce("to.a", "sid").alias("leader"), F.coalesce("to.d", F.lit(0)).alias("d"))
+    place = cut(place, "join-place")
+    placed = lists.select("key", "sid", "n", "pos").join(place.select("sid", "part"), "sid")
+    mixed = placed.groupBy("key").agg(F.min("part").alias("l"), F.max("part").alias("h")).where("l < h").select("key")
+    entries = placed.join(mixed, "key", "left_semi").join(place.select("sid", "sketch"), "sid")
+    close = _block_pairs(cut(entries, "join-open"), total, per_100)
+    pairs = close.select(F.least("p.sid", "q.sid").alias("a"), F.greatest("p.sid", "q.sid").alias("b")).distinct()
+    pairs = cut(pairs.join(known, ["a", "b"], "left_anti"), "join-close")
+    free_shuffles(pairs.sparkSession)
+    own = lambda s, l, d: place.select(F.col("sid").alias(s), F.col("leader").alias(l), F.col("d").alias(d))
+    led = spread_join(spread_join(pairs, own("a", "u", "du"), "a", "b", total), own("b", "v", "dv"), "b", "a", total)
+    led = cut(led.select("a", "b", F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v"), (F.col("du") + F.col("dv")).alias("d")), "join-led")
+    asked = led.select(F.col("u").alias("a"), F.col("v").alias("b")).distinct().join(known, ["a", "b"], "left_anti")
+    told = known.unionByName(sets.compare(asked))
+    between = told.select(F.col("a").alias("u"), F.col("b").alias("v"), distance.alias("apart"))
+    sizes = lambda s, n: sketches.select(F.col("sid").alias(s), F.col("n").alias(n))
+    sized = spread_join(spread_join(led, sizes("a", "n"), "a", "b", total), sizes("b", "m"), "b", "a", total)
+    judged = spread_join(sized, between, ["u", "v"], "a", total).withColumn("most", F.col("n") + F.col("m") - 2 * _need(F.col("n"), F.col("m"), per_100))
+    judged = cut(judged.select("a", "b", "d", "apart", "most"), "join-judged")
+    sure = judged.where("apart + d <= most").select("a", "b")
+    unsure = judged.where("apart + d > most and apart - d <= most").select("a", "b")
+    found = sure if unsure.isEmpty() else sure.unionByName(sets.compare(unsure).where(linked).select("a", "b"))
+    return cut(found, "join-derived")
 
 
 def keep_first(docs: DataFrame, k: int = 5, per_100: int = 80) -> DataFrame:
