@@ -2,17 +2,18 @@
 
 A source's documents are put in a row by size and id; each is expected ``target / source size`` times.
 One random offset per source is added to the running sum of expected copies, and a document is taken
-once for every integer boundary its stretch crosses. Ordering by size keeps the words taken within
-about one document of the target.
+once for every integer boundary its stretch crosses. The offset is drawn as a phase within ``OFFSETS``
+equal steps, and of these steps the one whose words come nearest to the target is taken: whole documents
+then miss the target by a fraction of the source's longest document.
 
 The row order is global, yet no source is ever one task: rows are dealt by range, each range counts
-its documents by source, and ranks are local ranks plus the counts of the ranges before. Only the
-summary by source (one row per source) is broadcast, after its rows are counted; beyond
-``BROADCAST_SOURCES`` it is joined by shuffle on a salted key.
+its documents by source, and ranks are local ranks plus the counts of the ranges before; they are joined by
+range and source, so a source of any size is as many keys as it has ranges. Only tables with one row per
+source (targets, offsets) are handled by a single task.
 
 Nulls and ties: null text or no words is size 0 (never over its bound of 2 times 0 words); a null
 source is a source of its own, after all others; repeated rows are drawn one by one, and since equal
-rows are interchangeable, reruns give the same rows. An empty table gives none.
+rows are interchangeable, reruns give the same rows; texts may be of any length. An empty table gives none.
 """
 
 from __future__ import annotations
@@ -25,18 +26,22 @@ from pyspark.sql import functions as F
 from semkeys.plans.scratch import cut
 
 WORD = r"[^\x20\x09-\x0D]+"
-BROADCAST_SOURCES = 50_000
-SALT = 64
+OFFSETS = 32
 
 
 def word_count(text: Column) -> Column:
     return F.coalesce(F.regexp_count(text, F.lit(WORD)), F.lit(0)).cast("long")
 
 
-def offset_of(source: Column, seed: int) -> Column:
-    """A number in [0, 1) from the source's name and the seed."""
+def phase_of(source: Column, seed: int) -> Column:
+    """A number in [0, 1) from the source's name and the seed; of 12 bits, so that sums with ranks stay exact."""
     named = F.concat(F.lit(f"{seed}:"), F.coalesce(F.concat(F.lit("s"), source), F.lit("null")))
-    return F.conv(F.substring(F.md5(named), 1, 8), 16, 10).cast("double") / F.lit(4294967296.0)
+    return F.conv(F.substring(F.md5(named), 1, 3), 16, 10).cast("double") / F.lit(4096.0)
+
+
+def crossed(offset: Column) -> Column:
+    """Integer boundaries that the stretch of a document at ``rank`` crosses, with ``rate`` expected copies a document."""
+    return (F.floor(offset + (F.col("rank") + 1) * F.col("rate")) - F.floor(offset + F.col("rank") * F.col("rate"))).cast("long")
 
 
 def source_targets(sized: DataFrame, weights: Sequence[int] = (5, 2, 1), share: tuple[int, int] = (3, 2), cap: int = 2) -> DataFrame:
@@ -71,26 +76,24 @@ def source_targets(sized: DataFrame, weights: Sequence[int] = (5, 2, 1), share:
 
 def mix(docs: DataFrame, weights: Sequence[int] = (5, 2, 1), share: tuple[int, int] = (3, 2), cap: int = 2, seed: int = 17) -> DataFrame:
     """Per row of ``doc_id, text, source``: doc_id, source, size, source_size, target, copies."""
-    sized = docs.select("doc_id", "source", word_count(F.col("text")).alias("size"))
+    sized = cut(docs.select("doc_id", "source", word_count(F.col("text")).alias("size")), "mix-sizes")
     dealt = cut(sized.repartitionByRange("source", "size", "doc_id").withColumn("part", F.spark_partition_id()), "mix-rows")
-    counts = dealt.groupBy("part", "source").agg(F.count("*").alias("n"), F.sum("size").alias("size"))
-    counts = cut(counts, "mix-counts")
-    by_source = Window.partitionBy("source").orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
-    starts = counts.select("part", "source", F.coalesce(F.sum("n").over(by_source), F.lit(0)).alias("start"))
-    totals = counts.groupBy("source").agg(F.sum("size").alias("size"))
-    targets = cut(source_targets(totals, weights, share, cap).drop("n_docs"), "mix-targets")
-    starts = cut(starts.join(targets, starts.source.eqNullSafe(targets.source)).drop(targets.source), "mix-starts")
+    counts = cut(dealt.groupBy("part", "source").agg(F.count("*").alias("n"), F.sum("size").alias("size")), "mix-counts")
+    before = Window.partitionBy("source").orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
+    starts = counts.select("part", "source", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("start"))
+    targets = source_targets(counts.groupBy("source").agg(F.sum("size").alias("size")), weights, share, cap).drop("n_docs")
+    starts = starts.join(targets, starts.source.eqNullSafe(targets.source)).drop(targets.source)
+    starts = starts.withColumn("rate", F.when(F.col("source_size") > 0, F.col("target") / F.col("source_size")).otherwise(F.lit(0.0)))
+    known = starts.withColumnsRenamed({"source": "s", "part": "p"})
     local = Window.partitionBy("part", "source").orderBy("size", "doc_id")
-    ranked = dealt.withColumn("here", F.row_number().over(local) - 1)
-    known = starts.withColumnRenamed("source", "s").withColumnRenamed("part", "p")
-    if starts.count() <= BROADCAST_SOURCES:
-        known = F.broadcast(known)
-    placed = ranked.join(known, (F.col("part") == F.col("p")) & F.col("source").eqNullSafe(F.col("s")))
-    rate = F.when(F.col("source_size") > 0, F.col("target") / F.col("source_size")).otherwise(F.lit(0.0))
-    at = offset_of(F.col("source"), seed)
-    rank = F.col("start") + F.col("here")
-    copies = F.floor(at + (rank + 1) * rate) - F.floor(at + rank * rate)
-    return placed.select("doc_id", "source", "size", "source_size", "target", copies.cast("long").alias("copies"))
+    here = dealt.withColumn("here", F.row_number().over(local) - 1).join(known, (F.col("part") == F.col("p")) & F.col("source").eqNullSafe(F.col("s")))
+    placed = cut(here.select("doc_id", "source", "size", "source_size", "target", "rate", (F.col("start") + F.col("here")).alias("rank")), "mix-placed")
+    at = lambda j: (F.lit(float(j)) + phase_of(F.col("source"), seed)) / F.lit(float(OFFSETS))
+    tried = placed.groupBy("source", "target").agg(*[F.sum(crossed(at(j)) * F.col("size")).alias(f"w{j}") for j in range(OFFSETS)])
+    misses = F.array(*[F.struct(F.abs(F.col(f"w{j}") - F.col("target")).alias("miss"), F.lit(j).alias("j")) for j in range(OFFSETS)])
+    chosen = tried.select(F.col("source").alias("s"), F.array_min(misses)["j"].alias("j"))
+    offset = (F.col("j") + phase_of(F.col("source"), seed)) / F.lit(float(OFFSETS))
+    return placed.join(chosen, F.col("source").eqNullSafe(F.col("s"))).select("doc_id", "source", "size", "source_size", "target", crossed(offset).alias("copies"))
 
 
 def repeat_documents(docs: DataFrame, **how) -> DataFrame:
@@ -144,13 +147,18 @@ WITH sized AS (
               ELSE CAST(weight * r0 AS DOUBLE) / (CAST(2.0 AS DOUBLE) * CAST(w0 AS DOUBLE)) END AS target
   FROM marked m LEFT JOIN level ON true
 ), placed AS (
-  SELECT s.doc_id, s.size, t.source_size, t.target,
+  SELECT s.doc_id, s.source, s.size, t.source_size, t.target,
          row_number() OVER (PARTITION BY s.source ORDER BY s.size, s.doc_id) - 1 AS rank,
          CASE WHEN t.source_size > 0 THEN t.target / CAST(t.source_size AS DOUBLE) ELSE CAST(0 AS DOUBLE) END AS rate,
-         CAST(CAST('0x' || substr(md5('17:' || coalesce('s' || s.source, 'null')), 1, 8) AS BIGINT) AS DOUBLE) / CAST(4294967296.0 AS DOUBLE) AS shift
+         CAST(CAST('0x' || substr(md5('17:' || coalesce('s' || s.source, 'null')), 1, 3) AS BIGINT) AS DOUBLE) / CAST(4096.0 AS DOUBLE) AS phase
   FROM sized s JOIN targets t ON s.source IS NOT DISTINCT FROM t.source
+), tried AS (
+  SELECT source, target, j, sum((floor((j + phase) / CAST(32.0 AS DOUBLE) + CAST(rank + 1 AS DOUBLE) * rate) - floor((j + phase) / CAST(32.0 AS DOUBLE) + CAST(rank AS DOUBLE) * rate)) * size) AS words
+  FROM placed, (SELECT CAST(unnest(range(32)) AS DOUBLE) AS j) GROUP BY source, target, j
+), chosen AS (
+  SELECT source, j FROM (SELECT source, j, row_number() OVER (PARTITION BY source ORDER BY abs(words - target), j) AS r FROM tried) WHERE r = 1
 )
 SELECT doc_id, size, source_size, target,
-       CAST(floor(shift + CAST(rank + 1 AS DOUBLE) * rate) - floor(shift + CAST(rank AS DOUBLE) * rate) AS BIGINT) * size AS taken
-FROM placed
+       CAST(floor((j + phase) / CAST(32.0 AS DOUBLE) + CAST(rank + 1 AS DOUBLE) * rate) - floor((j + phase) / CAST(32.0 AS DOUBLE) + CAST(rank AS DOUBLE) * rate) AS BIGINT) * size AS taken
+FROM placed p JOIN chosen c ON p.source IS NOT DISTINCT FROM c.source
 """
