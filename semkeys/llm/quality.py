@@ -3,7 +3,10 @@
 Each text becomes a short vector of transformed statistics. Per class, mean and covariance come from
 sums over all training rows (added up on the executors), the covariance is shrunk towards the pooled
 one and towards a multiple of the identity, and its Cholesky factor is kept: a score is the sigmoid of
-the difference of two Mahalanobis log-densities plus the log of the classes' shares.
+the difference of two Mahalanobis log-densities plus the log of the classes' shares. How strongly to shrink
+is chosen by cross-validation (``FOLDS`` parts by hash, least log loss over ``GRID``) inside the training rows.
+
+The fit uses ``LABELLED`` labelled documents at most, chosen by hash; every document is scored.
 
 Nulls and ties: a null text counts as empty, and an empty text has a score like any other. Repeated
 ``doc_id``s are scored row by row; a document with several labels counts once for each. With no rows
@@ -22,12 +25,15 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from semkeys.llm.files import bound_batches
+from semkeys.llm.files import keep_rows, small_batches
 from semkeys.plans.scratch import cut
 
 FEATURES = ("bytes", "words", "word_length", "upper", "digits", "blanks", "lines", "stops", "symbols", "other", "variety", "new_lines", "longest", "repeats")
 STOPS = b".,;:!?"
-SHRINK_POOLED, SHRINK_IDENTITY = 0.1, 0.02
+LABELLED = 50_000
+FOLDS = 5
+GRID = tuple((pooled, identity) for pooled in (0.0, 0.1, 0.3) for identity in (0.005, 0.02, 0.08))
+Moments = dict[int, tuple[float, np.ndarray, np.ndarray]]
 
 
 def _kinds() -> np.ndarray:
@@ -81,7 +87,7 @@ class Quadratic:
         return 1.0 / (1.0 + np.exp(np.clip(d[0] - d[1], -500, 500)))
 
 
-def train(moments: dict[int, tuple[float, np.ndarray, np.ndarray]], pooled: float = SHRINK_POOLED, identity: float = SHRINK_IDENTITY) -> Quadratic:
+def train(moments: Moments, pooled: float = 0.1, identity: float = 0.02) -> Quadratic:
     """From per class (rows, sum of x, sum of x x') to the scoring form."""
     total = sum(m[0] for m in moments.values())
     share = moments[1][0] / total if total and 1 in moments else 0.0 if total else 0.5
@@ -114,7 +120,6 @@ def extract(docs: DataFrame) -> DataFrame:
                 x = features(_texts(batch.column(1)))
                 yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(list(x), pa.list_(pa.float64()))], names=["doc_id", "x"])
 
-    bound_batches(docs.sparkSession)
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, "doc_id long, x array<double>")
 
 
@@ -122,30 +127,65 @@ def held_out(doc_id: F.Column) -> F.Column:
     return F.coalesce(F.crc32(doc_id.cast("string").cast("binary")) % 3 == 1, F.lit(False))
 
 
+def training_labels(labels: DataFrame, label: str = "quality", most: int = LABELLED) -> DataFrame:
+    """``doc_id, y`` of about ``most`` labels by hash, none of them held out."""
+    known = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col(label).cast("int").alias("y")).where(F.col("y").isin(0, 1) & F.col("doc_id").isNotNull() & ~held_out(F.col("doc_id")))
+    h, every = F.pmod(F.xxhash64("doc_id", F.lit("fit")), F.lit(1_000_000_007)), 1_000_000_007
+    share = min(1.0, 2 * most / max(1, known.count()))
+    return known.withColumn("h", h).where(F.col("h") <= int(share * every)).orderBy("h", "y").limit(most).select("doc_id", "y")
+
+
+def _moments(rows: list, folds: set[int]) -> Moments:
+    """Per class (rows, sum of x, sum of x x') over the given folds."""
+    out: Moments = {}
+    for k in sorted({r["y"] for r in rows if r["fold"] in folds}):
+        s = sum(np.array(r["s"]) for r in rows if r["y"] == k and r["fold"] in folds)
+        p = len(FEATURES)
+        out[k] = (s[0], s[1 : p + 1], s[p + 1 :].reshape(p, p))
+    return out
+
+
 def fit(extracted: DataFrame, labels: DataFrame, label: str = "quality") -> Quadratic:
-    """Fit on the vectors whose document has a label and is not held out."""
-    known = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col(label).cast("int").alias("y")).where(F.col("y").isin(0, 1) & ~held_out(F.col("doc_id")))
+    """Fit on the vectors of ``doc_id, x`` whose document has a label and is not held out."""
+    return fit_known(extracted, cut(training_labels(labels, label), "quality-labels"))
 
-    def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        sums: dict[int, np.ndarray] = {}
+
+def fit_known(extracted: DataFrame, known: DataFrame) -> Quadratic:
+    """Fit on the vectors of ``doc_id, x`` whose document is in ``known`` (``doc_id, y``, of bounded size)."""
+    fold = F.pmod(F.xxhash64("doc_id", F.lit("fold")), F.lit(FOLDS)).cast("int").alias("fold")
+    rows = cut(extracted.join(F.broadcast(known), "doc_id").select("x", "y", fold), "quality-fit")
+
+    def parts(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
         for batch in batches:
-            x = np.array(batch.column(0).to_pylist(), float).reshape(batch.num_rows, -1)
-            y = np.array(batch.column(1).to_pylist(), int)
-            for k in set(y):
-                own = x[y == k]
-                row = np.concatenate([[len(own)], own.sum(0), (own.T @ own).ravel()])
-                sums[k] = sums.get(k, 0) + row
+            if batch.num_rows:
+                yield np.array(batch.column(0).to_pylist(), float).reshape(batch.num_rows, -1), batch.column(1).to_numpy(), batch.column(2).to_numpy()
+
+    def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sums: dict[tuple[int, int], np.ndarray] = {}
+        for x, y, f in parts(batches):
+            for at in set(zip(f.tolist(), y.tolist(), strict=True)):
+                own = x[(f == at[0]) & (y == at[1])]
+                sums[at] = sums.get(at, 0) + np.concatenate([[len(own)], own.sum(0), (own.T @ own).ravel()])
         if sums:
-            yield pa.RecordBatch.from_arrays([pa.array([int(k) for k in sums], pa.int32()), pa.array(list(sums.values()), pa.list_(pa.float64()))], names=["y", "s"])
+            yield pa.RecordBatch.from_arrays([pa.array([k[0] for k in sums], pa.int32()), pa.array([k[1] for k in sums], pa.int32()), pa.array(list(sums.values()), pa.list_(pa.float64()))], names=["fold", "y", "s"])
 
-    parts = extracted.join(known, "doc_id").select("x", "y").mapInArrow(add, "y int, s array<double>")
-    parts = parts.select("y", F.posexplode("s").alias("k", "v")).groupBy("y", "k").agg(F.sum("v").alias("v")).orderBy("y", "k").collect()
-    moments = {}
-    for k in {r.y for r in parts}:
-        s = np.array([r.v for r in parts if r.y == k])
-        p = len(FEATURES)
-        moments[k] = (s[0], s[1 : p + 1], s[p + 1 :].reshape(p, p))
-    return train(moments)
+    each = rows.mapInArrow(add, "fold int, y int, s array<double>").select("fold", "y", F.posexplode("s").alias("k", "v"))
+    found = each.groupBy("fold", "y", "k").agg(F.sum("v").alias("v")).groupBy("fold", "y").agg(F.sort_array(F.collect_list(F.struct("k", "v"))).alias("s"))
+    sums = [{"fold": r["fold"], "y": r["y"], "s": [v["v"] for v in r["s"]]} for r in found.orderBy("fold", "y").collect()]
+    every = set(range(FOLDS))
+    tried = [[train(_moments(sums, every - {f}), *shrink) for f in range(FOLDS)] for shrink in GRID]
+
+    def judge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        loss = np.zeros(len(GRID))
+        for x, y, f in parts(batches):
+            for g, models in enumerate(tried):
+                for k in set(f.tolist()):
+                    p = np.clip(models[k].scores(x[f == k]), 1e-6, 1 - 1e-6)
+                    loss[g] -= np.log(np.where(y[f == k] == 1, p, 1 - p)).sum()
+        yield pa.RecordBatch.from_arrays([pa.array(np.arange(len(GRID)), pa.int32()), pa.array(loss)], names=["g", "loss"])
+
+    best = rows.mapInArrow(judge, "g int, loss double").groupBy("g").agg(F.round(F.sum("loss"), 6).alias("loss")).orderBy("loss", "g").first()
+    return train(_moments(sums, every), *GRID[best["g"] if best else 0])
 
 
 def score_extracted(extracted: DataFrame, model: Quadratic) -> DataFrame:
@@ -161,17 +201,17 @@ def score_extracted(extracted: DataFrame, model: Quadratic) -> DataFrame:
 
 
 def keep_good(docs: DataFrame, labels: DataFrame, at_least: float = 0.5) -> DataFrame:
-    """The rows of ``docs`` that score ``at_least``, in the same columns; texts are not shuffled."""
-    shared = docs.sparkSession.sparkContext.broadcast(fit(extract(docs), labels))
-
-    @F.pandas_udf("double")
-    def score(texts: pd.Series) -> pd.Series:
-        return pd.Series(shared.value.scores(features([(t or "").encode() for t in texts])))
-
-    return docs.where(score(F.coalesce(F.col("text").cast("string"), F.lit(""))) >= at_least)
+    """The rows of ``docs`` that score ``at_least``, in the same columns; texts are not shuffled, and features are made of the
+    labelled sample and then once of every row."""
+    known = cut(training_labels(labels), "quality-labels")
+    ids = F.broadcast(known.select("doc_id").distinct())
+    some = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(ids, "doc_id", "left_semi")
+    model = fit_known(extract(some), known)
+    return keep_rows(docs, lambda texts: (model.scores(features([(t or "").encode() for t in texts])) >= at_least).tolist())
 
 
 def op8_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Scores of all ``documents`` from the labels outside the held-out third."""
-    vectors = cut(extract(spark.read.parquet(f"{sf_dir}/documents.parquet")), "quality")
+    with small_batches(spark):
+        vectors = cut(extract(spark.read.parquet(f"{sf_dir}/documents.parquet")), "quality")
     return score_extracted(vectors, fit(vectors, spark.read.parquet(f"{sf_dir}/labels.parquet")))
