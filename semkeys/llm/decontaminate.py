@@ -9,28 +9,32 @@ candidate is confirmed on the words themselves: the passage must hold most words
 (all but its last sentence) and of its answer (the last sentence; of a single sentence the last third),
 and most of the item's word n-grams.
 
-The index is broadcast in blocks of at most ``INDEX_WORDS`` words of items, one pass over the documents
-a block, so it never outgrows an executor. Document frequencies are those of the whole benchmark.
+The index is written in blocks of about ``INDEX_WORDS`` words of items to the shared folder. The documents are
+read once; a worker holds one block at a time and takes every batch of documents through all of them, so
+the index never outgrows an executor. Document frequencies are those of the whole benchmark.
 
 Nulls and ties: null or wordless texts and items match nothing; a null id is carried as it is; of equal
-passages the first is reported; repeated items each give their row. Other columns are ignored.
+passages the first is reported; repeated items are indexed once and each give their row. Other columns
+are ignored.
 """
 
 from __future__ import annotations
 
+import pickle
 import re
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
+from functools import lru_cache
 from itertools import repeat
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from semkeys.llm.files import bound_batches
+from semkeys.llm.files import keep_rows, open_fs
+from semkeys.plans.scratch import cut, new_path
 
 INDEX_WORDS = 200_000
 TABLE_CELLS = 16_000_000
@@ -51,16 +55,17 @@ class Item:
     question: frozenset
     answer: frozenset
     grams: frozenset
+    times: int = 1
 
 
-def make_item(item_id: int | None, text: str | None) -> Item:
+def make_item(item_id: int | None, text: str | None, times: int = 1) -> Item:
     """Words of an item, with its question and answer parts."""
     words = words_of(text)
     sentences = [s for s in map(words_of, re.split(r"(?<=[.!?])\s+|\n", text or "")) if s]
     cut = len(words) - len(sentences[-1]) if len(sentences) > 1 else len(words) - max(1, len(words) // 3)
     question, answer = (words[:cut] or words), words[cut:]
     n = min(SHINGLE, len(words))
-    return Item(item_id, words, frozenset(question), frozenset(answer), frozenset(tuple(words[i : i + n]) for i in range(len(words) - n + 1)))
+    return Item(item_id, words, frozenset(question), frozenset(answer), frozenset(tuple(words[i : i + n]) for i in range(len(words) - n + 1)), times)
 
 
 @dataclass
@@ -177,75 +182,88 @@ class BlockMaxIndex:
 
 
 def build_indexes(benchmark: DataFrame, limit: int = INDEX_WORDS) -> Iterator[BlockMaxIndex]:
-    """The index of ``item_id, text`` in blocks of about ``limit`` words of items each."""
-    bound_batches(benchmark.sparkSession)
+    """The index of ``item_id, text`` in blocks of about ``limit`` words of different items each."""
     texts = benchmark.select(F.col("item_id").cast("long").alias("item_id"), F.col("text").cast("string").alias("text"))
-    sized = texts.withColumn("n", F.length("text")).agg(F.count("*").alias("rows"), F.coalesce(F.sum("n"), F.lit(0)).alias("chars"), F.coalesce(F.max("n"), F.lit(0)).alias("longest")).first()
-    blocks = max(1, -(-int(sized["chars"]) // (4 * limit)))
 
     def stats(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             df, n, size, longest = Counter(), 0, 0, 0
-            for t in batch.column(0).to_pylist():
+            for t, times in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
                 if words := words_of(t):
-                    df.update(set(words))
-                    n, size, longest = n + 1, size + len(words), max(longest, len(words))
+                    df.update(dict.fromkeys(words, times))
+                    n, size, longest = n + times, size + times * len(words), max(longest, len(words))
             terms = list(df)
             yield pa.RecordBatch.from_arrays([pa.array([*terms, None], pa.string()), pa.array([*(df[t] for t in terms), n], pa.int64()), pa.array([0] * len(terms) + [size], pa.int64()), pa.array([0] * len(terms) + [longest], pa.int64())], names=["term", "n", "size", "longest"])
 
-    counts = texts.select("text").mapInArrow(stats, "term string, n long, size long, longest long").groupBy("term").agg(F.sum("n").alias("n"), F.sum("size").alias("size"), F.max("longest").alias("longest"))
+    items = cut(texts.groupBy("item_id", "text").agg(F.count("*").alias("times")), "items")
+    counts = items.select("text", "times").mapInArrow(stats, "term string, n long, size long, longest long").groupBy("term").agg(F.sum("n").alias("n"), F.sum("size").alias("size"), F.max("longest").alias("longest"))
+    counts = cut(counts, "terms")
     whole = counts.where("term is null").first()
     if whole is None or not whole["n"]:
         return
     total, mean, longest = int(whole["n"]), whole["size"] / whole["n"], int(whole["longest"])
+    chars = int(items.agg(F.coalesce(F.sum(F.length("text")), F.lit(0))).first()[0])
+    blocks = max(1, -(-chars // (4 * limit)))
     for k in range(blocks):
-        part = texts.where(F.pmod(F.xxhash64("item_id", "text"), F.lit(blocks)) == k)
-        items = [i for i in (make_item(r["item_id"], r["text"]) for r in part.orderBy("item_id", "text").collect()) if i.words]
-        own = sorted({w for i in items for w in i.words})
-        if blocks == 1:
-            frequency = {r["term"]: r["n"] for r in counts.where("term is not null").collect()}
-        else:
-            frequency = {r["term"]: r["n"] for r in counts.join(benchmark.sparkSession.createDataFrame([(w,) for w in own] or [("",)], "term string"), "term").collect()}
-        if items:
-            yield BlockMaxIndex.build(items, frequency, total, mean, max(32, longest))
-
-
-def find_leaks(docs: DataFrame, benchmark: DataFrame, threshold: float = 0.6, overlap: float = 0.8, grams: float = 0.5) -> DataFrame:
+        part = items.where(F.pmod(F.xxhash64("item_id", "text"), F.lit(blocks)) == k)
+        held = [i for i in (make_item(r["item_id"], r["text"], r["times"]) for r in part.orderBy("item_id", "text").collect()) if i.words]
+        own = benchmark.sparkSession.createDataFrame([(w,) for w in sorted({w for i in held for w in i.words})] or [("",)], "term string")
+        frequency = {r["term"]: r["n"] for r in counts.join(F.broadcast(own), "term").collect()}
+        if held:
+            yield BlockMaxIndex.build(held, frequency, total, mean, max(32, longest))
+
+
+def write_indexes(benchmark: DataFrame, limit: int = INDEX_WORDS) -> list[str]:
+    """The blocks of the index as files of the shared folder."""
+    out, paths = new_path(benchmark.sparkSession, "bm25"), []
+    for index in build_indexes(benchmark, limit):
+        paths.append(f"{out}/block-{len(paths):06d}")
+        fs, path = open_fs(paths[-1])
+        with fs.open_output_stream(path) as sink:
+            sink.write(pickle.dumps(index, pickle.HIGHEST_PROTOCOL))
+    return paths
+
+
+@lru_cache(maxsize=1)
+def read_index(uri: str) -> BlockMaxIndex:
+    """The one block that a worker holds."""
+    read_index.cache_clear()  # the last block goes before the next one comes
+    fs, path = open_fs(uri)
+    with fs.open_input_stream(path) as source:
+        return pickle.loads(source.read())
+
+
+def find_leaks(docs: DataFrame, benchmark: DataFrame, threshold: float = 0.6, overlap: float = 0.8, grams: float = 0.5, limit: int = INDEX_WORDS) -> DataFrame:
     """Per document of ``doc_id, text`` and item it contains: doc_id, item_id, score, start, end, question, answer, ngrams."""
-    spark = docs.sparkSession
     schema = "doc_id long, item_id long, score double, start int, end int, question double, answer double, ngrams double"
-    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    out = None
-    for index in build_indexes(benchmark):
-        shared = spark.sparkContext.broadcast(index)
+    kinds = (pa.int64(), pa.int64(), pa.float64(), pa.int32(), pa.int32(), pa.float64(), pa.float64(), pa.float64())
+    paths = write_indexes(benchmark, limit)
 
-        def run(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
-            own = shared.value
-            for batch in batches:
-                rows = [(d, own.items[n].item_id, *rest) for d, t in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True) for n, *rest in own.search(t, threshold, overlap, grams)]
-                if rows:
-                    kinds = (pa.int64(), pa.int64(), pa.float64(), pa.int32(), pa.int32(), pa.float64(), pa.float64(), pa.float64())
-                    yield pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], kind) for k, kind in enumerate(kinds)], names=["doc_id", "item_id", "score", "start", "end", "question", "answer", "ngrams"])
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for path in paths:
+                own = read_index(path)
+                for i in range(0, batch.num_rows, 256):
+                    part = batch.slice(i, 256)
+                    rows = [(d, own.items[n].item_id, *rest) for d, t in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), strict=True) for n, *rest in own.search(t, threshold, overlap, grams) for _ in range(own.items[n].times)]
+                    if rows:
+                        yield pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], kind) for k, kind in enumerate(kinds)], names=["doc_id", "item_id", "score", "start", "end", "question", "answer", "ngrams"])
 
-        found = texts.mapInArrow(run, schema)
-        out = found if out is None else out.unionByName(found)
-    return spark.createDataFrame([], schema) if out is None else out
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, schema)
 
 
-def remove_leaked(docs: DataFrame, benchmark: DataFrame, threshold: float = 0.6, overlap: float = 0.8, grams: float = 0.5) -> DataFrame:
+def remove_leaked(docs: DataFrame, benchmark: DataFrame, threshold: float = 0.6, overlap: float = 0.8, grams: float = 0.5, limit: int = INDEX_WORDS) -> DataFrame:
     """``docs`` without the rows that hold an item, in the same columns; texts are not shuffled."""
-    for index in build_indexes(benchmark):
-        leaked = _leak_test(docs.sparkSession.sparkContext.broadcast(index), threshold, overlap, grams)
-        docs = docs.where(~leaked(F.coalesce(F.col("text").cast("string"), F.lit(""))))
-    return docs
-
+    paths = write_indexes(benchmark, limit)
 
-def _leak_test(shared, threshold: float, overlap: float, grams: float):
-    @F.pandas_udf("boolean")
-    def leaked(texts: pd.Series) -> pd.Series:
-        return pd.Series([bool(shared.value.search(t, threshold, overlap, grams)) for t in texts], dtype=bool)
+    def clean(texts: list[str | None]) -> list[bool]:
+        good = [True] * len(texts)
+        for path in paths:
+            own = read_index(path)
+            good = [g and not own.search(t, threshold, overlap, grams) for g, t in zip(good, texts, strict=True)]
+        return good
 
-    return leaked
+    return keep_rows(docs, clean, at_once=256 if len(paths) == 1 else 10_000)  # a block is read once per call
 
 
 def op2_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
