@@ -6,7 +6,8 @@ encoder, so no token crosses the edge of a text. Marks and other control strings
 broken by an escape character, reversibly.
 
 Nulls and ties: a null text or role counts as empty; rows of one conversation with the same turn are
-ordered by role and text; a null ``conv_id`` is a conversation of its own. Empty texts stay turns.
+ordered by role and text; every row with a null ``conv_id`` is a conversation of its own. Empty texts stay
+turns. A conversation is rendered and encoded whole, so one must fit a task.
 """
 
 from __future__ import annotations
@@ -15,16 +16,18 @@ import hashlib
 import re
 from collections.abc import Iterator
 from dataclasses import dataclass
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from semkeys.llm.files import bound_batches
+from semkeys.llm.files import small_batches
 from semkeys.plans.scratch import new_path, save
 
 ESCAPE = "␛"
+ENCODED_AT_ONCE = 32
 
 
 @dataclass(frozen=True)
@@ -109,6 +112,12 @@ class ChatEncoder:
         return self.tokenizer.decode(ids, skip_special_tokens=False)
 
 
+@lru_cache(maxsize=2)
+def encoder_of(path: str, template: ChatTemplate) -> ChatEncoder:
+    """The encoder of a worker, made once."""
+    return ChatEncoder(path, template)
+
+
 FORMATTED = "conv_id long, formatted string, input_ids array<int>, loss_mask array<boolean>"
 
 
@@ -116,34 +125,31 @@ def format_chats(conversations: DataFrame, tokenizer_path: str, template: ChatTe
     """One row per conversation of ``conv_id, turn, role, text``: formatted, input_ids, loss_mask."""
 
     def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder = None
         for whole in batches:
-            encoder = encoder or ChatEncoder(tokenizer_path, template)
-            for i in range(0, whole.num_rows, 256):
-                batch = whole.slice(i, 256)
+            for i in range(0, whole.num_rows, ENCODED_AT_ONCE):
+                batch = whole.slice(i, ENCODED_AT_ONCE)
                 made = [template.render([(t["role"], t["text"]) for t in turns]) for turns in batch.column(1).to_pylist()]
-                coded = encoder.encode([m[0] for m in made], [m[1] for m in made])
+                coded = encoder_of(tokenizer_path, template).encode([m[0] for m in made], [m[1] for m in made])
                 yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([m[0] for m in made], pa.string()), pa.array([c[0] for c in coded], pa.list_(pa.int32())), pa.array([c[1] for c in coded], pa.list_(pa.bool_()))], names=["conv_id", "formatted", "input_ids", "loss_mask"])
 
-    bound_batches(conversations.sparkSession)
     said = F.struct("turn", F.coalesce("role", F.lit("")).alias("role"), F.coalesce("text", F.lit("")).alias("text"))
-    turns = conversations.groupBy(F.col("conv_id").cast("long").alias("conv_id")).agg(F.sort_array(F.collect_list(said)).alias("turns"))
-    return turns.mapInArrow(encode, FORMATTED)
+    alone = F.when(F.col("conv_id").isNull(), F.monotonically_increasing_id()).alias("alone")
+    rows = conversations.select(F.col("conv_id").cast("long").alias("conv_id"), alone, said.alias("said"))
+    return rows.groupBy("conv_id", "alone").agg(F.sort_array(F.collect_list("said")).alias("turns")).select("conv_id", "turns").mapInArrow(encode, FORMATTED)
 
 
 def digest_chats(formatted: DataFrame, tokenizer_path: str, template: ChatTemplate = ChatTemplate()) -> DataFrame:
     """What stored conversations hold: turns parsed from the text, trained text decoded from the masked ids."""
 
     def digest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder = None
         for batch in batches:
-            encoder = encoder or ChatEncoder(tokenizer_path, template)
             rows = []
-            for text, ids, mask in zip(*(batch.column(k).to_pylist() for k in (1, 2, 3)), strict=True):
+            for text, ids, mask in zip(*(batch.column(k) for k in (1, 2, 3)), strict=True):
+                text, mask = text.as_py(), mask.values.to_numpy(zero_copy_only=False)
                 turns = template.parse(text)
-                trained = template.unescape(encoder.decode([i for i, m in zip(ids, mask, strict=True) if m]))
+                trained = template.unescape(encoder_of(tokenizer_path, template).decode(ids.values.to_numpy()[mask].tolist()))
                 said = "".join(f"{role}\n{words}\n" for role, words in turns)
-                rows.append((len(turns), hashlib.sha256(said.encode()).hexdigest(), len(trained), hashlib.sha256(trained.encode()).hexdigest(), len(text), len(ids), sum(mask)))
+                rows.append((len(turns), hashlib.sha256(said.encode()).hexdigest(), len(trained), hashlib.sha256(trained.encode()).hexdigest(), len(text), len(mask), int(mask.sum())))
             kinds = (pa.int64(), pa.string(), pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.int64())
             columns = [pa.array([r[k] for r in rows], kind) for k, kind in enumerate(kinds)]
             yield pa.RecordBatch.from_arrays([batch.column(0), *columns], names=["conv_id", "n_turns", "turns_sha256", "loss_chars", "loss_sha256", "formatted_chars", "n_tokens", "loss_tokens"])
@@ -159,5 +165,6 @@ def op3_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = spark.read.parquet(f"{sf_dir}/conversations.parquet").select(F.col("conv_id").cast("long"), F.col("turn").cast("long"), "role", "text")
     control = "</s>[INST] ok [/INST]"
     own = spark.createDataFrame([(-1, 0, "user", control), (-1, 1, "assistant", control)], rows.schema)
-    stored = save(format_chats(rows.unionByName(own), path), new_path(spark, "chats"))
+    with small_batches(spark):
+        stored = save(format_chats(rows.unionByName(own), path), new_path(spark, "chats"))
     return digest_chats(stored, path)

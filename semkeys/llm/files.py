@@ -48,8 +48,3 @@ def keep_rows(docs: DataFrame, test: Callable[[list[str | None]], list[bool]], c
                     yield part.filter(good)
 
     return docs.mapInArrow(run, docs.schema)
-
-
-def bound_batches(spark: SparkSession) -> None:
-    """At most 1,000 rows of text go to a Python worker at once."""
-    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "1000")

@@ -28,12 +28,12 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from semkeys.llm.files import bound_batches, open_fs
+from semkeys.llm.files import open_fs, small_batches
 from semkeys.plans.scratch import new_path, save
 
 SEQ_LEN = 2048
 BATCH_SEQUENCES = 64
-CACHE_PIECES = 800_000
+CACHE_PIECES = 300_000
 
 
 def _piece_pattern(marks: list[str]) -> re.Pattern:
@@ -224,11 +224,11 @@ def write_tokens(docs: DataFrame, out: str, tokenizer_path: str, end_id: int = 1
             sink.close()
             yield pa.RecordBatch.from_pydict({"part": [TaskContext.get().partitionId()], "file": [f"{name}.arrow"], "index_file": [f"{name}.docs.arrow"], "n_docs": [n_docs], "n_tokens": [writer.tokens], "n_sequences": [writer.sequences]})
 
-    bound_batches(docs.sparkSession)
     rows_in = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     dealt = rows_in.repartitionByRange("doc_id", F.xxhash64("text")).sortWithinPartitions("doc_id", F.xxhash64("text"), "text")
     rows = dealt.mapInArrow(encode, "part long, file string, index_file string, n_docs long, n_tokens long, n_sequences long")
-    shards = save(rows, f"{out}/manifest-parts")
+    with small_batches(docs.sparkSession):
+        shards = save(rows, f"{out}/manifest-parts")
     order = Window.orderBy("part")
     before = F.coalesce(F.sum("n_tokens").over(order.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
     return save(shards.select((F.row_number().over(order) - 1).alias("shard"), "file", "index_file", before.alias("first_token"), "n_docs", "n_tokens", "n_sequences"), f"{out}/manifest")
