@@ -7,8 +7,9 @@ are reranked by the exact inner product in double precision. The share is not fi
 ``recall`` of the true neighbours of a bounded set of trial queries need, found by brute force.
 
 Centroids come from a bounded sample (``SAMPLE`` rows by hash); every row is indexed. Cells of one first
-centroid are scanned together, split by a hash of the id into chunks of about ``CHUNK`` rows, and
-queries come in blocks of about ``QUERY_BLOCK``, so no group grows with the data or with copies.
+centroid are scanned together, dealt into chunks of about ``CHUNK`` rows whatever their ids and values. Every row
+is sent once, to its chunk; a query is sent to each chunk that it visits. A task reads chunk after chunk as a
+sorted stream, rows before queries, so it holds one chunk and ``QUERIES`` queries at a time.
 
 Nulls and ties: vectors that are null, empty, zero, of another length than most, or hold null or
 non-finite components take no part; neither does a null id. Ties go to the smaller id. Rows that share
@@ -18,6 +19,7 @@ an id are candidates one by one; a query never finds its own id. No usable vecto
 from __future__ import annotations
 
 import heapq
+from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
@@ -29,8 +31,8 @@ from semkeys.plans.scratch import cut
 
 SAMPLE = 20_000
 TRIALS = 256
-CHUNK = 4096
-QUERY_BLOCK = 1024
+CHUNK = 8192
+QUERIES = 256
 
 
 def usable(rows: DataFrame, id_col: str, vec_col: str) -> DataFrame:
@@ -205,40 +207,54 @@ def nearest(queries: DataFrame, rows: DataFrame, index: MultiIndex, top: int = 2
     spark = rows.sparkSession
     shared = spark.sparkContext.broadcast(index)
     chunks = np.maximum(1, -(-index.counts.sum(1) // CHUNK))
-    blocks = max(1, -(-queries.count() // QUERY_BLOCK))
 
-    def plan(batches):
+    def plan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
-            for at in range(0, whole.num_rows, 256):
-                batch = whole.slice(at, 256)
-                out = ([], [], [], [])
-                for one, q in zip(batch.column(0).to_pylist(), _stack(batch.column(1)), strict=True):
-                    seen = shared.value.visited(q)
-                    for i in np.flatnonzero(seen.any(1)).tolist():
-                        for part, value in zip(out, (one, q, i, np.packbits(seen[i]).tobytes()), strict=True):
-                            part.append(value)
-                yield pa.RecordBatch.from_arrays([pa.array(out[0], pa.int64()), pa.array(out[1], pa.list_(pa.float64())), pa.array(out[2], pa.int32()), pa.array(out[3], pa.binary())], names=["id", "v", "i", "js"])
-
-    def scan(key, asked: pa.Table, held: pa.Table) -> pa.Table:
-        if not asked.num_rows or not held.num_rows:
-            return pa.table({"query_id": pa.array([], pa.int64()), "vec_id": pa.array([], pa.int64()), "score": pa.array([], pa.float64())})
-        q_ids, v_ids, j = asked["id"].to_numpy(), held["id"].to_numpy(), held["j"].to_numpy()
-        bits = np.unpackbits(np.frombuffer(b"".join(asked["js"].to_pylist()), np.uint8).reshape(len(q_ids), -1), axis=1).astype(bool)
-        a, b, score = best_of_block(q_ids, _stack(asked["v"]), v_ids, _stack(held["v"]), bits[:, j], top)
-        return pa.table({"query_id": pa.array(q_ids[a]), "vec_id": pa.array(v_ids[b]), "score": pa.array(score)})
+            for at in range(0, whole.num_rows, QUERIES):
+                batch = whole.slice(at, QUERIES)
+                seen = [shared.value.visited(q) for q in _stack(batch.column(1))]
+                where = [(k, int(i)) for k, s in enumerate(seen) for i in np.flatnonzero(s.any(1))]
+                js = pa.array([np.packbits(seen[k][i]).tobytes() for k, i in where], pa.binary())
+                own = batch.take(pa.array([k for k, _ in where], pa.int64()))
+                yield pa.RecordBatch.from_arrays([own.column(0), own.column(1), pa.array([i for _, i in where], pa.int32()), js], names=["id", "v", "i", "js"])
+
+    def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        at, held, block = None, [], None
+        for batch in batches:
+            place = np.stack([batch.column(k).to_numpy() for k in (0, 1, 2)])  # i, salt, 0 for a row and 1 for a query
+            edges = [0, *(np.flatnonzero((place[:, 1:] != place[:, :-1]).any(0)) + 1).tolist(), batch.num_rows]
+            for start, end in zip(edges[:-1], edges[1:], strict=True):
+                key, part = tuple(place[:2, start]), batch.slice(start, end - start)
+                if key != at:
+                    at, held, block = key, [], None
+                if place[2, start] == 0:
+                    held.append((part.column(3).to_numpy(), _stack(part.column(4)), part.column(5).to_numpy()))
+                    continue
+                if not held:
+                    continue
+                if block is None:
+                    block = [np.concatenate(x) for x in zip(*held, strict=True)]
+                v_ids, v, j = block
+                for k in range(0, part.num_rows, QUERIES):
+                    asked = part.slice(k, QUERIES)
+                    q_ids = asked.column(3).to_numpy()
+                    bits = np.unpackbits(np.frombuffer(b"".join(asked.column(6).to_pylist()), np.uint8).reshape(len(q_ids), -1), axis=1).astype(bool)
+                    a, b, score = best_of_block(q_ids, _stack(asked.column(4)), v_ids, v, bits[:, j], top)
+                    yield pa.RecordBatch.from_arrays([pa.array(q_ids[a]), pa.array(v_ids[b]), pa.array(score)], names=["query_id", "vec_id", "score"])
 
     per_row = F.element_at(F.array(*[F.lit(int(c)) for c in chunks]), F.col("i") + 1)
-    block = F.pmod(F.xxhash64("id"), F.lit(blocks)).cast("int")
     asked = queries.select("id", "v").mapInArrow(plan, "id long, v array<double>, i int, js binary")
-    asked = asked.withColumn("block", block).withColumn("salt", F.explode(F.sequence(F.lit(0), per_row - 1)))
-    held = rows.withColumn("salt", F.pmod(F.xxhash64("id"), per_row).cast("int")).withColumn("block", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
-    found = asked.groupBy("i", "salt", "block").cogroup(held.groupBy("i", "salt", "block")).applyInArrow(scan, FOUND)
+    asked = asked.select("i", F.explode(F.sequence(F.lit(0), per_row - 1)).alias("salt"), F.lit(1).alias("asks"), "id", "v", F.lit(0).alias("j"), "js")
+    held = rows.select("i", F.pmod(F.monotonically_increasing_id(), per_row).cast("int").alias("salt"), F.lit(0).alias("asks"), "id", "v", "j", F.lit(None).cast("binary").alias("js"))
+    met = held.unionByName(asked).repartition("i", "salt").sortWithinPartitions("i", "salt", "asks")
+    found = met.mapInArrow(scan, FOUND)
     order = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
     return found.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= top).select("query_id", "rank", "vec_id", "score")
 
 
 def op10_nearest(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The 20 nearest of every twentieth vector among all ``embeddings`` by inner product."""
+    """The 20 nearest of every twentieth vector among all ``embeddings`` by inner product. Vectors that are null, zero, hold null or
+    non-finite components, or have another length than most (no inner product with those is defined) take no part."""
     rows = usable(spark.read.parquet(f"{sf_dir}/embeddings.parquet"), "vec_id", "embedding")
     if rows.isEmpty():
         return spark.createDataFrame([], "query_id long, rank int, vec_id long, score double")
