@@ -1,10 +1,11 @@
 """Licence statements in documents: a paragraph classifier confirmed by templates.
 
 A multinomial logistic regression over word uni- and bigrams tells licence families apart from each
-other and from an unknown class. It is fitted on the templates, on shortened and mixed forms of them,
-and on ``NEGATIVES`` paragraphs of the corpus, chosen by hash, as the unknown class; the least
-probability at which a family is named is calibrated on a held-out half of those. Its vocabulary holds
-only n-grams of the templates that those paragraphs do not have, so a paragraph without any of them is
+other and from an unknown class. It is fitted on the templates and shortened forms of them; the unknown class
+is ``NEGATIVES`` lines of the corpus, chosen by hash from all lines, without those that hold a template, and
+sentences that only talk about licences. The least probability at which a family is named is the one that
+all but one in a thousand of a held-out half of the unknown class stay below. The vocabulary holds
+only n-grams of the templates that the corpus lines do not have, so a paragraph without any of them is
 unknown by definition and never leaves the scan. A named paragraph must then contain the greater part
 of some template of its family.
 
@@ -91,6 +92,19 @@ TEMPLATES = {
         "SPDX-License-Identifier: Unlicense",
     ),
 }
+#: Sentences that name no licence, for the unknown class.
+TALK = (
+    "The city council issued a driving license to the applicant after the test.",
+    "Read the license before you use the software.",
+    "Which license should I choose for my source code?",
+    "The publisher keeps all rights and gives no permission to copy the work.",
+    "Her fishing license expired in March.",
+    "The court ruled that the terms of the license agreement were void.",
+    "Permission to film in the public library was granted free of charge.",
+    "A copy of the report may be obtained from the public office.",
+    "The software is free for any person who wants to modify it.",
+    "This program is made available by the foundation.",
+)
 MARKS = ("dnl", "rem")  # comment marks of letters; the others are no words
 
 
@@ -114,40 +128,40 @@ class LicenceModel:
 
     def probabilities(self, words: list[str]) -> np.ndarray:
         """What the scan computes, for one paragraph; for tests and calibration."""
-        have = _grams(words)
+        return self.of_grams(_grams(words))
+
+    def of_grams(self, have: set[str]) -> np.ndarray:
         x = np.array([g in have for g in self.vocabulary] + [True], float)
         z = x @ self.weights
         e = np.exp(z - z.max())
         return e / e.sum()
 
 
-def fit(negatives: list[str], templates: dict[str, tuple[str, ...]] = TEMPLATES, rounds: int = 400, rate: float = 0.5, decay: float = 1e-3) -> LicenceModel:
-    """Fit on the templates and a bounded list of ordinary paragraphs."""
-    rng = np.random.default_rng(5)
+def fit(negatives: list[set[str]], templates: dict[str, tuple[str, ...]] = TEMPLATES, rounds: int = 400, rate: float = 0.5, decay: float = 1e-3) -> LicenceModel:
+    """Fit on the templates and the n-grams of a bounded list of other paragraphs."""
     families = [*sorted(templates), UNKNOWN]
-    plain = [w for w in map(_words, negatives) if w]
-    usual = set().union(*map(_grams, plain[::2])) if plain else set()
+    usual = set().union(*negatives[::2])
     positive = [(families.index(f), _words(t)) for f in sorted(templates) for t in templates[f]]
     vocabulary = sorted(set().union(*(_grams(w) for _, w in positive)) - usual)
     column = {g: i for i, g in enumerate(vocabulary)}
     rows, y = [], []
 
-    def add(label: int, words: list[str]) -> None:
+    def add(label: int, have: set[str]) -> None:
         x = np.zeros(len(vocabulary) + 1)
-        x[[column[g] for g in _grams(words) if g in column]] = 1
+        x[[column[g] for g in have if g in column]] = 1
         x[-1] = 1
         rows.append(x)
         y.append(label)
 
     for label, words in positive:
         for k in range(8):
-            noise = list(plain[2 * int(rng.integers(len(plain) // 2))]) if len(plain) > 1 and k else []
-            add(label, noise[: int(rng.integers(12))] + words)
-            add(label, words[: max(3, len(words) - k)])
+            add(label, _grams(words))
+            add(label, _grams(words[: max(3, len(words) - k)]))
         for w in words:  # a word of a licence alone names none
-            add(len(families) - 1, [w])
-    for words in plain[::2]:
-        add(len(families) - 1, words)
+            add(len(families) - 1, {w})
+    talk = [_grams(_words(t)) for t in TALK]
+    for have in [*negatives[::2], *talk[::2]]:
+        add(len(families) - 1, have)
     x, y = np.array(rows), np.array(y)
     share = np.bincount(y, minlength=len(families)).astype(float)
     per_row = (1 / np.maximum(share, 1))[y] / len(families)
@@ -160,9 +174,8 @@ def fit(negatives: list[str], templates: dict[str, tuple[str, ...]] = TEMPLATES,
         speed = 0.9 * speed - rate * (x.T @ (p * per_row[:, None]) + decay * weights)
         weights += speed
     model = LicenceModel(families, vocabulary, weights, 0.5)
-    held = [model.probabilities(w)[:-1].max() for w in plain[1::2]]
-    model.least = float(max(0.5, np.max(held) + 1e-6)) if held else 0.5
-    model.least = min(model.least, 0.95)
+    held = sorted((float(model.of_grams(have)[:-1].max()) for have in [*negatives[1::2], *talk[1::2]]), reverse=True)
+    model.least = max(0.5, held[len(held) // 1000] + 1e-6)
     return model
 
 
@@ -171,17 +184,22 @@ def _paragraph_words(text: Column) -> Column:
     return F.filter(F.split(lower, "[^a-z0-9]+"), lambda w: w != "")
 
 
-def negatives_of(docs: DataFrame, count: int = NEGATIVES) -> list[str]:
-    """``count`` paragraphs by hash that do not speak of licences, to stand for the unknown class.
+def negatives_of(docs: DataFrame, count: int = NEGATIVES, templates: dict[str, tuple[str, ...]] = TEMPLATES, contained: float = 0.8) -> list[set[str]]:
+    """What ``count`` lines by hash, whole ones from anywhere in a text, share with the n-grams of the templates.
 
-    Documents are thinned by hash to about ``count`` first, so that no task sends more as the table grows.
+    Lines that hold a template are none of the unknown class. Documents are thinned by hash to about twice ``count``
+    first, so that no task sends more as the table grows.
     """
+    known = [_grams(_words(t)) for f in sorted(templates) for t in templates[f]]
+    every = F.array(*[F.lit(g) for g in sorted(set().union(*known))])
     thin = docs.select("doc_id", "text").where(F.col("text").isNotNull())
     share = min(1.0, 2 * count / max(1, docs.count()))
-    some = thin.where(F.pmod(F.xxhash64("doc_id", "text"), F.lit(1_000_000_007)) < int(share * 1_000_000_007))
-    one = some.select(F.explode(F.slice(F.split("text", "\n"), 1, 4)).alias("p"))
-    plain = one.where(~F.lower("p").contains("licen") & (F.length("p") > 0)).select(F.substring("p", 1, 2000).alias("p"))
-    return [r["p"] for r in plain.orderBy(F.xxhash64("p"), "p").limit(count).collect()]
+    some = thin.where(F.pmod(F.xxhash64("doc_id", "text"), F.lit(1_000_000_007)) <= int(share * 1_000_000_007))
+    lines = some.select(F.explode(F.split("text", "\n")).alias("p")).where(F.length("p") > 0)
+    worded = lines.select(F.xxhash64("p").alias("h"), _paragraph_words(F.col("p")).alias("words"))
+    grams = worded.select("h", F.array_sort(F.array_intersect(F.concat("words", _pairs(F.col("words"))), every)).alias("grams"))
+    found = [set(r["grams"]) for r in grams.orderBy("h", "grams").limit(count).collect()]
+    return [have for have in found if all(len(have & g) < contained * len(g) for g in known)]
 
 
 def _pairs(words: Column) -> Column:
