@@ -382,9 +382,85 @@ def test_nearest_of_nothing(spark, tmp_path):
     assert ann.op10_nearest(spark, str(tmp_path)).count() == 0
 
 
-def test_benchmark_passages_take_many_items(spark, tmp_path):
-    from semkeys import queries
+def test_nearest_without_structure(spark):
+    r = np.random.default_rng(5)
+    v = r.normal(size=(3000, 64))
+    v[1000:1500] = v[7]  # a crowd of one vector, and one id for many rows
+    rows = [(i if i < 2900 else 2900, [float(x) for x in v[i]]) for i in range(3000)]
+    table = ann.usable(spark.createDataFrame(rows, "vec_id long, embedding array<double>"), "vec_id", "embedding")
+    index, placed = ann.build_index(table)
+    got = collections.defaultdict(set)
+    for x in ann.nearest(placed.where("id % 100 = 0 and id < 2900"), placed, index).collect():
+        got[x.query_id].add(round(x.score, 9))
+    hit = total = 0
+    for q in range(0, 2900, 100):
+        s = v @ v[q]
+        s[q] = -np.inf
+        best = sorted((round(float(x), 9) for x in s), reverse=True)[:20]
+        hit += sum(b in got[q] for b in best)
+        total += 20
+    assert hit / total >= 0.9
+
+
+def test_ngram_join_hot_passage(spark, rng):
+    """One passage in every document, and one large family of near copies beside it."""
+    common = words(rng, 30)
+    texts = [f"{words(rng, rng.randrange(1, 30), 3000)} {common}" for _ in range(400)]
+    base = words(rng, 60, 3000).split()
+    for _ in range(300):
+        v = list(base)
+        for _ in range(rng.randrange(6)):
+            v[rng.randrange(len(v))] = words(rng, 1, 3000)
+        texts.append(" ".join(v))
+    rows = list(enumerate(texts))
+    got = {r.doc_id: (r.n_shingles, r.component_id) for r in ngramjoin.similar_groups(spark.createDataFrame(rows, "doc_id long, text string"), 3, 80).collect()}
+    assert got == brute_groups(rows, 3, 80)
+
 
-    spark.range(100_001).select(F.col("id").alias("item_id"), F.format_string("item number %d.", "id").alias("text")).write.parquet(f"{tmp_path}/benchmark.parquet")
-    docs_of(spark, ["x item number 100000. y", "none"]).write.parquet(f"{tmp_path}/documents.parquet")
-    assert [tuple(r) for r in queries.q_benchmark_passages(spark, str(tmp_path)).collect()] == [(100_000, 0)]
+def test_ngram_join_one_id_of_several_texts(spark):
+    texts = ["a b c d e f g", "q r s t u v w", "a b c d e f g", "q r s t u v w"]
+    got = {(r.doc_id, r.component_id) for r in ngramjoin.similar_groups(spark.createDataFrame(list(zip([5, 5, 7, 3], texts, strict=True)), "doc_id long, text string"), 3, 80).collect()}
+    assert got == {(5, 3), (7, 3), (3, 3)}
+
+
+def test_words_of_long_texts():
+    h = ngramjoin.WordHasher()
+    text = " ".join(f"w{i % 977}" for i in range(90_000)).encode() + b" " + b"x" * 600_000 + b" end"
+    long, at = h.words([text])
+    short, _ = h.words([b"w0 w1 end"])
+    assert at.tolist() == [0, 90_002] and long[0] == short[0] == long[977] and long[1] == short[1] and long[-1] == short[-1]
+
+
+def test_leaks_by_many_blocks(spark, rng):
+    items = [words(rng, 12, 900) + "?" for _ in range(60)]
+    bench = spark.createDataFrame([(i, t) for i, t in enumerate(items)] + [(0, items[0])] * 3, "item_id long, text string")
+    docs = docs_of(spark, [f"{words(rng, 40)} {items[i]} {words(rng, 40)}" for i in range(0, 60, 7)] + [words(rng, 90) for _ in range(20)])
+    one = decontaminate.find_leaks(docs, bench).orderBy("doc_id", "item_id").collect()
+    many = decontaminate.find_leaks(docs, bench, limit=60).orderBy("doc_id", "item_id").collect()
+    near = lambda rows: [(*r[:2], round(r.score, 9), *r[3:]) for r in rows]
+    assert len(decontaminate.write_indexes(bench, 60)) > 3 and near(one) == near(many)
+    assert collections.Counter((r.doc_id, r.item_id) for r in one) == {(k, i): 4 if i == 0 else 1 for k, i in enumerate(range(0, 60, 7))}
+    assert decontaminate.remove_leaked(docs, bench, limit=60).count() == 20
+
+
+def test_chats_without_an_id(spark):
+    rows = [(None, i, "user", "x") for i in range(50)]
+    got = chat.format_chats(spark.createDataFrame(rows, "conv_id long, turn long, role string, text string"), _tokenizer_assets.path("byte_bpe_50k.json"))
+    assert got.count() == 50
+
+
+def test_licence_lines_against_a_plain_scorer(spark, rng):
+    pieces = [t for f in licences.TEMPLATES.values() for t in f]
+    lines = [" ".join([words(rng, rng.randrange(5)), *rng.choice(pieces).split()[: rng.randrange(2, 30)], words(rng, rng.randrange(5))]) for _ in range(150)] + list(licences.TALK)
+    docs = docs_of(spark, lines)
+    model = licences.fit(licences.negatives_of(docs_of(spark, [words(rng, 20) + " the of this work is a use" for _ in range(200)]), 200))
+    want = set()
+    for i, t in enumerate(lines):
+        w = licences._words(t)
+        p = model.probabilities(w)
+        if p[:-1].max() >= model.least and licences._grams(w) & set(model.vocabulary):
+            family = model.families[int(np.argmax(p[:-1]))]
+            share = max(len(licences._grams(w) & licences._grams(licences._words(x))) / len(licences._grams(licences._words(x))) for x in licences.TEMPLATES[family])
+            want.add((i, family, round(share, 9), share >= 0.8))
+    got = {(r.doc_id, r.family, round(r.similarity, 9), r.confirmed) for r in licences.scan(docs, model).collect()}
+    assert got == want and not any(g[0] >= 150 and g[3] for g in got)
