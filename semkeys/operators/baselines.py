@@ -93,17 +93,18 @@ def budget_strict(sc: Scope, keys: KeySet, budget: float, beam: int = 2, **how)
     search = BudgetSearch(strict_scope(sc), plain, budget, 1, expand_with=pair_edges, **how)
     began, done, order = time.time(), frozenset(), ()
     for c in search.dag.bottom_up():
-        if c in search.open(done) and search.expand(done, c)[1] <= budget + 1e-12:
+        if c in search.open(done) and search.expand(done, c).cost <= budget + 1e-12:
             done, order = done | {c}, (*order, c)
-    eg, cost, merges = search.memo[done]
-    return BudgetReport(order, cost, merges, time.time() - began, search.expansions, eg)
+    state = search.memo[done]
+    return BudgetReport(order, state.cost, state.merges, time.time() - began, search.expansions, state.entities, False, len(search.memo))
 
 
 def mine_conditional_keys(df: DataFrame, attrs: list[str], support: float = 0.02, max_len: int = 3) -> list[tuple[tuple[str, str] | None, tuple[str, ...]]]:
     """Minimal attribute sets that are unique among the rows where one attribute has one value.
 
     Breadth-first over condition and key size; a level is one aggregation per attribute set. A condition
-    must hold for ``support`` of the rows; supersets of found keys under it are skipped.
+    must hold for ``support`` of the rows, so an attribute has ``1 / support`` conditions at most; supersets of found
+    keys under it are skipped.
     """
     rows = df.count()
     found: list[tuple[tuple[str, str] | None, tuple[str, ...]]] = []
@@ -112,7 +113,7 @@ def mine_conditional_keys(df: DataFrame, attrs: list[str], support: float = 0.02
             for cond in [None, *(a for a in attrs if a not in key)] if size < max_len else [None]:
                 group = df.groupBy(*([cond] if cond else []), *key).agg(F.count("*").alias("n"))
                 per = group.groupBy(*([cond] if cond else [])).agg(F.sum("n").alias("rows"), F.max("n").alias("most")).where((F.col("rows") >= support * rows) & (F.col("most") == 1))
-                for r in per.orderBy(*([cond] if cond else ["rows"])).limit(1000).collect():
+                for r in per.orderBy(*([cond] if cond else ["rows"])).collect():
                     at = (cond, str(r[cond])) if cond else None
                     if not any(c in (None, at) and set(k) <= set(key) for c, k in found):
                         found.append((at, key))

@@ -10,13 +10,12 @@ from itertools import combinations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from semkeys.operators.chase import chase_sequence, merge
+from semkeys.operators.chase import marginal_steps, merge
 from semkeys.operators.entities import EntityGraph
 from semkeys.operators.exact import synthesize, synthesize_scc
-from semkeys.operators.match import Scope, find_matches, recursive_costs, upper_bound
+from semkeys.operators.match import Scope, best_costs, find_matches, recursive_costs, upper_bound
 from semkeys.plans.depgraph import DependencyDag, build_dependency
-from semkeys.plans.keys import CENTER, KeySet, SemanticKey
-from semkeys.plans.scratch import cut
+from semkeys.plans.keys import KeySet, SemanticKey
 
 Component = tuple[str, ...]
 
@@ -41,18 +40,17 @@ def graph_size(sc: Scope, keys: KeySet) -> int:
     return total + sum(f.where("id is not null").distinct().count() for f in by_kind.values())
 
 
-def chase_cost(steps: DataFrame, n_nodes: int) -> tuple[float, int]:
-    """Share of nodes whose eid moved times the sum of the steps' costs, and the number of steps."""
-    r = steps.agg(F.count("*").alias("n"), F.coalesce(F.sum("cost"), F.lit(0.0)).alias("c")).first()
-    return r["n"] / n_nodes * r["c"], r["n"]
+def sequence_cost(moved: int, step_cost: float, n_nodes: int) -> float:
+    """Share of nodes whose identifiers moved, times the sum of all steps' costs: of a whole sequence, not of its parts."""
+    return moved / n_nodes * step_cost
 
 
-def estimate(sc: Scope, key: SemanticKey, n_nodes: int, matches: DataFrame | None = None, how: str = "paper") -> float:
+def estimate(sc: Scope, key: SemanticKey, n_nodes: int, matches: DataFrame | None = None, how: str = "paper", costs: dict[str, DataFrame] | None = None) -> float:
     """Matches of the centre over all nodes, times the greatest cost a match can have (``paper``); ``safe``
     multiplies by the centre's matches once more and so bounds the cost of any sequence from above."""
-    found = matches if matches is not None else find_matches(sc, key)
+    found = matches if matches is not None else find_matches(sc, key, costs)
     centers = found.select(f"n_{key.center.id}").distinct().count()
-    u = centers / n_nodes * upper_bound(sc, key, found)
+    u = centers / n_nodes * upper_bound(sc, key, found, costs)
     return u * centers if how == "safe" else u
 
 
@@ -64,9 +62,30 @@ def select_beam(open_costs: dict[Component, float], low: float, high: float, bea
     return picked, rest[0][0] if rest else None
 
 
+@dataclass
+class Window:
+    """An entry of the cost-window stack: a layer (components applied so far) and the range of costs that it may still open."""
+
+    layer: int
+    low: float
+    high: float
+
+
+@dataclass
+class State:
+    """What a prefix of components reaches: partitions, identifiers moved, sum of step costs, merges, cost of the sequence."""
+
+    entities: EntityGraph
+    moved: int = 0
+    step_cost: float = 0.0
+    merges: int = 0
+    cost: float = 0.0
+
+
 @dataclass
 class BudgetReport:
-    """A chase found by the search: applied components in order, cost, coverage and when."""
+    """A chase found by the search: applied components in order, cost, coverage and when. ``truncated``: the search ended at its bound
+    of expansions or its deadline, so there may be better ones. ``held`` is the greatest number of prefixes in memory."""
 
     applied: tuple[Component, ...]
     cost: float
@@ -74,12 +93,19 @@ class BudgetReport:
     seconds: float
     expansions: int
     entities: EntityGraph
+    truncated: bool = False
+    held: int = 0
 
 
 @dataclass
 class BudgetSearch:
-    """State of the search; snapshots are kept by the set of applied components, since the partition that a
-    set reaches does not depend on the order."""
+    """State of the search. Reached states are kept by the set of applied components, since the partition that a set reaches does not
+    depend on the order; the costs of a sequence are those of its own steps.
+
+    The stack has a window of costs for every open layer. A layer opens its ``beam`` cheapest candidates inside the window, whose
+    next lower end is then the cost of the first one left out; its upper end is what is left of the budget, and for the
+    objective ``min_cost`` also what is left below the best complete chase so far.
+    """
 
     sc: Scope
     keys: KeySet
@@ -92,12 +118,14 @@ class BudgetSearch:
     estimate_how: str = "paper"
     objective: str = "max_coverage_then_cost"
     deadline: float | None = None
-    max_expansions: int = 500
+    max_expansions: int | None = None
     prune: bool = True
     expand_with: Callable | None = None
     costs: dict | None = None
-    memo: dict[frozenset, tuple[EntityGraph, float, int]] = field(default_factory=dict)
+    memo: dict[frozenset, State] = field(default_factory=dict)
     estimates: dict[Component, float] = field(default_factory=dict)
+    stack: list[Window] = field(default_factory=list)
+    trace: list[tuple[int, float, float, tuple[Component, ...]]] = field(default_factory=list)
     expansions: int = 0
 
     def __post_init__(self):
@@ -105,7 +133,7 @@ class BudgetSearch:
         self.n_nodes = self.n_nodes or graph_size(self.sc, self.keys)
         if self.costs is None:
             self.costs = recursive_costs(self.sc, self.keys) if any(k.variables for k in self.keys) else {}
-        self.memo[frozenset()] = (EntityGraph(), 0.0, 0)
+        self.memo[frozenset()] = State(EntityGraph())
         self.began = time.time()
 
     def cost_of(self, component: Component) -> float:
@@ -116,18 +144,18 @@ class BudgetSearch:
                 k = self.keys[name]
                 state = self.dag.state[name]
                 if state.estimate is None:
-                    state.estimate = estimate(self.sc, k, self.n_nodes, find_matches(self.sc, k, self.costs), self.estimate_how)
+                    state.estimate = estimate(self.sc, k, self.n_nodes, find_matches(self.sc, k, self.costs), self.estimate_how, self.costs)
                 total += state.estimate
             self.estimates[component] = total
         return self.estimates[component]
 
-    def expand(self, prefix: frozenset, component: Component) -> tuple[EntityGraph, float, int]:
-        """Enforce a component on top of a prefix; its steps' cost is added to the prefix's."""
+    def expand(self, prefix: frozenset, component: Component) -> State:
+        """Enforce a component on top of a prefix. Only steps beyond the prefix's partition count."""
         after = prefix | {component}
         if after not in self.memo:
             self.expansions += 1
-            eg, spent, merges = self.memo[prefix]
-            new = EntityGraph(dict(eg.parts))
+            state = self.memo[prefix]
+            eg, new = state.entities, EntityGraph(dict(state.entities.parts))
             if self.dag.is_recursive(component):
                 synthesize_scc(self.sc, self.keys, component, new, self.costs)
             else:
@@ -135,13 +163,16 @@ class BudgetSearch:
                 edges = (self.expand_with or synthesize)(self.sc, k, eg, self.costs, None, self.prune)
                 if edges is not None:
                     new.parts[k.entity] = merge(eg.parts.get(k.entity), edges)
-            steps, price = 0, 0.0
-            for name in component:
-                k = self.keys[name]
-                c, n = chase_cost(cut(chase_sequence(self.sc, k, find_matches(self.sc, k, self.costs), new, self.pair_cost), "steps"), self.n_nodes)
-                steps += n
-                price += float(n) if self.unit_cost else c
-            self.memo[after] = (new, spent + price, merges + steps)
+            moved, steps, price = state.moved, 0, state.step_cost
+            for entity in dict.fromkeys(self.keys[name].entity for name in component):
+                if entity not in new.parts:
+                    continue
+                own = best_costs(self.sc, [self.keys[name] for name in component if self.keys[name].entity == entity], self.costs)
+                found = marginal_steps(eg.parts.get(entity), new.parts[entity], own, self.pair_cost)
+                r = found.agg(F.count("*").alias("n"), F.coalesce(F.sum("moved"), F.lit(0)).alias("moved"), F.coalesce(F.sum("cost"), F.lit(0.0)).alias("c")).first()
+                steps, moved, price = steps + r["n"], moved + int(r["moved"]), price + r["c"]
+            merges = state.merges + steps
+            self.memo[after] = State(new, moved, price, merges, float(merges) if self.unit_cost else sequence_cost(moved, price, self.n_nodes))
         return self.memo[after]
 
     def open(self, prefix: frozenset) -> list[Component]:
@@ -156,7 +187,12 @@ class BudgetSearch:
         return (-a.merges, a.cost) < (-b.merges, b.cost)
 
     def over(self) -> bool:
-        return self.expansions >= self.max_expansions or (self.deadline is not None and time.time() - self.began > self.deadline)
+        return (self.max_expansions is not None and self.expansions >= self.max_expansions) or (self.deadline is not None and time.time() - self.began > self.deadline)
+
+    def ceiling(self, prefix: frozenset, best: BudgetReport | None) -> float:
+        """Upper end of the window of the next layer."""
+        most = self.budget if best is None or self.objective != "min_cost" else min(self.budget, best.cost)
+        return most - self.memo[prefix].cost
 
     def run(self) -> Iterator[BudgetReport]:
         """Ever better chases within the budget. A node of the search is a prefix; each window of a layer
@@ -170,23 +206,36 @@ class BudgetSearch:
                 return
             seen.add(prefix)
             ready = {c: self.cost_of(c) for c in self.open(prefix)}
-            low, extended = 0.0, False
-            while ready and low is not None and not self.over():
-                picked, low = select_beam(ready, low, float("inf"), self.beam)
+            window = Window(len(prefix), 0.0, self.ceiling(prefix, best))
+            self.stack.append(window)
+            extended = False
+            while ready and not self.over():
+                window.high = min(window.high, self.ceiling(prefix, best))
+                if self.estimate_how == "paper":  # not a bound: candidates beyond the window may still fit
+                    picked, low = select_beam(ready, window.low, float("inf"), self.beam)
+                else:
+                    picked, low = select_beam(ready, window.low, window.high + 1e-12, self.beam)
+                if not picked:
+                    break
+                self.trace.append((window.layer, window.low, window.high, tuple(picked)))
                 for c in picked:
                     ready.pop(c)
                 now, said = prefix, order
                 for c in picked:
-                    if self.expand(now, c)[1] <= self.budget + 1e-12:
+                    if self.expand(now, c).cost <= self.budget + 1e-12:
                         now, said = now | {c}, (*said, c)
                     if self.over():
                         break
                 if now != prefix:
                     extended = True
                     yield from explore(now, said)
-            if not extended:
-                eg, cost, merges = self.memo[prefix]
-                found = BudgetReport(order, cost, merges, time.time() - self.began, self.expansions, eg)
+                if low is None:
+                    break
+                window.low = low
+            self.stack.pop()
+            if not extended and (order or not self.dag.components or self.objective != "min_cost"):
+                state = self.memo[prefix]
+                found = BudgetReport(order, state.cost, state.merges, time.time() - self.began, self.expansions, state.entities, self.over(), len(self.memo))
                 if self.better(found, best):
                     best = found
                     yield found
@@ -214,12 +263,8 @@ def best_chase_bruteforce(search: BudgetSearch) -> BudgetReport:
                 search.expand(done, c)
                 done |= {c}
             else:
-                eg, cost, merges = search.memo[done]
-                report = BudgetReport(chosen, cost, merges, 0.0, search.expansions, eg)
-                if cost <= search.budget + 1e-12 and search.better(report, best):
+                state = search.memo[done]
+                report = BudgetReport(chosen, state.cost, state.merges, 0.0, search.expansions, state.entities)
+                if state.cost <= search.budget + 1e-12 and search.better(report, best):
                     best = report
     return best
-
-
-def center_column(key: SemanticKey) -> str:
-    return f"n_{next(n.id for n in key.nodes if n.role == CENTER)}"

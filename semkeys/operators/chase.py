@@ -73,6 +73,24 @@ def chase_sequence(sc: Scope, key: SemanticKey, matches: DataFrame, eg: EntityGr
     return steps.select(F.lit(key.key_id).alias("key_id"), F.col("first.node_id").alias("v"), F.col("node_id").alias("v2"), cost.alias("cost"))
 
 
+def marginal_steps(before: DataFrame | None, after: DataFrame, costs: DataFrame, pair_cost: str = "max") -> DataFrame:
+    """The canonical steps from one partition of an entity to a coarser one: v, v2, moved, cost.
+
+    In each new class the old class with the cheapest node (``costs``: node_id, cost; then the least id) stays, and every other old
+    class is one step that moves the identifiers of all its nodes. Steps that earlier keys took are not counted again.
+    """
+    was = before.select("node_id", F.col("eid").alias("was")) if before is not None else after.select("node_id", F.col("node_id").alias("was"))
+    rows = after.join(was, "node_id", "left").withColumn("was", F.coalesce("was", "node_id")).join(costs, "node_id", "left")
+    best = F.min(F.when(F.col("cost").isNotNull(), F.struct("cost", "node_id")))
+    old = rows.groupBy("eid", "was").agg(F.count("*").alias("moved"), best.alias("best"))
+    old = old.withColumn("best", F.coalesce("best", F.struct(F.lit(float("inf")).alias("cost"), F.col("was").alias("node_id"))))
+    first = old.groupBy("eid").agg(F.min("best").alias("first"), F.count("*").alias("k")).where("k > 1")
+    steps = old.join(first, "eid").where(F.col("best.node_id") != F.col("first.node_id"))
+    own, stays = F.when(F.col("best.cost") < float("inf"), F.col("best.cost")).otherwise(F.lit(0.0)), F.col("first.cost")
+    cost = {"max": F.greatest(own, stays), "sum": own + stays, "member": own}[pair_cost]
+    return steps.select(F.col("first.node_id").alias("v"), F.col("best.node_id").alias("v2"), "moved", cost.alias("cost"))
+
+
 def validate(sc: Scope, keys: KeySet, eids: dict[str, DataFrame] | None = None) -> DataFrame:
     """Violations: agreeing matches whose centres are different entities under ``eids`` (default: all are).
 

@@ -5,7 +5,6 @@ from __future__ import annotations
 from collections import defaultdict
 from dataclasses import dataclass, field
 
-import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -38,12 +37,14 @@ def union_find(pairs: list[tuple[str, str]]) -> dict[str, str]:
 def close(edges: DataFrame, mode: str = "auto", limit: int = DRIVER_EDGES) -> DataFrame:
     """Classes of the equivalence that ``a, b`` edges span: node_id, eid (least id), classes of two or more only.
 
-    ``auto`` takes at most ``limit`` edges to the driver and otherwise contracts stars in Spark.
+    The edges are written once. ``auto`` closes at most ``limit`` of them at the driver and contracts stars in Spark
+    beyond; the classes are the same.
     """
     spark = edges.sparkSession
     if mode != "spark":
-        few = edges.select("a", "b").limit(limit + 1).toArrow()
-        if mode == "driver" or few.num_rows <= limit:
+        edges = cut(edges.select("a", "b"), "edges")
+        if mode == "driver" or edges.count() <= limit:
+            few = edges.toArrow()
             rows = sorted(union_find(list(zip(few["a"].to_pylist(), few["b"].to_pylist(), strict=True))).items())
             import pyarrow as pa
 
@@ -98,20 +99,10 @@ def quotient_edges(edges: DataFrame, classes: DataFrame) -> DataFrame:
     return moved.select(F.coalesce("s", "src").alias("src"), F.coalesce("d", "dst").alias("dst"), "rel").distinct()
 
 
-def combine(*parts: DataFrame | None) -> DataFrame | None:
-    """The closure of several partitions of one entity."""
-    known = [p for p in parts if p is not None]
-    if len(known) < 2:
-        return known[0] if known else None
-    edges = None
-    for p in known:
-        one = p.where("node_id <> eid").select(F.col("node_id").alias("a"), F.col("eid").alias("b"))
-        edges = one if edges is None else edges.unionByName(one)
-    return close(edges)
-
-
-def class_sizes(part: DataFrame) -> DataFrame:
-    return part.groupBy("eid").agg(F.count("*").alias("n"))
+def stars(edges: DataFrame) -> DataFrame:
+    """Classes of edges that are closed already: every ``a`` once, hanging on the least node of its class."""
+    edges = cut(edges, "stars")
+    return edges.select(F.col("a").alias("node_id"), F.col("b").alias("eid")).unionByName(edges.select(F.col("b").alias("node_id"), F.col("b").alias("eid")).distinct())
 
 
 def changed(part: DataFrame | None, before: DataFrame | None) -> int:
@@ -133,7 +124,3 @@ def members(rows: list[tuple[str, str]]) -> list[list[str]]:
 
 def freeze(part: DataFrame) -> DataFrame:
     return cut(part, "entities")
-
-
-def as_array(part: DataFrame, limit: int = DRIVER_EDGES) -> np.ndarray:
-    return np.array(part.select("node_id", "eid").limit(limit).collect(), dtype=object)

@@ -1,16 +1,21 @@
-"""The two-phase matcher: partial validation by trees, then synthesis from the leaves of the dependency graph."""
+"""The two-phase matcher: top-down validation by trees, then synthesis from the leaves of the dependency graph.
+
+Every key is matched once. Its signatures are written with the costs of its centres, which the keys above it read; a key
+alone over its entity whose centres have one match each gives classes without a closure.
+"""
 
 from __future__ import annotations
 
 from concurrent.futures import ThreadPoolExecutor
 from dataclasses import dataclass, field
+from functools import reduce
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from semkeys.operators.chase import merge
-from semkeys.operators.entities import EntityGraph, changed
-from semkeys.operators.match import Scope, agreeing, find_matches, is_functional, recursive_costs, signature_columns, signatures, star_edges, subkey
+from semkeys.operators.entities import EntityGraph, changed, stars
+from semkeys.operators.match import Scope, agreeing, best_costs, find_matches, is_functional, recursive_costs, signature_columns, signatures, star_edges, subkey
 from semkeys.plans.depgraph import DependencyDag, build_dependency
 from semkeys.plans.keys import KeySet, SemanticKey
 from semkeys.plans.scratch import cut
@@ -24,17 +29,18 @@ class MatchStats:
     rows: list[dict] = field(default_factory=list)
 
 
-def partial_validate(sc: Scope, key: SemanticKey) -> dict[str, DataFrame]:
+def partial_validate(sc: Scope, key: SemanticKey, only: dict[str, DataFrame] | None = None) -> dict[str, DataFrame]:
     """Match sets per pattern node: nodes that some match of every tree holding them uses, intersected over trees.
 
-    A superset of the nodes of full matches, as trees are matched without injectivity or costs.
+    A superset of the nodes of full matches, as trees are matched without injectivity or costs. ``only`` gives the
+    nodes that pattern nodes may take.
     """
     trees, _ = decompose(key)
     loose = sc.with_(theta=float("inf"))
     sets: dict[str, DataFrame] = {}
     for t in trees:
         small = subkey(key, t)
-        found = cut(find_matches(loose, small, injective=False), "tree")
+        found = cut(find_matches(loose, small, injective=False, only={n: f for n, f in (only or {}).items() if n in t.nodes}), "tree")
         for n in t.nodes:
             one = found.select(F.col(f"n_{n}").alias("node_id")).distinct()
             sets[n] = one if n not in sets else sets[n].join(one, "node_id", "left_semi")
@@ -87,6 +93,35 @@ def blocks(sc: Scope, key: SemanticKey, eg: EntityGraph, centers: DataFrame | No
     return left
 
 
+def top_down(sc: Scope, keys: KeySet, dag: DependencyDag, targets: set[str]) -> dict[str, DataFrame | None]:
+    """First phase: per key the centres that can matter to the ``targets``, ranks ascending; None stands for all.
+
+    A key over a target keeps all its centres. Its trees are matched, and each variable node's refined match set goes
+    to the keys of that node's entity, where the sets of several parents are united and then refined further. A key that
+    no target needs gets an empty set. Keys of a component that need each other keep all centres.
+    """
+    wanted: dict[str, DataFrame | None] = {}
+    for component in sorted(dag.components, key=lambda c: (dag.rank[c[0]], c)):
+        for name in component:
+            key = keys[name]
+            if key.entity in targets or dag.is_recursive(component):
+                wanted[name] = None
+            elif name not in wanted:
+                wanted[name] = sc.graph.nodes().select("node_id").limit(0)
+            start = wanted[name]
+            if not key.variables:
+                continue
+            sets = partial_validate(sc, key, None if start is None else {key.center.id: start})
+            for n in key.variables:
+                found = cut(sets[n.id], "wanted")
+                for child in keys.of(n.entity):
+                    if child.key_id in component:
+                        continue
+                    known = wanted.get(child.key_id, found)
+                    wanted[child.key_id] = found if child.key_id not in wanted else None if known is None else cut(known.unionByName(found).distinct(), "wanted")
+    return wanted
+
+
 def synthesize(sc: Scope, key: SemanticKey, eg: EntityGraph, costs: dict[str, DataFrame] | None = None, stats: MatchStats | None = None, prune: bool = True) -> DataFrame | None:
     """Equalities ``a, b`` that the key adds to the classes of ``eg``; None if it stops early.
 
@@ -111,39 +146,62 @@ def synthesize(sc: Scope, key: SemanticKey, eg: EntityGraph, costs: dict[str, Da
     return star_edges(signatures(find_matches(sc, key, costs, only=only), key, eg.parts), key)
 
 
-def match_entities(sc: Scope, keys: KeySet, dag: DependencyDag | None = None, stats: MatchStats | None = None, costs: dict[str, DataFrame] | None = None, parallel: bool = True, prune: bool = True) -> EntityGraph:
+def match_entities(sc: Scope, keys: KeySet, dag: DependencyDag | None = None, stats: MatchStats | None = None, costs: dict[str, DataFrame] | None = None, parallel: bool = True, prune: bool = True, targets: set[str] | None = None) -> EntityGraph:
     """The fixpoint of a key set by ranks, leaves of the dependency graph first.
 
     Keys of one rank do not need each other and run as concurrent jobs. A strongly connected component
-    is repeated until no class moves; only keys over entities that moved run again.
+    is repeated until no class moves; only keys over entities that moved run again. With ``targets``, entities whose
+    classes are wanted, the top-down phase first leaves each other key the centres that the targets can
+    use, and the run ends when the targets' keys are valid; only their classes come back.
     """
     dag = dag or build_dependency(keys)
+    wanted = top_down(sc, keys, dag, targets) if targets else dict.fromkeys((k.key_id for k in keys), None)
+    once = costs is None and not any(dag.is_recursive(c) for c in dag.components) and targets is None
     if costs is None:
-        costs = recursive_costs(sc, keys) if any(k.variables for k in keys) else {}
+        costs = {} if once or not any(k.variables for k in keys) else recursive_costs(sc, keys)
+    above = {n.entity for k in keys for n in k.variables}
     eg = EntityGraph()
-    ranks = sorted({dag.rank[c[0]] for c in dag.components}, reverse=True)
-    for rank in ranks:
+
+    def run(name: str) -> tuple[DataFrame | None, DataFrame | None, bool]:
+        """Equalities of a key, costs of its centres where keys above need them, and whether the equalities are closed."""
+        key = keys[name]
+        if wanted[name] is not None:
+            only = {key.center.id: wanted[name]}
+            return star_edges(signatures(find_matches(sc, key, costs, only=only), key, eg.parts), key), None, False
+        if not is_functional(sc, key):
+            own = best_costs(sc, [key], costs) if once and key.entity in above else None
+            return synthesize(sc, key, eg, costs, stats, prune), own, False
+        sigs = cut(signatures(find_matches(sc, key, costs), key, eg.parts, whole=True), "signatures")
+        own = sigs.select(F.col("center").alias("node_id"), "cost") if key.entity in above else None
+        return star_edges(sigs.dropna(subset=signature_columns(key)), key), own, len(keys.of(key.entity)) == 1
+
+    for rank in sorted({dag.rank[c[0]] for c in dag.components}, reverse=True):
         level = [c for c in dag.bottom_up() if dag.rank[c[0]] == rank]
         plain = [c[0] for c in level if not dag.is_recursive(c)]
-        run = lambda name: synthesize(sc, keys[name], eg, costs, stats, prune)  # noqa: E731, B023
         if parallel and len(plain) > 1:
             with ThreadPoolExecutor(min(4, len(plain))) as pool:
                 found = dict(zip(plain, pool.map(run, plain), strict=True))
         else:
             found = {name: run(name) for name in plain}
-        by_entity: dict[str, DataFrame] = {}
-        for name, edges in found.items():
-            if edges is not None:
-                e = keys[name].entity
-                by_entity[e] = edges if e not in by_entity else by_entity[e].unionByName(edges)
-        for e, edges in by_entity.items():
-            eg.parts[e] = merge(eg.parts.get(e), edges)
+        for e in dict.fromkeys(keys[name].entity for name in plain):
+            own = [found[name] for name in plain if keys[name].entity == e]
+            edges = [x[0] for x in own if x[0] is not None]
+            if len(own) == 1 and own[0][2]:
+                eg.parts[e] = stars(edges[0])
+            elif edges:
+                eg.parts[e] = merge(eg.parts.get(e), reduce(DataFrame.unionByName, edges))
+            known = [x[1] for x in own if x[1] is not None]
+            if once and known:
+                known += [costs[e]] if e in costs else []
+                costs[e] = known[0] if len(known) == 1 else cut(reduce(DataFrame.unionByName, known).groupBy("node_id").agg(F.min("cost").alias("cost")), "costs")
         for c in level:
             if dag.is_recursive(c):
                 synthesize_scc(sc, keys, c, eg, costs, stats)
             for name in c:
                 dag.state[name].valid = True
-    return eg
+        if targets and all(dag.state[k.key_id].valid for k in keys if k.entity in targets):
+            break
+    return eg if targets is None else EntityGraph({e: p for e, p in eg.parts.items() if e in targets}, eg.log)
 
 
 def synthesize_scc(sc: Scope, keys: KeySet, component: tuple[str, ...], eg: EntityGraph, costs: dict[str, DataFrame] | None = None, stats: MatchStats | None = None, max_rounds: int = 200) -> int:

@@ -31,12 +31,13 @@ SHAPES = {
 }
 
 
-def inject_duplicates(df: DataFrame, table: str, ontology: Ontology, percent: int = 5, alpha: int = 3, literal_percent: int = 50, seed: int = 0) -> tuple[DataFrame, DataFrame]:
+def inject_duplicates(df: DataFrame, table: str, ontology: Ontology, percent: int = 5, alpha: int = 3, literal_percent: int = 50, seed: int = 0, far: bool = True) -> tuple[DataFrame, DataFrame]:
     """Copies of hash-chosen rows, and examples ``a, b, is_match`` (keys of original and copy).
 
     Half of the copies are true: their label moves within the relevant set (``alpha`` hops) and
     ``literal_percent`` of them change a column that no key of the row relies on alone. The other half are
-    false: a column of every key changes. All choices are arithmetic hashes of the key, so reruns and
+    false: a column of every key changes, or (``far``, for half of them where the row has a label) all columns stay
+    and the label goes to one two or three hops away, so that only a wide ontological bound takes it for the original. All choices are arithmetic hashes of the key, so reruns and
     other engines agree. Copies keep their foreign keys, so the neighbourhood of a seed is shared.
     """
     key, label, loose, tight = SHAPES[table]
@@ -47,14 +48,21 @@ def inject_duplicates(df: DataFrame, table: str, ontology: Ontology, percent: in
         near = F.create_map(*[x for n in ontology.labels for x in (F.lit(n), F.array(*[F.lit(y) for y in sorted(ontology.relevant(n, alpha, "hops"))]))])
         reach = F.try_element_at(near, F.col(label))
         moved = F.element_at(reach, (arithmetic_hash(F.col("a"), 7919, seed) % F.size(reach) + 1).cast("int"))
-        out = out.withColumn(label, F.when(F.col("is_match") & reach.isNotNull(), moved).otherwise(F.col(label)))
+        ring = F.create_map(*[x for n in ontology.labels for x in (F.lit(n), F.array(*[F.lit(y) for y in sorted(ontology.relevant(n, 3, "hops").keys() - ontology.relevant(n, 1, "hops").keys())]).cast("array<string>"))])
+        distant = F.try_element_at(ring, F.col(label))
+        strange = ~F.col("is_match") & (arithmetic_hash(F.col("a"), 4099, seed) % 2 == 0) & (F.size(distant) > 0) if far else F.lit(False)
+        away = F.try_element_at(distant, (arithmetic_hash(F.col("a"), 7919, seed) % F.greatest(F.size(distant), F.lit(1)) + 1).cast("int"))
+        out = out.withColumn("_strange", F.coalesce(strange, F.lit(False)))
+        out = out.withColumn(label, F.when(F.col("is_match") & reach.isNotNull(), moved).when(F.col("_strange"), away).otherwise(F.col(label)))
+    else:
+        out = out.withColumn("_strange", F.lit(False))
     kinds = dict(df.dtypes)
     for c in loose:
         new = F.concat(F.lit("x"), F.col(c)) if kinds[c] == "string" else F.col(c) + 1
         out = out.withColumn(c, F.when(F.col("is_match") & change, new).otherwise(F.col(c)).cast(kinds[c]))
     for c in tight:
         new = F.concat(F.lit("x"), F.col(c)) if kinds[c] == "string" else F.col(c) + 100_000
-        out = out.withColumn(c, F.when(~F.col("is_match"), new).otherwise(F.col(c)).cast(kinds[c]))
+        out = out.withColumn(c, F.when(~F.col("is_match") & ~F.col("_strange"), new).otherwise(F.col(c)).cast(kinds[c]))
     return out.select(*df.columns), out.select("a", F.col(key).alias("b"), "is_match")
 
 
@@ -80,9 +88,9 @@ def split_examples(examples: DataFrame, seed: int = 0, shares: tuple[int, int] =
     return examples.withColumn("part", F.when(h < shares[0], "train").when(h < sum(shares), "validation").otherwise("test"))
 
 
-def hybrid_ontology(first: Ontology, second: Ontology, pairs: DataFrame, limit: int = 10_000) -> Ontology:
-    """Both ontologies and is-a links between the labels of true pairs (``label_a, label_b``)."""
-    links = [tuple(r) for r in pairs.select("label_a", "label_b").where("label_a <> label_b").distinct().orderBy("label_a", "label_b").limit(limit).collect()]
+def hybrid_ontology(first: Ontology, second: Ontology, pairs: DataFrame) -> Ontology:
+    """Both ontologies and is-a links between the labels of true pairs (``label_a, label_b``): of as many pairs as there are, each pair of labels once."""
+    links = [tuple(r) for r in pairs.select("label_a", "label_b").where("label_a <> label_b").distinct().orderBy("label_a", "label_b").collect()]
     return Ontology(tuple(dict.fromkeys([*first.edges, *second.edges, *((a, b, "hyponym") for a, b in links)])), first.weights, first.normalize)
 
 

@@ -219,11 +219,11 @@ def signature_columns(key: SemanticKey) -> list[str]:
     return [f"{'v' if n.role == CONSTANT else 'e'}_{n.id}" for n in key.nodes if n.role != CENTER]
 
 
-def signatures(matches: DataFrame, key: SemanticKey, eids: dict[str, DataFrame] | None = None) -> DataFrame:
+def signatures(matches: DataFrame, key: SemanticKey, eids: dict[str, DataFrame] | None = None, whole: bool = False) -> DataFrame:
     """Per match what must agree: ``center``, values of constants, eids of variables, cost.
 
-    Matches with a null value agree with nothing and are dropped. ``eids`` holds per entity ``node_id,
-    eid`` of nodes in classes of two or more; any other node is its own entity.
+    Matches with a null value agree with nothing and are dropped, unless the ``whole`` list is asked for. ``eids`` holds
+    per entity ``node_id, eid`` of nodes in classes of two or more; any other node is its own entity.
     """
     out = matches
     for n in key.variables:
@@ -233,7 +233,8 @@ def signatures(matches: DataFrame, key: SemanticKey, eids: dict[str, DataFrame]
         else:
             out = out.join(known.select(F.col("node_id").alias(f"n_{n.id}"), F.col("eid").alias(f"_e_{n.id}")), f"n_{n.id}", "left").withColumn(f"e_{n.id}", F.coalesce(f"_e_{n.id}", f"n_{n.id}"))
     sig = signature_columns(key)
-    return out.select(F.col(f"n_{key.center.id}").alias("center"), *sig, "cost").dropna(subset=sig)
+    out = out.select(F.col(f"n_{key.center.id}").alias("center"), *sig, "cost")
+    return out if whole else out.dropna(subset=sig)
 
 
 def agreeing(sigs: DataFrame, key: SemanticKey) -> DataFrame:
@@ -293,10 +294,23 @@ def recursive_costs(sc: Scope, keys: KeySet, max_rounds: int = 20, eps: float =
             if mark == before:
                 break
             before = mark
+        else:
+            raise RuntimeError(f"costs of {'+'.join(entities)} did not settle in {max_rounds} rounds")
     return out
 
 
-def upper_bound(sc: Scope, key: SemanticKey, matches: DataFrame) -> float:
-    """Mean over pattern nodes of the greatest relative label cost that its relevant set allows and the matches use."""
-    depth = key.depths()
-    return sum(sc.beta ** depth[n.id] * max(sc.near(n.label).values()) for n in key.nodes) / len(key.nodes)
+def upper_bound(sc: Scope, key: SemanticKey, matches: DataFrame, costs: dict[str, DataFrame] | None = None) -> float:
+    """A bound of the cost of every match: the mean over pattern nodes of the greatest relative cost of a node.
+
+    For a variable node that is the greatest recursive cost (``costs``) of a node that the matches use, or its label's distance where
+    it may go without one; for others the greatest distance that the relevant set allows.
+    """
+    depth, costs, total = key.depths(), costs or {}, 0.0
+    for n in key.nodes:
+        top = max(sc.near(n.label).values())
+        if n.role == VARIABLE and n.entity in costs:
+            used = matches.select(F.col(f"n_{n.id}").alias("node_id")).distinct().join(costs[n.entity], "node_id")
+            most = used.agg(F.max("cost")).first()[0] or 0.0
+            top = most if sc.require_match else max(most, top)
+        total += sc.beta ** depth[n.id] * top
+    return total / len(key.nodes)

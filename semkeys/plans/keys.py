@@ -232,6 +232,7 @@ class KeySet:
         return spark.createDataFrame(rows, f"key_id string, entity string, nodes {node}, edges {edge}, literals {literal}")
 
     @classmethod
-    def from_df(cls, df: DataFrame, limit: int = 10_000) -> KeySet:
-        rows = df.select("key_id", "nodes", "edges", "literals").orderBy("key_id").limit(limit).collect()
+    def from_df(cls, df: DataFrame) -> KeySet:
+        """All keys of a table; a key set lives at the driver."""
+        rows = df.select("key_id", "nodes", "edges", "literals").orderBy("key_id").collect()
         return cls(tuple(SemanticKey(r.key_id, tuple(PatternNode(*n) for n in r.nodes), tuple(PatternEdge(*e) for e in r.edges), tuple(Literal(*x) for x in r.literals)) for r in rows))

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 from dataclasses import replace
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -48,6 +49,10 @@ def classes_of(sc: Scope, name: str) -> DataFrame:
     return sigs.join(low, signature_columns(k)).select(F.col("center").alias("node_id"), "eid")
 
 
+def _together(frames) -> DataFrame:
+    return reduce(DataFrame.unionByName, frames)
+
+
 # --- SQL pieces -----------------------------------------------------------------------------------
 EDGE_VALUES = ", ".join(f"('{a}', '{b}', {dict(equivalence=0.1, hyponym=0.3, descriptive=0.6)[k]})" for a, b, k in w.EDGES)
 PATHS = f"""
@@ -294,6 +299,25 @@ def q_partial_validation(spark, sf):
     return out
 
 
+CHAIN = ("market", "customer_mb", "order_cmp", "part_nb", "line_op")
+
+
+@query("""WITH o AS (SELECT DISTINCT l_orderkey FROM lineitem), c AS (SELECT DISTINCT c_custkey, c_nationkey FROM o JOIN orders ON o_orderkey = l_orderkey JOIN customer ON c_custkey = o_custkey WHERE c_mktsegment IN ('HOUSEHOLD', 'FURNITURE'))
+SELECT 'order_cmp' AS key_id, count(*) AS n FROM o UNION ALL SELECT 'part_nb', count(DISTINCT l_partkey) FROM lineitem JOIN part ON p_partkey = l_partkey WHERE p_type IN ('ECONOMY', 'PROMO', 'STANDARD')
+UNION ALL SELECT 'customer_mb', count(*) FROM c UNION ALL SELECT 'market', count(DISTINCT c_nationkey) FROM c""")
+def q_top_down_sets(spark, sf):
+    """Centres that the top-down phase leaves to every key below the line items' key."""
+    keys = w.keys(*CHAIN)
+    left = exact.top_down(scope(spark, sf), keys, build_dependency(keys), {"line"})
+    return _together(f.agg(F.count("*").alias("n")).select(F.lit(name).alias("key_id"), "n") for name, f in left.items() if f is not None)
+
+
+@query(windowed(LINE, "ord, part"))
+def q_line_target(spark, sf):
+    """The line items' classes alone, after the top-down phase: the same as without it."""
+    return exact.match_entities(scope(spark, sf), w.keys(*CHAIN), targets={"line"}).parts["line"]
+
+
 @query("SELECT * FROM (VALUES ('supplier_mp', 'm,s', false), ('supplier_mp', 'l,p,s', false), ('customer_mb', 'b,c', true), ('customer_mb', 'c,m', false), ('part_nb', 'b,n,p', true)) t(key_id, nodes, is_constant)")
 def q_tree_cover(spark, sf):
     rows = [(k, ",".join(sorted(t.nodes)), t.is_constant) for k in ("supplier_mp", "customer_mb", "part_nb") for t in decompose(w.KEYS[k])[0]]
@@ -477,6 +501,13 @@ def q_budget_result(spark, sf):
     return spark.createDataFrame(rows, "method string, applied string, merges long, cost double, expansions int")
 
 
+@query(f"SELECT count(*) - count(DISTINCT eid) AS merges FROM ({reach(TWO_KEYS + ' EXCEPT SELECT node_id, node_id FROM (' + PART + ') p')})")
+def q_budget_overlap(spark, sf):
+    """Merges of two keys that agree on some pairs: each merge counts once, whichever key makes it."""
+    r = budget.match_within(scope(spark, sf), w.keys("part_nb", "part_ns"), float("inf"))
+    return spark.createDataFrame([(r.merges,)], "merges long")
+
+
 # --- measures, mining, injection ------------------------------------------------------------------
 @query("""WITH t AS (SELECT count(*) AS n FROM documents GROUP BY text), f AS (SELECT lower(substr(text, 1, 60)) AS k, source, count(*) AS n FROM documents GROUP BY 1, 2),
 b AS (SELECT count(*) AS n FROM documents GROUP BY text, lower(substr(text, 1, 60)), source),
@@ -497,7 +528,7 @@ def q_inject(spark, sf):
     return learning.inject_duplicates(spark.read.parquet(f"{sf}/part.parquet"), "part", w.ontology())[1]
 
 
-@query("""SELECT p_partkey + 1000000000 AS p_partkey, CASE WHEN (p_partkey * 2654435761) % 1000 % 2 = 0 THEN p_name ELSE 'x' || p_name END AS p_name,
+@query("""SELECT p_partkey + 1000000000 AS p_partkey, CASE WHEN (p_partkey * 2654435761) % 1000 % 2 = 0 OR (p_partkey * 2654435761) % 4099 % 2 = 0 THEN p_name ELSE 'x' || p_name END AS p_name,
 CAST(CASE WHEN (p_partkey * 2654435761) % 1000 % 2 = 0 AND (p_partkey * 2654435761) % 10007 % 100 < 50 THEN p_size + 1 ELSE p_size END AS INT) AS p_size
 FROM part WHERE (p_partkey * 2654435761) % 100 < 5""")
 def q_inject_rows(spark, sf):
@@ -505,21 +536,30 @@ def q_inject_rows(spark, sf):
     return learning.inject_duplicates(spark.read.parquet(f"{sf}/part.parquet"), "part", w.ontology())[0].select("p_partkey", "p_name", "p_size")
 
 
-FALSE_MATCH = f"WITH ex AS ({INJECT}) SELECT count(*) FILTER (is_match) AS pos, count(*) FILTER (NOT is_match) AS neg, CAST(0 AS BIGINT) AS fp, CAST(0 AS DOUBLE) AS fpr FROM ex"
+FALSE_MATCH = f"""WITH ex AS ({INJECT}), n AS (SELECT count(*) FILTER (is_match) AS pos, count(*) FILTER (NOT is_match) AS neg, count(*) FILTER (NOT is_match AND (a * 2654435761) % 4099 % 2 = 0) AS fp FROM ex)
+SELECT pos, neg, fp, coalesce(CAST(fp AS DOUBLE) / nullif(neg, 0), 0) AS fpr FROM n"""
+
+
+def copies(percent: int = 5) -> str:
+    """The injected parts, given ``distances``: a, is_match, la and lb (labels of original and copy), strange, name and brand."""
+    return f"""reach AS (SELECT label, list_sort(list(sim_label)) AS l FROM distances WHERE hops <= 3 GROUP BY label), ring AS (SELECT label, list_sort(list(sim_label)) AS l FROM distances WHERE hops BETWEEN 2 AND 3 GROUP BY label),
+hashed AS (SELECT *, p_partkey * 2654435761 AS h, (p_partkey * 2654435761) % 1000 % 2 = 0 AS is_match, (p_partkey * 2654435761) % 1000 % 2 <> 0 AND (p_partkey * 2654435761) % 4099 % 2 = 0 AS strange FROM part WHERE (p_partkey * 2654435761) % 100 < {percent}),
+copies AS (SELECT p_partkey AS a, is_match, strange, p_type AS la, CASE WHEN is_match THEN r.l[h % 7919 % len(r.l) + 1] WHEN strange THEN f.l[h % 7919 % len(f.l) + 1] ELSE p_type END AS lb,
+CASE WHEN is_match OR strange THEN p_name ELSE 'x' || p_name END AS name, CASE WHEN is_match OR strange THEN p_brand ELSE 'x' || p_brand END AS brand FROM hashed JOIN reach r ON r.label = p_type JOIN ring f ON f.label = p_type)"""
 
 
 @query(FALSE_MATCH)
 def q_fpr(spark, sf):
-    """False-positive rate of part_nb on injected examples: their false copies change both constants."""
+    """False-positive rate of part_nb on injected examples at three hops: false copies of another type come through."""
     parts, ex = _injected(spark, sf, ("part_nb",), {"part": "part"})
     return metrics.pair_metrics(ex, parts["part"]).select("pos", "neg", F.coalesce("fp", F.lit(0)).cast("long").alias("fp"), F.coalesce("fpr", F.lit(0.0)).alias("fpr"))
 
 
-def _injected(spark, sf, names, tables=None, alpha=3, theta=1.0):
+def _injected(spark, sf, names, tables=None, alpha=3, theta=1.0, run=exact.match_entities):
     base = scope(spark, sf, alpha=alpha, alpha_unit="hops", theta=theta)
     o = w.ontology(normalize="max")
     graph, ex = learning.injected_graph(spark, base.graph, o, tables)
-    return exact.match_entities(base.with_(graph=graph, ontology=o), w.keys(*names)).parts, ex
+    return run(base.with_(graph=graph, ontology=o), w.keys(*names)).parts, ex
 
 
 @query()
@@ -542,7 +582,7 @@ SELECT rel, count(*) FILTER (same AND is_match) AS true_pairs, count(*) FILTER (
 def q_mined_key_support(spark, sf):
     """How many example pairs agree on each relation: what support and confidence come from."""
     g = from_tables(spark, sf)
-    graph, ex = learning.injected_graph(spark, g, w.ontology(), {"part": "part"})
+    graph, ex = learning.injected_graph(spark, g, w.ontology(), {"part": "part"}, far=False)
     facts = learning.agreement_facts(graph.views["part"], ex)
     every = F.array(*[F.lit(r) for r in ("has_name", "has_brand", "has_size")])
     seen = facts.select("is_match", F.explode(every).alias("rel"), "agreed")
@@ -554,7 +594,7 @@ def q_mined_key_support(spark, sf):
 def q_mined_keys(spark, sf):
     """Level-wise mining on injected pairs: the constants that no true copy changed (W13)."""
     sc = scope(spark, sf)
-    graph, ex = learning.injected_graph(spark, sc.graph, w.ontology(), {"part": "part"})
+    graph, ex = learning.injected_graph(spark, sc.graph, w.ontology(), {"part": "part"}, far=False)
     found = learning.mine_keys(sc.with_(graph=graph), "part", "ECONOMY", "part", ex)
     return spark.createDataFrame([(k.key_id, float(s), float(c)) for k, s, c in found], "key_id string, support double, confidence double")
 
@@ -639,14 +679,6 @@ def q_conversation_roles(spark, sf):
     return nxt.where("next_role is not null").groupBy("role", "next_role").agg(F.count("*").alias("n"))
 
 
-@query("SELECT item_id, doc_id FROM benchmark b JOIN documents d ON contains(d.text, substr(b.text, 1, 60))")
-def q_benchmark_passages(spark, sf):
-    """Documents that hold the start of a benchmark item: bounded probes of one size, one pass."""
-    heads = spark.read.parquet(f"{sf}/benchmark.parquet").select("item_id", F.substring("text", 1, 60).alias("head"))
-    docs = spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text")
-    return docs.join(heads, F.col("text").contains(F.col("head"))).select("item_id", "doc_id")
-
-
 # --- time -----------------------------------------------------------------------------------------
 @query("""SELECT l.l_orderkey, l.l_linenumber, l.l_partkey, l.l_suppkey, o.o_orderdate AS last_order
 FROM (SELECT lineitem.*, o_custkey AS cust FROM lineitem JOIN orders ON o_orderkey = l_orderkey) l ASOF LEFT JOIN orders o ON o.o_custkey = l.cust AND l.l_shipdate >= o.o_orderdate""")
@@ -874,29 +906,31 @@ def w3_variable_nodes(spark, sf):
     return rows
 
 
-GRID = [(a, t) for a in (1, 2, 3) for t in (0.1, 0.3, 0.5)]
+GRID = [(a, t) for a in (1, 2, 3, 4, 5) for t in (0.1, 0.2, 0.3, 0.4, 0.5)]
 
 
 @query(PATHS + f", near AS (SELECT sim_label, dist / (SELECT max(dist) FROM distances) AS d, hops FROM distances WHERE label = 'ECONOMY'), grid(alpha, theta) AS (VALUES {', '.join(f'({a}, {t})' for a, t in GRID)}), m AS (SELECT alpha, theta, p_name, p_brand, count(*) AS n FROM grid JOIN near ON hops <= alpha AND d / 3 <= theta JOIN part ON p_type = sim_label GROUP BY ALL) SELECT CAST(g.alpha AS INT) AS alpha, CAST(g.theta AS DOUBLE) AS theta, CAST(coalesce(sum(n) FILTER (n > 1), 0) AS BIGINT) AS nodes FROM grid g LEFT JOIN m USING (alpha, theta) GROUP BY ALL")
 def w4_alpha_theta(spark, sf):
-    """Nodes in classes of part_nb over a grid of the two bounds (W4): never fewer as they grow."""
-    base, k, out = scope(spark, sf), w.KEYS["part_nb"], None
-    for a, t in GRID:
-        sc = base.with_(ontology=w.ontology(normalize="max"), alpha=a, alpha_unit="hops", theta=t)
-        one = agreeing(signatures(find_matches(sc, k), k), k).agg(F.coalesce(F.sum("n"), F.lit(0)).alias("nodes")).select(F.lit(a).alias("alpha"), F.lit(t).alias("theta"), "nodes")
-        out = one if out is None else out.unionByName(one)
-    return out
+    """Nodes in classes of part_nb over a grid of the two bounds (W4): never fewer as they grow.
+
+    One match at the widest bounds serves the whole grid: a match belongs to all bounds that its centre's hops and its cost keep.
+    """
+    o, k = w.ontology(normalize="max"), w.KEYS["part_nb"]
+    sc = scope(spark, sf).with_(ontology=o, alpha=max(a for a, _ in GRID), alpha_unit="hops", theta=max(t for _, t in GRID))
+    found, labels = find_matches(sc, k), candidates(sc, k, "p").withColumnRenamed("node_id", "n_p")
+    hops = F.coalesce(*[F.when(F.col("label").isin(sorted(o.relevant("ECONOMY", a, "hops"))), F.lit(a)) for a in sorted({a for a, _ in GRID})])
+    inside = [(F.col("hops") <= a) & (F.col("cost") <= t + 1e-9) for a, t in GRID]
+    sizes = found.join(labels, "n_p").withColumn("hops", hops).groupBy("v_n", "v_b").agg(*[F.count(F.when(c, 1)).alias(f"c{i}") for i, c in enumerate(inside)])
+    sums = sizes.agg(*[F.coalesce(F.sum(F.when(F.col(f"c{i}") > 1, F.col(f"c{i}"))), F.lit(0)).alias(f"c{i}") for i in range(len(GRID))])
+    rows = F.array(*[F.struct(F.lit(a).alias("alpha"), F.lit(t).alias("theta"), F.col(f"c{i}").alias("nodes")) for i, (a, t) in enumerate(GRID)])
+    return sums.select(F.explode(rows).alias("r")).select("r.*")
 
 
 @query(f"SELECT 1 AS depth, count(*) AS nodes FROM ({windowed(CUSTOMER, 'nation, bucket')}) UNION ALL SELECT 2, count(*) FROM ({windowed(ORDER, 'customer, month, priority')}) UNION ALL SELECT 3, count(*) FROM ({windowed(LINE, 'ord, part')})")
 def w5_recursion_depth(spark, sf):
-    """Nodes in the root's classes by depth of recursion (W5)."""
-    sc, out = scope(spark, sf), None
-    chain = (("market", "customer_mb"), ("market", "customer_mb", "order_cmp"), ("market", "customer_mb", "order_cmp", "part_nb", "line_op"))
-    for d, (names, root) in enumerate(zip(chain, ("customer", "order", "line"), strict=True), 1):
-        one = exact.match_entities(sc, w.keys(*names)).parts[root].agg(F.count("*").alias("nodes")).select(F.lit(d).alias("depth"), "nodes")
-        out = one if out is None else out.unionByName(one)
-    return out
+    """Nodes in the root's classes by depth of recursion (W5): one chain, as the classes of its upper keys are those of the shorter chains."""
+    eg = exact.match_entities(scope(spark, sf), w.keys("market", "customer_mb", "order_cmp", "part_nb", "line_op"))
+    return _together(eg.parts[root].agg(F.count("*").alias("nodes")).select(F.lit(d).alias("depth"), "nodes") for d, root in enumerate(("customer", "order", "line"), 1))
 
 
 @query("SELECT * FROM (VALUES (10, 3), (50, 6), (100, 6), (150, 6), (200, 6), (250, 6)) t(keys, cover)")
@@ -922,15 +956,24 @@ def w9_beams(spark, sf):
     return spark.createDataFrame(rows, "beam int, merges long, strict_merges long")
 
 
-@query()
+BOUNDS = ((1, 0.4), (1, 0.7), (2, 0.7), (2, 1.0), (3, 0.7), (3, 1.0))
+
+
+@query(PATHS + ", " + copies() + f""", top AS (SELECT max(dist) AS most FROM distances), grid(alpha, theta) AS (VALUES {', '.join(f'({a}, {t})' for a, t in BOUNDS)}),
+near AS (SELECT 'two-phase' AS method, alpha, theta, sim_label AS x FROM grid JOIN distances ON label = 'ECONOMY' AND hops <= alpha AND dist / (SELECT most FROM top) / 3 <= theta UNION ALL SELECT 'strict', alpha, theta, 'ECONOMY' FROM grid),
+judged AS (SELECT m.method, g.alpha, g.theta, is_match, (is_match OR strange) AND EXISTS (SELECT 1 FROM near n WHERE n.method = m.method AND n.alpha = g.alpha AND n.theta = g.theta AND n.x = la) AND EXISTS (SELECT 1 FROM near n WHERE n.method = m.method AND n.alpha = g.alpha AND n.theta = g.theta AND n.x = lb) AS same FROM copies, grid g, (VALUES ('two-phase'), ('strict')) m(method)),
+s AS (SELECT method, alpha, theta, count(*) FILTER (same AND is_match) AS tp, count(*) FILTER (same AND NOT is_match) AS fp, count(*) FILTER (is_match) AS pos, count(*) FILTER (NOT is_match) AS neg FROM judged GROUP BY ALL)
+SELECT method, CAST(alpha AS INT) AS alpha, CAST(theta AS DOUBLE) AS theta, tp, fp, round(tp / nullif(tp + fp, 0), 6) AS precision, round(tp / nullif(pos, 0), 6) AS recall, round(2 * tp / nullif(tp + fp + pos, 0), 6) AS f1, round(fp / nullif(neg, 0), 6) AS fpr FROM s""")
 def w10_accuracy(spark, sf):
-    """Precision, recall, F1 and false-positive rate over (alpha, theta) on injected duplicates (W10)."""
-    out = None
-    for a, t in ((1, 0.05), (2, 0.3), (3, 1.0)):
-        parts, ex = _injected(spark, sf, ("part_nb", "part_ns"), {"part": "part"}, a, t)
-        one = metrics.pair_metrics(ex, parts["part"]).select(F.lit(a).alias("alpha"), F.lit(t).alias("theta"), "*")
-        out = one if out is None else out.unionByName(one)
-    return out
+    """Precision, recall, F1 and false-positive rate over (alpha, theta) on injected duplicates (W10), by method: recall and
+    the rate of false positives grow with the bounds, precision falls."""
+    def rows(method: str, found: list) -> list[DataFrame]:
+        measured = [(a, t, metrics.pair_metrics(ex, parts["part"])) for a, t, (parts, ex) in found]
+        f1 = F.try_divide(2 * F.col("tp"), F.col("tp") + F.col("fp") + F.col("pos"))
+        return [m.select(F.lit(method).alias("method"), F.lit(a).alias("alpha"), F.lit(t).alias("theta"), "tp", "fp", *[F.round(c, 6).alias(n) for n, c in (("precision", F.col("precision")), ("recall", F.col("recall")), ("f1", f1), ("fpr", F.col("fpr")))]) for a, t, m in measured]
+
+    strict = _injected(spark, sf, ("part_nb",), {"part": "part"}, run=baselines.strict)  # does not depend on the bounds
+    return _together([*rows("two-phase", [(a, t, _injected(spark, sf, ("part_nb",), {"part": "part"}, a, t)) for a, t in BOUNDS]), *rows("strict", [(a, t, strict) for a, t in BOUNDS])])
 
 
 @query(f"SELECT 'two-phase' AS method, count(DISTINCT eid) AS classes FROM ({windowed(PART, 'p_name, p_brand')}) UNION ALL SELECT 'pairwise', count(DISTINCT eid) FROM ({windowed(PART, 'p_name, p_brand')}) UNION ALL SELECT 'strict', count(DISTINCT eid) FROM ({windowed(PART + chr(32) + 'AND p_type = ' + chr(39) + 'ECONOMY' + chr(39), 'p_name, p_brand')})")
@@ -969,15 +1012,21 @@ def q_tune_scope(spark, sf):
     return spark.createDataFrame([(float(a), float(t), float(f)) for a, t, f in found], "alpha double, theta double, f1 double")
 
 
-@query("SELECT n AS percent, (SELECT count(*) FROM part) + (SELECT count(*) FROM part WHERE (p_partkey * 2654435761) % 100 < n) AS parts FROM (VALUES (0), (20), (100)) t(n)")
+def _enlarged(n: int) -> str:
+    return f"g{n} AS (SELECT p_type AS label, p_name AS name, p_brand AS brand FROM part UNION ALL SELECT lb, name, brand FROM (WITH " + copies(n) + " SELECT * FROM copies))"
+
+
+@query(PATHS + ", " + ", ".join(map(_enlarged, (0, 20, 100))) + " " + " UNION ALL ".join(f"SELECT CAST({n} AS INT) AS percent, (SELECT count(*) FROM g{n}) AS parts, (SELECT CAST(coalesce(sum(n), 0) AS BIGINT) FROM (SELECT count(*) AS n FROM g{n} WHERE label IN ('ECONOMY', 'PROMO', 'STANDARD') GROUP BY name, brand HAVING count(*) > 1)) AS nodes" for n in (0, 20, 100)))
 def w7_graph_sizes(spark, sf):
-    """Parts in graphs enlarged by the injector (W7); the bench times the matcher on growing scales."""
-    g, o, out = from_tables(spark, sf), w.ontology(), None
-    for n in (0, 20, 100):
-        bigger = learning.injected_graph(spark, g, o, {"part": "part"}, percent=n)[0]
-        one = bigger.views["part"].rows.agg(F.count("*").alias("parts")).select(F.lit(n).alias("percent"), "parts")
-        out = one if out is None else out.unionByName(one)
-    return out
+    """Parts, and nodes in the matcher's classes, in graphs enlarged by the injector (W7); the bench times it."""
+    base, o = scope(spark, sf), w.ontology()
+
+    def one(n: int) -> DataFrame:
+        graph = learning.injected_graph(spark, base.graph, o, {"part": "part"}, percent=n)[0]
+        found = exact.match_entities(base.with_(graph=graph), w.keys("part_nb")).parts["part"].agg(F.count("*").alias("nodes"))
+        return graph.views["part"].rows.agg(F.count("*").alias("parts")).join(found).select(F.lit(n).alias("percent"), "parts", "nodes")
+
+    return _together(map(one, (0, 20, 100)))
 
 
 @query()
@@ -1041,13 +1090,6 @@ def _typed_graph(spark, sf):
     return base.with_(graph=graph, ontology=o), ex
 
 
-def _together(frames) -> DataFrame:
-    out = None
-    for one in frames:
-        out = one if out is None else out.unionByName(one)
-    return out
-
-
 @query()
 def w12_types(spark, sf):
     """Precision, recall and F1 per entity type of the two-phase and the strict matcher on injected duplicates (W12)."""

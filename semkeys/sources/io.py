@@ -48,8 +48,8 @@ def write_keys(spark: SparkSession, keys: KeySet, path: str) -> None:
     spark.createDataFrame([(k.to_json(),) for k in keys], "value string").coalesce(1).write.mode("overwrite").text(path)
 
 
-def read_keys(spark: SparkSession, path: str, limit: int = 10_000) -> KeySet:
-    rows = spark.read.text(path).limit(limit).collect()
+def read_keys(spark: SparkSession, path: str) -> KeySet:
+    rows = spark.read.text(path).collect()
     return KeySet(tuple(sorted((SemanticKey.from_json(r["value"]) for r in rows), key=lambda k: k.key_id)))
 
 

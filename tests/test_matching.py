@@ -10,9 +10,9 @@ from pyspark.sql import functions as F
 from semkeys import workloads as w
 from semkeys.operators import baselines, budget, exact, learning, metrics
 from semkeys.operators.backtrack import verify_pair
-from semkeys.operators.chase import chase, validate
+from semkeys.operators.chase import chase, chase_sequence, validate
 from semkeys.operators.entities import EntityGraph, close, members, quotient_edges, union_find
-from semkeys.operators.match import Scope, agreeing, bisimilar_pairs, find_matches, recursive_costs, signatures, star_edges
+from semkeys.operators.match import Scope, agreeing, bisimilar_pairs, find_matches, recursive_costs, signatures, star_edges, upper_bound
 from semkeys.plans.keys import KeySet, parse_key
 from semkeys.plans.ontology import Ontology
 from semkeys.plans.reason import witness_graph
@@ -220,12 +220,55 @@ def test_budget_search(spark):
     assert all(r.cost <= best.cost / 2 for r in runs) and [r.merges for r in runs] == sorted(r.merges for r in runs)
     assert runs[-1].merges == budget.best_chase_bruteforce(small).merges
     k, n = w.KEYS["part_nb"], budget.graph_size(sc, ks)
-    steps = budget.chase_sequence(sc, k, find_matches(sc, k))
-    assert budget.estimate(sc, k, n, how="safe") >= budget.chase_cost(steps, n)[0]
+    steps = chase_sequence(sc, k, find_matches(sc, k)).collect()
+    assert budget.estimate(sc, k, n, how="safe") >= budget.sequence_cost(len(steps), sum(r.cost for r in steps), n)
     a, b = (baselines.budget_strict(sc, ks, 5.0, beam) for beam in (1, 4))
     assert (a.merges, a.cost, a.applied) == (b.merges, b.cost, b.applied)
 
 
+def test_budget_counts_a_merge_once(spark):
+    sc, ks = Scope(from_tables(spark, "/root/testdata/sf0.001"), w.ontology()), w.keys("part_nb", "part_ns")
+    part = exact.match_entities(sc, ks).parts["part"].collect()
+    merges = len(part) - len({r.eid for r in part})
+    search = budget.BudgetSearch(sc, ks, float("inf"))
+    a, b = (("part_nb",), ("part_ns",))
+    ab, ba = search.expand(search.expand(frozenset(), a) and frozenset([a]), b), None
+    search.memo.pop(frozenset([a, b]))
+    ba = search.expand(search.expand(frozenset(), b) and frozenset([b]), a)
+    assert ab.merges == ba.merges == merges
+    one = search.memo[frozenset([a])]
+    assert one.cost == pytest.approx(budget.sequence_cost(one.moved, one.step_cost, search.n_nodes))
+    assert ab.cost == pytest.approx(budget.sequence_cost(ab.moved, ab.step_cost, search.n_nodes)) and ab.cost >= one.cost
+
+
+def test_budget_windows(spark):
+    """The stack's windows: what a beam leaves out is where the next one starts, and a complete chase lowers the upper end."""
+    sc, ks = Scope(from_tables(spark, "/root/testdata/sf0.001"), w.ontology()), w.keys("part_nb", "part_ns", "event_up")
+    search = budget.BudgetSearch(sc, ks, 1e9, beam=1, estimate_how="safe", objective="min_cost")
+    found = list(search.run())
+    assert [r.cost for r in found] == sorted((r.cost for r in found), reverse=True) and not found[-1].truncated
+    top = [t for t in search.trace if t[0] == 0]
+    assert [t[1] for t in top] == sorted(t[1] for t in top) and top[0][2] == 1e9
+    assert all(later[2] <= found[0].cost + 1e-9 for later in top[1:]) and not search.stack
+    cut = budget.BudgetSearch(sc, ks, 1e9, beam=1, max_expansions=1)
+    assert list(cut.run())[-1].truncated and cut.expansions == 1
+
+
+def test_upper_bound_of_recursive_costs(spark):
+    sc, ks = Scope(from_tables(spark, "/root/testdata/sf0.001"), w.ontology()), w.keys("market", "customer_mb", "order_cmp", "part_nb", "line_op")
+    costs = recursive_costs(sc, ks)
+    for k in ks:
+        found = find_matches(sc, k, costs)
+        most = found.agg(F.max("cost")).first()[0]
+        assert most is None or upper_bound(sc, k, found, costs) >= most - 1e-9
+
+
+def test_targets(spark):
+    sc, ks = Scope(from_tables(spark, "/root/testdata/sf0.001"), w.ontology()), w.keys("market", "part_nb", "supplier_mp", "customer_mb")
+    whole, own = exact.match_entities(sc, ks), exact.match_entities(sc, ks, targets={"supplier"})
+    assert set(own.parts) == {"supplier"} and classes(own.parts["supplier"]) == classes(whole.parts["supplier"])
+
+
 def test_pair_guard_and_pagerank(spark):
     sc = Scope(from_tables(spark, "/root/testdata/sf0.001"), w.ontology())
     with pytest.raises(ValueError):
@@ -284,7 +327,7 @@ def test_pairwise_takes_more_than_ten_thousand_centres(spark):
 
 def test_injection_mining_and_measures(spark):
     sc = Scope(from_tables(spark, SF2), w.ontology(normalize="max"), alpha=3, alpha_unit="hops")
-    g, ex = learning.injected_graph(spark, sc.graph, sc.ontology, {"part": "part", "customer": "customer"})
+    g, ex = learning.injected_graph(spark, sc.graph, sc.ontology, {"part": "part", "customer": "customer"}, far=False)
     ex = ex.cache()
     eg = exact.match_entities(sc.with_(graph=g), w.keys("market", "part_nb", "customer_mb"))
     m = metrics.pair_metrics(ex.where("entity = 'part'"), eg.parts["part"]).first()
@@ -297,6 +340,9 @@ def test_injection_mining_and_measures(spark):
     assert set(parts) == {"train", "validation", "test"}
     report = {r.entity: r for r in metrics.type_report(ex, {"part": eg.parts["part"], "customer": eg.parts["customer"]}).collect()}
     assert report["customer"].fpr == 0 and report["part"].precision == 1
+    g, ex = learning.injected_graph(spark, sc.graph, sc.ontology, {"part": "part"})  # some false copies differ by their type only
+    wide, narrow = (metrics.pair_metrics(ex, exact.match_entities(sc.with_(graph=g, alpha=a), w.keys("part_nb")).parts["part"]).first() for a in (3, 1))
+    assert wide.fp > narrow.fp and wide.fpr > narrow.fpr and wide.recall > narrow.recall and wide.precision < 1
 
 
 def test_entity_graph_views(spark):
