@@ -34,6 +34,7 @@ from __future__ import annotations
 import zlib
 from collections.abc import Iterator
 from dataclasses import dataclass
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -45,7 +46,7 @@ from semkeys.operators.components import components
 from semkeys.plans.scratch import cut, free_shuffles, new_path, released, save
 from semkeys.plans.skew import spread_join
 
-WORD_BITS, SHINGLE_BITS = 17, 23
+WORD_BITS, SHINGLE_BITS = 17, 25
 SKETCH_BITS = 512
 CHUNK_BYTES = 1 << 18
 RUN = 1 << 14
@@ -159,14 +160,14 @@ def count_ranks(texts: DataFrame, k: int) -> tuple[np.ndarray, np.ndarray]:
     split = (1 << WORD_BITS) // RUN
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        hasher, words, shingles = WordHasher(), np.zeros(1 << WORD_BITS, np.int32), np.zeros(1 << SHINGLE_BITS, np.int32)
+        hasher, words, shingles = WordHasher(), np.zeros(1 << WORD_BITS, np.int32), np.zeros(1 << SHINGLE_BITS, np.uint16)
         waiting: list[np.ndarray] = []
         any_text = False
 
         def settle() -> None:
             if waiting:
                 at, n = np.unique(np.concatenate(waiting), return_counts=True)
-                shingles[at] += n.astype(np.int32)
+                shingles[at] = np.minimum(shingles[at] + n, 65535)  # of a task; ranks need no more
                 waiting.clear()
 
         for batch in batches:
@@ -182,9 +183,9 @@ def count_ranks(texts: DataFrame, k: int) -> tuple[np.ndarray, np.ndarray]:
                     settle()
         settle()
         if any_text:
-            for place, run in enumerate([*words.reshape(-1, RUN), *shingles.reshape(-1, RUN)]):
+            for place, run in enumerate(chain(words.reshape(-1, RUN), shingles.reshape(-1, RUN))):
                 if run.any():
-                    yield pa.RecordBatch.from_arrays([pa.array([place], pa.int32()), pa.array([zlib.compress(run.tobytes(), 1)], pa.binary())], names=["place", "run"])
+                    yield pa.RecordBatch.from_arrays([pa.array([place], pa.int32()), pa.array([zlib.compress(run.astype(np.int32).tobytes(), 1)], pa.binary())], names=["place", "run"])
 
     def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         now, total = None, None
