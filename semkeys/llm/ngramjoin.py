@@ -33,17 +33,20 @@ from __future__ import annotations
 
 import zlib
 from collections.abc import Iterator
+from contextlib import contextmanager
 from dataclasses import dataclass
+from functools import cached_property
 from itertools import chain
 
 import numpy as np
 import pyarrow as pa
+from pyspark import Broadcast
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from semkeys.llm.files import small_batches
 from semkeys.operators.components import components
-from semkeys.plans.scratch import cut, free_shuffles, new_path, released, save
+from semkeys.plans.scratch import cut, free_shuffles, new_path, release, released, save
 from semkeys.plans.skew import spread_join
 
 WORD_BITS, SHINGLE_BITS = 17, 25
@@ -151,13 +154,12 @@ def _levels(counts: np.ndarray) -> np.ndarray:
     return np.minimum(127, np.floor(4 * np.log2(np.maximum(counts, 1)))).astype(np.uint8)
 
 
-def count_ranks(texts: DataFrame, k: int) -> tuple[np.ndarray, np.ndarray]:
-    """Ranks by occurrences of all words and of all shingles of all texts, in tables of fixed size.
+def count_ranks(texts: DataFrame, k: int) -> dict[int, bytes]:
+    """Ranks by occurrences of all words and of all shingles of all texts: compressed runs, by place, of tables of fixed size.
 
     A task adds up its own tables and sends them in compressed runs; runs of one place are summed as a
-    stream, so memory does not depend on the number of tasks.
+    stream, so memory does not depend on the number of tasks. The driver only passes the runs on.
     """
-    split = (1 << WORD_BITS) // RUN
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hasher, words, shingles = WordHasher(), np.zeros(1 << WORD_BITS, np.int32), np.zeros(1 << SHINGLE_BITS, np.uint16)
@@ -189,7 +191,7 @@ def count_ranks(texts: DataFrame, k: int) -> tuple[np.ndarray, np.ndarray]:
 
     def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         now, total = None, None
-        ready = lambda: pa.RecordBatch.from_arrays([pa.array([now], pa.int32()), pa.array([_levels(total).tobytes()], pa.binary())], names=["place", "ranks"])
+        ready = lambda: pa.RecordBatch.from_arrays([pa.array([now], pa.int32()), pa.array([zlib.compress(_levels(total).tobytes())], pa.binary())], names=["place", "ranks"])
         for batch in batches:
             for place, run in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
                 if place != now:
@@ -201,10 +203,7 @@ def count_ranks(texts: DataFrame, k: int) -> tuple[np.ndarray, np.ndarray]:
             yield ready()
 
     runs = texts.mapInArrow(count, "place int, run binary").repartition("place").sortWithinPartitions("place")
-    ranks = np.zeros((1 << WORD_BITS) + (1 << SHINGLE_BITS), np.uint8)
-    for r in runs.mapInArrow(add, "place int, ranks binary").collect():
-        ranks[r["place"] * RUN : (r["place"] + 1) * RUN] = np.frombuffer(r["ranks"], np.uint8)
-    return ranks[: split * RUN], ranks[split * RUN :]
+    return {r["place"]: bytes(r["ranks"]) for r in runs.mapInArrow(add, "place int, ranks binary").collect()}
 
 
 @dataclass
@@ -212,8 +211,23 @@ class Shingler:
     """Sorted shingle keys of texts: seven leading bits grow with the lesser of the counts of the shingle and of its rarest word."""
 
     k: int
-    words: np.ndarray  # rank of each bucket of words
-    shingles: np.ndarray  # rank of each bucket of shingles
+    runs: dict[int, bytes]  # of count_ranks
+
+    @cached_property
+    def ranks(self) -> np.ndarray:
+        """Rank of each bucket of words, then of shingles; made where it is used, once a worker."""
+        table = np.zeros((1 << WORD_BITS) + (1 << SHINGLE_BITS), np.uint8)
+        for place, run in self.runs.items():
+            table[place * RUN : (place + 1) * RUN] = np.frombuffer(zlib.decompress(run), np.uint8)
+        return table
+
+    @property
+    def words(self) -> np.ndarray:
+        return self.ranks[: 1 << WORD_BITS]
+
+    @property
+    def shingles(self) -> np.ndarray:
+        return self.ranks[1 << WORD_BITS :]
 
     def keys(self, mixed: np.ndarray, word_rank: np.ndarray) -> np.ndarray:
         rank = np.minimum(word_rank, self.shingles[(mixed >> np.uint64(64 - SHINGLE_BITS)).astype(np.int64)])
@@ -250,9 +264,17 @@ def _fingerprint(s: np.ndarray) -> list[int]:
     return [int((_mix(s * np.uint64(w))).sum(dtype=np.uint64)) - (1 << 63) for w in _WEIGHTS]
 
 
-def _summaries(docs: DataFrame, shingler: Shingler, per_100: int) -> DataFrame:
-    shared = docs.sparkSession.sparkContext.broadcast(shingler)
+@contextmanager
+def _sent(spark: SparkSession, shingler: Shingler) -> Iterator[Broadcast]:
+    """One broadcast for all steps of a join, gone at its end."""
+    shared = spark.sparkContext.broadcast(shingler)
+    try:
+        yield shared
+    finally:
+        shared.destroy()
 
+
+def _summaries(docs: DataFrame, shared: Broadcast, per_100: int) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hasher, own = WordHasher(), shared.value
         for batch in batches:
@@ -273,9 +295,7 @@ def _summaries(docs: DataFrame, shingler: Shingler, per_100: int) -> DataFrame:
     return docs.mapInArrow(run, "doc_id long, n long, f1 long, f2 long, block array<long>, sketch array<long>")
 
 
-def _whole_sets(docs: DataFrame, shingler: Shingler) -> DataFrame:
-    shared = docs.sparkSession.sparkContext.broadcast(shingler)
-
+def _whole_sets(docs: DataFrame, shared: Broadcast) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hasher, own = WordHasher(), shared.value
         for batch in batches:
@@ -338,8 +358,8 @@ def _block_pairs(entries: DataFrame, total: int, per_100: int) -> DataFrame:
 class _Sets:
     """Whole sets of the documents that pairs ask for; the overlaps of pairs are computed from them."""
 
-    def __init__(self, texts: DataFrame, groups: DataFrame, shingler: Shingler, total: int):
-        self.spark, self.texts, self.groups, self.shingler, self.total = texts.sparkSession, texts, groups, shingler, total
+    def __init__(self, texts: DataFrame, groups: DataFrame, shared: Broadcast, total: int):
+        self.spark, self.texts, self.groups, self.shared, self.total = texts.sparkSession, texts, groups, shared, total
         self.held: DataFrame | None = None
 
     def compare(self, pairs: DataFrame) -> DataFrame:
@@ -351,7 +371,7 @@ class _Sets:
         ids = cut(new.select("doc_id").distinct(), "join-ids")  # a table, so that its size is known: few ids are sent to the texts
         some = self.texts.join(ids, "doc_id", "left_semi").select("text")
         with small_batches(self.spark):
-            made = cut(_whole_sets(some, self.shingler).dropDuplicates(["f1", "f2"]).join(new, ["f1", "f2"]).select("sid", "set"), "join-sets")
+            made = cut(_whole_sets(some, self.shared).dropDuplicates(["f1", "f2"]).join(new, ["f1", "f2"]).select("sid", "set"), "join-sets")
         free_shuffles(self.spark)
         used = made if self.held is None else made.unionByName(self.held.join(owners.select("sid"), "sid", "left_semi"))
         self.held = made if self.held is None else self.held.unionByName(made)
@@ -369,28 +389,33 @@ def similar_groups(docs: DataFrame, k: int = 5, per_100: int = 80) -> DataFrame:
     """
     spark = docs.sparkSession
     path = new_path(spark, "join-groups")
+    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
     with released(spark):
-        return save(_grouped(docs, k, per_100), path)
+        with small_batches(spark):
+            shingler = Shingler(k, count_ranks(texts.select("text"), k))
+        free_shuffles(spark)
+        with _sent(spark, shingler) as shared:
+            return save(_grouped(texts, shared, per_100), path)
 
 
-def _grouped(docs: DataFrame, k: int, per_100: int) -> DataFrame:
-    spark = docs.sparkSession
-    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
+def _grouped(texts: DataFrame, shared: Broadcast, per_100: int) -> DataFrame:
+    spark = texts.sparkSession
     path = {name: new_path(spark, f"join-{name}") for name in ("rows", "groups", "lists", "sketches")}
     with released(spark):
         with small_batches(spark):
-            shingler = Shingler(k, *count_ranks(texts.select("text"), k))
-            every = cut(_summaries(texts, shingler, per_100).withColumn("row", F.monotonically_increasing_id()), "join-all")
+            whole = new_path(spark, "join-all")
+            every = save(_summaries(texts, shared, per_100).withColumn("row", F.monotonically_increasing_id()), whole)
         rows = save(every.select("doc_id", "n", "f1", "f2", "row", F.size("block").alias("leading")), path["rows"])
         named = rows.where("n > 0 and doc_id is not null")
         groups = save(named.groupBy("f1", "f2").agg(F.min("doc_id").alias("doc_id"), F.min("row").alias("sid"), F.count("*").alias("held")), path["groups"])
         total = int(named.agg(F.coalesce(F.sum("leading"), F.lit(0))).first()[0])
         single = cut(every.select("row", "n", "block", "sketch").join(groups.select(F.col("sid").alias("row")), "row", "left_semi").withColumnRenamed("row", "sid"), "join-single")
+        release(spark, whole)
         free_shuffles(spark)
         entries = single.select("sid", "n", F.posexplode("block").alias("pos", "key"))
-        shared = cut(entries.groupBy("key").agg(F.min("sid").alias("low"), F.max("sid").alias("high"), F.count("*").alias("held")).where("low < high"), "join-shared")
+        common = cut(entries.groupBy("key").agg(F.min("sid").alias("low"), F.max("sid").alias("high"), F.count("*").alias("held")).where("low < high"), "join-shared")
         free_shuffles(spark)
-        lists = save(spread_join(entries, shared.drop("held"), "key", "sid", total, counted=shared), path["lists"])
+        lists = save(spread_join(entries, common.drop("held"), "key", "sid", total, counted=common), path["lists"])
         sketches = save(single.select("sid", "n", "sketch").join(lists.select("sid").distinct(), "sid", "left_semi"), path["sketches"])
     free_shuffles(spark)
 
@@ -403,7 +428,7 @@ def _grouped(docs: DataFrame, k: int, per_100: int) -> DataFrame:
         return both.where(sizes & _sketches_allow(per_100, "x", "y", "n", "m")).select("a", "b")
 
     linked = F.col("common") * 100 >= (F.col("n") + F.col("m") - F.col("common")) * per_100
-    sets = _Sets(texts, groups, shingler, total)
+    sets = _Sets(texts, groups, shared, total)
     ends = lists.select("sid", F.explode(F.array("low", "high")).alias("end")).where("sid <> end")
     known = sets.compare(sketched(ends.select(F.least("sid", "end").alias("a"), F.greatest("sid", "end").alias("b")).distinct()))
     links = known.where(linked).select("a", "b")
