@@ -2,18 +2,18 @@
 
 from __future__ import annotations
 
-from collections.abc import Callable, Iterator
+from collections.abc import Callable
 
-import pandas as pd
+from pyspark import StorageLevel
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
+from pyspark.sql import types as T
 
 from semkeys.operators.chase import merge
 from semkeys.operators.entities import EntityGraph
 from semkeys.operators.match import Scope, find_matches, signatures, star_edges
 from semkeys.plans.keys import SemanticKey
-from semkeys.plans.scratch import new_path
+from semkeys.plans.scratch import PLAIN, new_path, release, save
 
 EVENTS = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
 
@@ -45,19 +45,34 @@ def interval_pairs(events: DataFrame, seconds: int, delay: str = "1 hour") -> Da
     return a.join(b, (F.col("user_id") == F.col("ub")) & (F.col("props") == F.col("pb")) & near).select("a", "b")
 
 
-def incremental_match(signed: DataFrame, ttl_ms: int | None = None) -> DataFrame:
-    """Leaf keys on a stream of ``center, sig``: each row gets the least centre that its signature has shown so far."""
+def incremental_match(signed: DataFrame) -> DataFrame:
+    """Leaf keys on a stream of ``center, sig``: each row gets the least centre (``eid``) that its signature has shown so far.
 
-    def step(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
-        low = state.get[0] if state.exists else None
-        for f in frames:
-            least = f["center"].min()
-            low = least if low is None or least < low else low
-            yield pd.DataFrame({"sig": key[0], "center": f["center"], "eid": low})
-        if low is not None:
-            state.update((low,))
-
-    return signed.groupBy("sig").applyInPandasWithState(step, "sig string, center string, eid string", "low string", "append", GroupStateTimeout.NoTimeout)
+    The state is a table ``sig, low`` in the shared folder, to which a micro-batch adds the signatures whose least centre it
+    lowers; only the rows of a batch and the state of its signatures are joined. A batch writes folders of its own number, so a
+    batch that is run again replaces what it wrote and adds nothing. Returns the rows of all available batches.
+    """
+    spark, path = signed.sparkSession, new_path(signed.sparkSession, "stream-rows")
+    lows, rows = new_path(spark, "stream-lows"), T.StructType([*(T.StructField(f.name, f.dataType) for f in signed.select("sig", "center").schema), T.StructField("eid", T.StringType())])
+
+    def step(batch: DataFrame, batch_id: int) -> None:
+        here, signed = batch.sparkSession, batch.select("sig", "center").persist(StorageLevel.DISK_ONLY)
+        try:
+            own = signed.groupBy("sig").agg(F.min("center").alias("low"))
+            seen = here.read.schema("sig string, low string, batch long").parquet(lows).where(F.col("batch") < batch_id)
+            before = seen.groupBy("sig").agg(F.min("low").alias("was"))
+            known = own.alias("o").join(before.alias("s"), F.col("o.sig").eqNullSafe(F.col("s.sig")), "left")
+            now = save(known.select("o.sig", F.least("low", "was").alias("low"), (F.col("was").isNull() | (F.col("low") < F.col("was"))).alias("fresh")), f"{path}-now")
+            now.where("fresh").select("sig", "low").write.mode("overwrite").options(**PLAIN).parquet(f"{lows}/batch={batch_id}")
+            given = signed.alias("r").join(now.alias("o"), F.col("r.sig").eqNullSafe(F.col("o.sig")))
+            given.select("r.sig", "r.center", F.col("o.low").alias("eid")).write.mode("overwrite").options(**PLAIN).parquet(f"{path}/batch={batch_id}")
+            release(here, f"{path}-now")
+        finally:
+            signed.unpersist()
+
+    run = signed.writeStream.foreachBatch(step).option("checkpointLocation", new_path(spark, "stream-state")).trigger(availableNow=True).start()
+    run.awaitTermination()
+    return spark.read.schema(rows).parquet(path).select("sig", "center", "eid")
 
 
 def merge_batch(sc_of: Callable[[DataFrame], Scope], keys: list[SemanticKey], entities: EntityGraph) -> Callable[[DataFrame, int], None]:
