@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 from semkeys.operators.budget import BudgetReport, BudgetSearch, match_within
 from semkeys.operators.chase import merge
 from semkeys.operators.entities import EntityGraph, changed, close
-from semkeys.operators.match import Scope, bisimilar_pairs, find_matches, recursive_costs, signature_columns, signatures
+from semkeys.operators.match import Scope, bisimilar_pairs, find_matches, recursive_costs, signature_columns, signatures, star_edges
 from semkeys.plans.depgraph import build_dependency
 from semkeys.plans.keys import KeySet, SemanticKey
 from semkeys.plans.ontology import Ontology
@@ -65,6 +65,12 @@ def pair_edges(sc: Scope, key: SemanticKey, eg: EntityGraph, costs=None, stats:
     return pairs
 
 
+def class_edges(sc: Scope, key: SemanticKey, eg: EntityGraph, costs=None, stats: PairStats | None = None, prune: bool = False) -> DataFrame:
+    """The pairs of ``pair_edges`` as membership: every agreeing centre and the least one of its signature. Centres of one signature
+    are not expanded into all pairs; no link between centres is lost, so the closed classes are the same. No pruning, as there."""
+    return star_edges(signatures(find_matches(sc, key, costs), key, eg.parts), key)
+
+
 def strict_scope(sc: Scope) -> Scope:
     return sc.with_(ontology=Ontology.empty(), alpha=0.0, theta=1.0)
 
@@ -83,14 +89,14 @@ def strict(sc: Scope, keys: KeySet, stats: PairStats | None = None) -> EntityGra
 
 
 def budget_pairwise(sc: Scope, keys: KeySet, budget: float, beam: int = 2, **how) -> BudgetReport:
-    """The budget search with pair listing as its synthesis."""
-    return match_within(sc, keys, budget, beam, expand_with=pair_edges, **how)
+    """The budget search with agreeing pairs, as membership of classes and without pruning, as its synthesis."""
+    return match_within(sc, keys, budget, beam, expand_with=class_edges, as_stars=True, **how)
 
 
 def budget_strict(sc: Scope, keys: KeySet, budget: float, beam: int = 2, **how) -> BudgetReport:
     """Greedy layers of the strict matcher until the budget is spent; the beam has no effect."""
     plain = KeySet(tuple(k.as_plain_key() for k in keys))
-    search = BudgetSearch(strict_scope(sc), plain, budget, 1, expand_with=pair_edges, **how)
+    search = BudgetSearch(strict_scope(sc), plain, budget, 1, expand_with=class_edges, as_stars=True, **how)
     began, done, order = time.time(), frozenset(), ()
     for c in search.dag.bottom_up():
         if c in search.open(done) and search.expand(done, c).cost <= budget + 1e-12:
