@@ -28,7 +28,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from semkeys.llm.files import open_fs, small_batches
+from semkeys.llm.files import CACHES, open_fs, small_batches
 from semkeys.plans.scratch import new_path, save
 
 SEQ_LEN = 2048
@@ -105,10 +105,11 @@ class WordEncoder:
 
 
 _encoders: dict[str, WordEncoder] = {}
+CACHES.append(_encoders.clear)
 
 
 def encoder_of(path: str) -> WordEncoder:
-    """One encoder per worker process, whose cache outlives a task."""
+    """One encoder per worker process, whose cache outlives a task, but not a lean one of another stage."""
     if path not in _encoders:
         _encoders[path] = WordEncoder(path)
     return _encoders[path]

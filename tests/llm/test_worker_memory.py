@@ -6,7 +6,8 @@ import sys
 import pyarrow as pa
 from pyspark.sql import functions as F
 
-from semkeys.llm import ngramjoin
+from semkeys.llm import ngramjoin, tokens
+from semkeys.llm.files import lean
 
 TRIMMED = """
 from pathlib import Path
@@ -31,6 +32,12 @@ def test_a_task_gives_its_memory_back():
     assert not done.returncode, done.stderr
 
 
+def test_a_lean_task_empties_what_other_stages_keep():
+    tokens._encoders["none"] = None
+    assert list(lean(lambda batches: batches)(iter([1]))) == [1]
+    assert not tokens._encoders
+
+
 def test_waiting_workers_hold_no_rank_table(spark, sf):
     docs = spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text")
     shingler = ngramjoin.Shingler(5, ngramjoin.count_ranks(docs.select("text"), 5))
